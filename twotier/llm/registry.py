@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
-from twotier.llm import mixing, packing, quality, sharding
+from twotier.llm import html, licenses, mixing, packing, quality, sharding
 
 
 def queries():
     return {
         "op1_shard_prefix_sums": sharding.op1_shard_prefix_sums,
+        "op2_style_tree_text": html.op2_style_tree_text,
+        "op3_license_rules": licenses.op3_license_rules,
         "op6_pack_sequences": packing.op6_pack_sequences,
         "op8_quality_rules": quality.op8_quality_rules,
         "op10_mix_sources": mixing.op10_mix_sources,
