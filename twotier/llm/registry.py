@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from twotier.llm import html, licenses, mixing, packing, quality, sharding
+from twotier.llm import html, licenses, mixing, near_dups, packing, quality, sharding
 
 
 def queries():
@@ -12,6 +12,7 @@ def queries():
         "op3_license_rules": licenses.op3_license_rules,
         "op6_pack_sequences": packing.op6_pack_sequences,
         "op8_quality_rules": quality.op8_quality_rules,
+        "op9_hamming_join": near_dups.op9_hamming_join,
         "op10_mix_sources": mixing.op10_mix_sources,
     }
 
