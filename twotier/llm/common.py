@@ -42,3 +42,23 @@ def stable_hash(*parts: Column) -> Column:
 
 def documents(spark: SparkSession, sf_dir: str, table: str = "documents") -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
+
+
+#: Bits of the filter of ``maybe_in``.
+FILTER_BITS = 23
+
+
+def maybe_in(df: DataFrame, key: str, wanted: DataFrame, invert: bool = False) -> DataFrame:
+    """Rows of which the key may be among the keys of ``wanted`` (or, inverted, surely is not).
+
+    A bitmap over hashed keys is broadcast: at most ``2 ** (FILTER_BITS - 6)`` rows of a word each, whatever the input.
+    It spares a later join the shuffle of rows that cannot match; where keys are so many that it fills up, it only stops helping.
+    """
+
+    def place(x: Column) -> Column:
+        return F.pmod(F.xxhash64(x), F.lit(1 << FILTER_BITS))
+
+    words = wanted.select(place(F.col(wanted.columns[0])).alias("_p")).groupBy(F.shiftright("_p", 6).alias("_word")).agg(F.bit_or(F.expr("shiftleft(1L, cast(_p & 63 as int))")).alias("_bits"))
+    rows = df.withColumn("_p", place(F.col(key))).join(F.broadcast(words), F.shiftright(F.col("_p"), 6) == F.col("_word"), "left" if invert else "inner")
+    hit = F.expr("(shiftrightunsigned(_bits, cast(_p & 63 as int)) & 1) = 1")
+    return rows.where(~F.coalesce(hit, F.lit(False)) if invert else hit).drop("_p", "_word", "_bits")

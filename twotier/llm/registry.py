@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from twotier.llm import html, licenses, mixing, near_dups, packing, quality, sharding
+from twotier.llm import html, licenses, mixing, near_dups, packing, quality, sharding, suffix_dedup
 
 
 def queries():
@@ -11,6 +11,7 @@ def queries():
         "op2_style_tree_text": html.op2_style_tree_text,
         "op3_license_rules": licenses.op3_license_rules,
         "op6_pack_sequences": packing.op6_pack_sequences,
+        "op7_repeated_spans": suffix_dedup.op7_repeated_spans,
         "op8_quality_rules": quality.op8_quality_rules,
         "op9_hamming_join": near_dups.op9_hamming_join,
         "op10_mix_sources": mixing.op10_mix_sources,
