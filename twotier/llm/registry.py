@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from twotier.llm import html, licenses, mixing, near_dups, packing, quality, sharding, suffix_dedup
+from twotier.llm import html, licenses, mixing, near_dups, packing, quality, quotations, sharding, suffix_dedup, vector_scan
 
 
 def queries():
@@ -10,6 +10,8 @@ def queries():
         "op1_shard_prefix_sums": sharding.op1_shard_prefix_sums,
         "op2_style_tree_text": html.op2_style_tree_text,
         "op3_license_rules": licenses.op3_license_rules,
+        "op4_quotation_links": quotations.op4_quotation_links,
+        "op5_approximation_file": vector_scan.op5_approximation_file,
         "op6_pack_sequences": packing.op6_pack_sequences,
         "op7_repeated_spans": suffix_dedup.op7_repeated_spans,
         "op8_quality_rules": quality.op8_quality_rules,
@@ -19,4 +21,4 @@ def queries():
 
 
 def oracle_sql():
-    return {"op10_mix_sources": mixing.ORACLE_OP10}
+    return {"op5_approximation_file": vector_scan.ORACLE_OP5, "op10_mix_sources": mixing.ORACLE_OP10}
