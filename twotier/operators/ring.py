@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -36,9 +38,6 @@ def ring_lookup(ids: DataFrame, ring: DataFrame, id_col: str = "key", salt: str
 
 def ring_lookup_searched(ids: DataFrame, ring: DataFrame, id_col: str = "key", salt: str = RING) -> DataFrame:
     """The same by binary search in a vectorised function; the ring goes to the driver, as its size is components times vnodes."""
-    import numpy as np
-    import pandas as pd
-
     arcs = sorted((r["hi"], r["component"]) for r in ring.collect())
     stops, owners = np.array([a for a, _ in arcs]), np.array([c for _, c in arcs])
 

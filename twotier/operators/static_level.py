@@ -55,7 +55,7 @@ class StaticLevel:
         assign = best = begun
         score = best_score = self.objective.score(graph, assign)
         self.history = [{"iter": 0, "score": score, "moved": 0, "seconds": 0.0}]
-        calm = 0
+        calm = idle = 0
         for k in range(1, c.max_iter + 1):
             at = time.time()
             budget = None
@@ -66,8 +66,11 @@ class StaticLevel:
                     break
             moves = saved(self.step(graph, assign, k, budget, n), "moves")
             moved = moves.count()
-            if not moved:
-                break
+            if not moved:  # with damping, a round without takers says little
+                idle += 1
+                if c.participation == 1 or idle >= 3:
+                    break
+                continue
             assign = saved(swap.apply_moves(assign, moves), "assign")
             new = self.objective.score(graph, assign)
             self.history.append({"iter": k, "score": new, "moved": moved, "seconds": time.time() - at})

@@ -508,7 +508,7 @@ def tag_first_of_hour(spark, d):
     return routing.sticky_by_hour(requests(spark, d)).select("request", "tag", "refresh")
 
 
-@query(f"WITH {_REQ} SELECT count(*) AS tagged, count(*) FILTER (tag <> newest) AS stale, round(avg(CASE WHEN tag <> newest THEN 1.0 ELSE 0.0 END), 6) AS stale_share, max(date_diff('second', fetched, ts)) AS max_age, count(*) FILTER (refresh) AS refreshes FROM sticky")
+@query(f"WITH {_REQ} SELECT count(*) AS tagged, count(*) FILTER (tag <> newest) AS stale, round(avg(CASE WHEN tag <> newest THEN 1.0 ELSE 0.0 END), 6) AS stale_share, max(date_sub('second', fetched, ts)) AS max_age, count(*) FILTER (refresh) AS refreshes FROM sticky")
 def stale_share(spark, d):
     return routing.stale_share(routing.sticky_by_hour(requests(spark, d)))
 
