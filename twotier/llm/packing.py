@@ -11,6 +11,7 @@ The histogram has at most ``capacity`` rows and the plan's size depends on the c
 
 from __future__ import annotations
 
+import json
 import os
 import zlib
 from collections.abc import Iterator
@@ -23,44 +24,59 @@ from pyspark.sql import functions as F
 from twotier.llm.common import HASH_BITS, documents, durable, stable_hash
 
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
-CACHED_CHUNKS, CACHED_CHARS = 300_000, 40
 
 
-class ChunkEncoder:
+class Encoder:
     """Token ids, as little-endian 32-bit numbers, of texts.
 
-    The byte-level pattern starts a token at every lone space between two characters that are not spaces, so the chunks
-    between them are encoded once each and kept. Texts with other runs of spaces, and long chunks, are encoded as they are.
+    The tokenizer file is read for its vocabulary. One of plain byte-level merges, in which the ids of merged tokens
+    follow the order of the merges, is run by the faster of the two libraries that implement it; the ids are the same.
+    Any other file is run by the library that it was written for. Special tokens' strings are ordinary text.
     """
 
-    def __init__(self, path: str):
-        os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        from tokenizers import Tokenizer
-
-        self.model = Tokenizer.from_file(path)
-        self.model.encode_special_tokens = True
-        self.cache: dict[str, bytes] = {}
+    _kept: dict[str, Encoder] = {}
 
-    def _encode(self, texts: list[str]) -> list[bytes]:
-        return [np.asarray(e.ids, "<u4").tobytes() for e in self.model.encode_batch_fast(texts, add_special_tokens=False)]
+    def __init__(self, path: str):
+        with open(path, encoding="utf-8") as f:
+            spec = json.load(f)
+        self.fast = self._merges(spec)
+        if self.fast is None:
+            os.environ["TOKENIZERS_PARALLELISM"] = "false"
+            from tokenizers import Tokenizer
+
+            self.model = Tokenizer.from_file(path)
+            self.model.encode_special_tokens = True
+
+    @classmethod
+    def of(cls, path: str) -> Encoder:
+        """One encoder a process, as Python workers are used for many tasks."""
+        if path not in cls._kept:
+            cls._kept[path] = cls(path)
+        return cls._kept[path]
+
+    @staticmethod
+    def _merges(spec: dict):
+        model, before = spec.get("model") or {}, spec.get("pre_tokenizer") or {}
+        if model.get("type", "BPE") != "BPE" or spec.get("normalizer") or before.get("type") != "ByteLevel" or before.get("add_prefix_space") or before.get("use_regex") is False:
+            return None
+        import tiktoken
+
+        plain = [*range(33, 127), *range(161, 173), *range(174, 256)]
+        others = [b for b in range(256) if b not in set(plain)]
+        byte_of = {chr(b): b for b in plain} | {chr(256 + i): b for i, b in enumerate(others)}
+        special = {t["content"] for t in spec.get("added_tokens", [])}
+        ranks = {bytes(byte_of[c] for c in token): i for token, i in model["vocab"].items() if token not in special}
+        merges = [m if isinstance(m, str) else " ".join(m) for m in model["merges"]]
+        ids = [model["vocab"][m.replace(" ", "")] for m in merges]
+        if ids != sorted(ids) or len(ranks) != 256 + len(ids):
+            return None
+        pattern = r"'(?:[sdmt]|ll|ve|re)| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
+        return tiktoken.Encoding("byte-level", pat_str=pattern, mergeable_ranks=ranks, special_tokens={})
 
     def encode(self, text: str) -> bytes:
-        if not text:
-            return b""
-        chunks = text.split(" ")
-        if "" in chunks:
-            return self._encode([text])[0]
-        chunks[1:] = [" " + c for c in chunks[1:]]
-        found = self.cache
-        missing = list({c for c in chunks if c not in found})
-        if missing:
-            long = {c for c in missing if len(c) > CACHED_CHARS}
-            new = dict(zip(missing, self._encode(missing), strict=True))
-            if len(found) + len(new) > CACHED_CHUNKS:
-                found.clear()
-            found.update((c, ids) for c, ids in new.items() if c not in long)
-            return b"".join([new[c] if c in new else found[c] for c in chunks]) if all(c in new or c in found for c in chunks) else self._encode([text])[0]
-        return b"".join([found[c] for c in chunks])
+        if self.fast:
+            return np.asarray(self.fast.encode_to_numpy(text, allowed_special=set(), disallowed_special=()), "<u4").tobytes()
+        return np.asarray(self.model.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
 
 def pieces(docs: DataFrame, tokenizer: str, capacity: int = 1024, end_id: int = 0, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False) -> DataFrame:
@@ -68,7 +84,7 @@ def pieces(docs: DataFrame, tokenizer: str, capacity: int = 1024, end_id: int =
     end = np.asarray([end_id], "<u4").tobytes()
 
     def cut(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        encoder = ChunkEncoder(tokenizer)
+        encoder = Encoder.of(tokenizer)
         for batch in batches:
             out: list[tuple] = []
             for doc, text in zip(batch["doc_id"].array, batch["text"], strict=True):
