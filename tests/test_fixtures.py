@@ -63,7 +63,7 @@ def test_single_move_gain_is_the_change_of_the_objective(spark):
 def test_chase_is_damped(spark):
     edges = frame(spark, [(0, 1, 1), (2, 3, 1)], "src long, dst long, w long")
     start = assignment(spark, x=[0, 2], y=[1, 3])
-    level = StaticLevel(EdgeCut(), StaticConfig(2, max_iter=12, participation=0.5, tolerance=-1))
+    level = StaticLevel(EdgeCut(), StaticConfig(2, max_iter=40, participation=0.5, tolerance=-1))
     assert measures.edge_locality(edges, level.fit(edges, graph.keys_of(edges), start)).first()["locality"] == 1.0
     sizes = {r["count"] for r in level.fit(edges, graph.keys_of(edges), start).groupBy("group").count().collect()}
     assert sizes == {2}

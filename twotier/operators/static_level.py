@@ -35,11 +35,11 @@ class StaticLevel:
     config: StaticConfig
     history: list[dict] = field(default_factory=list)
 
-    def step(self, graph: DataFrame, assign: DataFrame, k: int, budget: int | None = None, size: int | None = None) -> DataFrame:
+    def step(self, graph: DataFrame, assign: DataFrame, k: int, budget: int | None = None, size: int | None = None, damped: bool = True) -> DataFrame:
         """The moves of one round."""
         c = self.config
         prop = self.objective.gains(graph, assign).where(F.col("gain") >= c.min_gain)
-        if c.participation < 1:
+        if damped and c.participation < 1:
             prop = prop.where(unit_hash(F.col("key"), f"{DAMPING}:{k}") < c.participation)
         if c.epsilon > 0 and budget is None:
             sizes = assign.groupBy("group").agg(F.count(F.lit(1)).alias("size"))
@@ -55,7 +55,7 @@ class StaticLevel:
         assign = best = begun
         score = best_score = self.objective.score(graph, assign)
         self.history = [{"iter": 0, "score": score, "moved": 0, "seconds": 0.0}]
-        calm = idle = 0
+        calm = 0
         for k in range(1, c.max_iter + 1):
             at = time.time()
             budget = None
@@ -66,9 +66,8 @@ class StaticLevel:
                     break
             moves = saved(self.step(graph, assign, k, budget, n), "moves")
             moved = moves.count()
-            if not moved:  # with damping, a round without takers says little
-                idle += 1
-                if c.participation == 1 or idle >= 3:
+            if not moved:  # with damping, a round without takers says nothing yet
+                if c.participation == 1 or self.step(graph, assign, k, budget, n, damped=False).isEmpty():
                     break
                 continue
             assign = saved(swap.apply_moves(assign, moves), "assign")
