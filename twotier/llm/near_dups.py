@@ -9,9 +9,10 @@ within the threshold meet under some key. Pairs within the threshold are confirm
 
 A key may hold very many nodes, so pairs are not simply emitted. First each node is compared with the smallest node of
 its key only, which settles groups of copies; connected components are formed; then the keys that still hold several
-components are searched for the closest node in each other component, and at last for every remaining pair between
-components, in blocks of bounded size. A pair inside a component need not be tested, so no link between different
-texts can be lost: a pair within the threshold is either tested or already connected.
+components are searched for each node's closest one in another component, again as long as that joins many, and at last
+for every remaining pair between components, in blocks of bounded size. A pair inside a component need not be tested, so no link between different
+texts can be lost: a pair within the threshold is either tested, ruled out by the number of shingles that any other text in question has, or connected. Before sets are read, a longer signature of ``CHECKS`` bytes leaves
+out pairs that are clearly apart; the similarity of 3/4 is more than five standard deviations inside its bound.
 """
 
 from __future__ import annotations
@@ -23,12 +24,16 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from twotier.llm.common import documents, durable
+from twotier.llm.common import documents, durable, maybe_in
 
 WIDTH = 5  # words of a shingle
 VALUES, BITS, CHUNKS, DISTANCE = 64, 20, 16, 31
-#: Nodes of one key that a task compares at once, and bits of the filter of documents whose sets are wanted.
-BLOCK, FILTER_BITS = 4096, 23
+#: Values of a byte by which pairs that meet are judged before their sets are read, and how many of them may differ.
+CHECKS, CHECK_DISTANCE = 256, 100
+#: Nodes of one key that a task compares at once.
+BLOCK = 4096
+#: Share of the nodes that a round of closest pairs must link for another such round.
+CLOSEST = 0.002
 
 _M1, _M2 = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 
@@ -82,19 +87,21 @@ def node_of(s: np.ndarray) -> int:
     return int(_mix(a * np.uint64(3) + b * np.uint64(5) + np.uint64(len(s))).view(np.int64)[0])
 
 
-_A = _mix(np.arange(1, VALUES + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
-_B = _mix(np.arange(101, VALUES + 101, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+_A = _mix(np.arange(1, CHECKS + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
+_B = _mix(np.arange(1001, CHECKS + 1001, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
 
 
-def signature(s: np.ndarray) -> np.ndarray:
-    low = np.full(VALUES, np.iinfo(np.uint64).max, np.uint64)
-    for i in range(0, len(s), 512):
-        np.minimum(low, (s[i : i + 512, None] * _A + _B).min(axis=0), out=low)
-    return ((_mix(low) >> np.uint64(12)) & np.uint64((1 << BITS) - 1)).astype(np.int32)
+def signature(s: np.ndarray) -> tuple[np.ndarray, bytes]:
+    """The values of the index, and those of the check."""
+    low = np.full(CHECKS, np.iinfo(np.uint64).max, np.uint64)
+    for i in range(0, len(s), 128):
+        np.minimum(low, (s[i : i + 128, None] * _A + _B).min(axis=0), out=low)
+    low = _mix(low)
+    return ((low[:VALUES] >> np.uint64(12)) & np.uint64((1 << BITS) - 1)).astype(np.int32), (low >> np.uint64(40)).astype(np.uint8).tobytes()
 
 
 def sketches(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``doc_id, n_shingles, node, signature`` of every row (both null for an empty set)."""
+    """``doc_id, n_shingles, node, signature, check`` of every row (the last three null for an empty set)."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         shingler = Shingler()
@@ -102,12 +109,12 @@ def sketches(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
             out = []
             for doc, text in zip(batch["doc_id"].array, batch["text"], strict=True):
                 s = shingler.shingles(text)
-                out.append((doc, len(s), node_of(s) if len(s) else None, signature(s) if len(s) else None))
-            frame = pd.DataFrame(out, columns=["doc_id", "n_shingles", "node", "signature"], dtype=object)
+                out.append((doc, len(s), node_of(s), *signature(s)) if len(s) else (doc, 0, None, None, None))
+            frame = pd.DataFrame(out, columns=["doc_id", "n_shingles", "node", "signature", "check"], dtype=object)
             yield frame.astype({"n_shingles": "int64"}).assign(doc_id=frame["doc_id"].astype("Int64"), node=frame["node"].astype("Int64"))
 
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    return rows.mapInPandas(run, "doc_id long, n_shingles long, node long, signature array<int>")
+    return rows.mapInPandas(run, "doc_id long, n_shingles long, node long, signature array<int>, check binary")
 
 
 def index_keys(nodes: DataFrame) -> DataFrame:
@@ -117,25 +124,27 @@ def index_keys(nodes: DataFrame) -> DataFrame:
     return nodes.select("node", F.explode(F.array(*keys)).alias("key"))
 
 
+def _bytes(column: pd.Series) -> np.ndarray:
+    return np.frombuffer(b"".join(column), np.uint8).reshape(-1, CHECKS)
+
+
 def within_distance(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
-    """Pairs ``a, b`` whose signatures differ in at most ``DISTANCE`` values."""
+    """Pairs ``a, b`` of which at most ``CHECK_DISTANCE`` values of the check differ."""
 
     def near(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for x in batches:
             if len(x):
-                differ = (np.stack(x["sa"].to_numpy()) != np.stack(x["sb"].to_numpy())).sum(axis=1)
-                yield x.loc[differ <= DISTANCE, ["a", "b"]]
+                yield x.loc[(_bytes(x["sa"]) != _bytes(x["sb"])).sum(axis=1) <= CHECK_DISTANCE, ["a", "b"]]
 
-    one = nodes.select(F.col("node").alias("a"), F.col("signature").alias("sa"))
-    two = nodes.select(F.col("node").alias("b"), F.col("signature").alias("sb"))
+    one = nodes.select(F.col("node").alias("a"), F.col("check").alias("sa"))
+    two = nodes.select(F.col("node").alias("b"), F.col("check").alias("sb"))
     return pairs.join(one, "a").join(two, "b").select("a", "b", "sa", "sb").mapInPandas(near, "a long, b long")
 
 
 def shingle_sets(docs: DataFrame, wanted: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``node, items`` for the nodes of ``wanted`` (``node, rep``): the sets of their first documents.
 
-    A bitmap of fixed size over hashed ids, of at most ``2 ** (FILTER_BITS - 6)`` words, keeps texts that are not wanted
-    out of the shuffle. It may let others through, never drop one.
+    A filter of fixed size keeps most texts that are not wanted from being read into sets and shuffled; it drops none that is.
     """
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -144,12 +153,7 @@ def shingle_sets(docs: DataFrame, wanted: DataFrame, id_col: str = "doc_id", tex
             sets = [shingler.shingles(t) for t in batch["text"]]
             yield pd.DataFrame({"doc_id": batch["doc_id"].to_numpy(), "found": [node_of(s) if len(s) else 0 for s in sets], "items": [s.view(np.int64) for s in sets]})
 
-    def place(x: F.Column) -> F.Column:
-        return F.pmod(F.xxhash64(x), F.lit(1 << FILTER_BITS))
-
-    words = wanted.select(place(F.col("rep")).alias("p")).groupBy(F.shiftright("p", 6).alias("word")).agg(F.bit_or(F.expr("shiftleft(1L, cast(p & 63 as int))")).alias("bits"))
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).withColumn("p", place(F.col("doc_id")))
-    rows = rows.join(F.broadcast(words), F.shiftright(F.col("p"), 6) == F.col("word")).where("(shiftrightunsigned(bits, cast(p & 63 as int)) & 1) = 1").select("doc_id", "text")
+    rows = maybe_in(docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")), "doc_id", wanted.select("rep"))
     sets = rows.mapInPandas(run, "doc_id long, found long, items array<long>")
     return sets.join(wanted, (F.col("found") == F.col("node")) & (F.col("doc_id") == F.col("rep"))).select("node", "items").dropDuplicates(["node"])
 
@@ -185,24 +189,38 @@ def labelled(index: DataFrame, comps: DataFrame) -> DataFrame:
     return index.join(comps, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
 
 
+def mixed_keys(index: DataFrame, comps: DataFrame) -> DataFrame:
+    """``key, node, comp, parts`` of the keys that hold several components."""
+    rows = labelled(index, comps)
+    mixed = rows.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count(F.lit(1)).alias("n")).where("lo <> hi").select(F.col("key").alias("k"), F.expr(f"cast((n + {BLOCK - 1}) div {BLOCK} as int)").alias("parts"))
+    return rows.join(mixed, F.col("key") == F.col("k")).select("key", "node", "comp", "parts")
+
+
+def with_shared(docs: DataFrame, index: DataFrame, comps: DataFrame, nodes: DataFrame, **columns: str) -> DataFrame:
+    """``nodes`` of mixed keys with ``shared``, how many of their shingles any other of them has: a bound of every intersection."""
+    asked = mixed_keys(index, comps).select("node").distinct().join(nodes, "node")
+    items = durable(shingle_sets(docs, asked.select("node", "rep"), **columns), "near-sets").select("node", F.explode("items").alias("item"))
+    alone = items.groupBy("item").agg(F.count(F.lit(1)).alias("n"), F.min("node").alias("node")).where("n = 1").groupBy("node").agg(F.count(F.lit(1)).alias("alone"))
+    return asked.join(alone, "node", "left").withColumn("shared", F.col("n_shingles") - F.coalesce("alone", F.lit(0)))
+
+
 def pairs_between(index: DataFrame, comps: DataFrame, nodes: DataFrame, closest: bool) -> DataFrame:
-    """Pairs within the distance of nodes under one key in different components: the closest in each other component, or all.
+    """Pairs within the distance of nodes under one key in different components: for each node the closest other, or all.
 
     A key with more than ``BLOCK`` nodes is dealt into parts, and each pair of parts is a task's work of its own.
     """
 
-    def compare(keys: np.ndarray, node: np.ndarray, comp: np.ndarray, part: np.ndarray, sig: np.ndarray) -> list[tuple[int, int]]:
+    def compare(node: np.ndarray, comp: np.ndarray, size: np.ndarray, shared: np.ndarray, sig: np.ndarray) -> list[tuple[int, int]]:
         found = []
         for i in range(0, len(node), 256):
             differ = (sig[i : i + 256, None, :] != sig[None, :, :]).sum(axis=2) if len(node) <= 256 else np.stack([(s != sig).sum(axis=1) for s in sig[i : i + 256]])
-            hit = (differ <= DISTANCE) & (comp[i : i + 256, None] != comp[None, :])
-            if closest:
-                x, y = np.nonzero(hit)
-                order = np.lexsort((node[y], differ[x, y], comp[y], x))
-                x, y = x[order], y[order]
-                first = np.ones(len(x), bool)
-                first[1:] = (x[1:] != x[:-1]) | (comp[y[1:]] != comp[y[:-1]])
-                x, y = x[first], y[first]
+            most = np.minimum(shared[i : i + 256, None], shared[None, :])  # the intersection holds no more
+            hit = (differ <= CHECK_DISTANCE) & (comp[i : i + 256, None] != comp[None, :]) & (100 * most >= 75 * (size[i : i + 256, None] + size[None, :] - most))
+            if closest:  # one partner for each node, so a key gives no more pairs than it has nodes
+                away = np.where(hit, differ, CHECKS + 1)
+                y = away.argmin(axis=1)
+                x = np.flatnonzero(hit.any(axis=1))
+                y = y[x]
             else:
                 x, y = np.nonzero(hit & (node[i : i + 256, None] < node[None, :]))
             found += zip(node[x + i].tolist(), node[y].tolist(), strict=True)
@@ -224,17 +242,17 @@ def pairs_between(index: DataFrame, comps: DataFrame, nodes: DataFrame, closest:
     def done(rows: pd.DataFrame, cuts: np.ndarray) -> pd.DataFrame:
         found: set[tuple[int, int]] = set()
         if len(rows):
-            keys, node, comp = (rows[c].to_numpy() for c in ("key", "node", "comp"))
-            sig = np.stack(rows["signature"].to_numpy())
+            node, comp, size, shared = (rows[c].to_numpy() for c in ("node", "comp", "n_shingles", "shared"))
+            sig = _bytes(rows["check"])
             for lo, hi in zip([0, *cuts[:-1]], cuts, strict=True):
-                found.update((min(p), max(p)) for p in compare(keys[lo:hi], node[lo:hi], comp[lo:hi], node[lo:hi], sig[lo:hi]))
+                found.update((min(p), max(p)) for p in compare(node[lo:hi], comp[lo:hi], size[lo:hi], shared[lo:hi], sig[lo:hi]))
         return pd.DataFrame(list(found), columns=["a", "b"], dtype="int64")
 
-    rows = labelled(index, comps)
-    mixed = rows.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count(F.lit(1)).alias("n")).where("lo <> hi").select(F.col("key").alias("k"), F.expr(f"cast((n + {BLOCK - 1}) div {BLOCK} as int)").alias("parts"))
-    rows = rows.join(mixed, F.col("key") == F.col("k")).join(nodes.select(F.col("node").alias("w"), "signature"), F.col("node") == F.col("w"))
+    rows = mixed_keys(index, comps)
+    about = nodes.select(F.col("node").alias("w"), "check", "n_shingles", "shared" if "shared" in nodes.columns else F.col("n_shingles").alias("shared"))
+    rows = rows.join(about, F.col("node") == F.col("w"))
     rows = rows.withColumn("part", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int")).withColumn("other", F.explode(F.expr("sequence(0, parts - 1)")))
-    rows = rows.select("key", F.least("part", "other").alias("one"), F.greatest("part", "other").alias("two"), "node", "comp", "signature")
+    rows = rows.select("key", F.least("part", "other").alias("one"), F.greatest("part", "other").alias("two"), "node", "comp", "check", "n_shingles", "shared")
     rows = rows.repartition("key", "one", "two").sortWithinPartitions("key", "one", "two", "node")
     return rows.mapInPandas(run, "a long, b long").distinct()
 
@@ -247,7 +265,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     """
     columns = {"id_col": id_col, "text_col": text_col}
     rows = durable(sketches(docs, **columns), "near-sketches")
-    nodes = durable(rows.where("node is not null").groupBy("node").agg(F.min("doc_id").alias("rep"), F.first("signature").alias("signature")), "near-nodes")
+    nodes = durable(rows.where("node is not null").groupBy("node").agg(F.min("doc_id").alias("rep"), F.first("signature").alias("signature"), F.first("check").alias("check"), F.first("n_shingles").alias("n_shingles")), "near-nodes")
     reps = nodes.select("node", "rep")
 
     keys = index_keys(nodes)
@@ -256,16 +274,20 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     tested = durable(within_distance(index.where("node <> leader").select(F.col("leader").alias("a"), F.col("node").alias("b")).distinct(), nodes), "near-pairs")
     edges = durable(confirmed(docs, tested, reps, **columns), "near-edges")
     comps = durable(components(edges), "near-components")
-    for closest in (True, False):
-        pairs = pairs_between(index, comps, nodes, closest).join(tested, ["a", "b"], "left_anti")
-        pairs = durable(pairs, "near-pairs")
-        if pairs.isEmpty():
-            continue
-        new = durable(confirmed(docs, pairs, reps, **columns), "near-edges")
-        tested = tested.unionByName(pairs)
-        if not new.isEmpty():
-            edges = edges.unionByName(new)
-            comps = durable(components(edges), "near-components")
+    closest = True
+    while True:
+        about = nodes if closest else durable(with_shared(docs, index, comps, nodes, **columns), "near-shared")
+        pairs = durable(pairs_between(index, comps, about, closest).join(tested, ["a", "b"], "left_anti"), "near-pairs")
+        new = None
+        if not pairs.isEmpty():
+            new = durable(confirmed(docs, pairs, reps, **columns), "near-edges")
+            tested = tested.unionByName(pairs)
+            if not new.isEmpty():
+                edges = edges.unionByName(new)
+                comps = durable(components(edges), "near-components")
+        if not closest:
+            break
+        closest = new is not None and new.count() > CLOSEST * nodes.count()
 
     named = rows.where("node is not null").groupBy("node").agg(F.min("doc_id").alias("first"))
     named = named.join(comps, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
