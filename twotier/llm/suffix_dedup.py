@@ -19,14 +19,14 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from twotier.llm.common import documents, durable, maybe_in
 
 LENGTH, GRAM = 200, 50
 #: Bytes of a text hashed at once, distinct runs of a value that are put in suffix order.
-SLICE, ORDERED = 1 << 22, 1000
+SLICE, ORDERED = 1 << 22, 2000
 
 _B1, _B2 = 0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F
 _M1, _M2 = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
@@ -94,25 +94,27 @@ def runs_of(raw: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.nda
 
 
 def window_classes(data: np.ndarray) -> np.ndarray:
-    """Equal numbers for equal windows of ``LENGTH`` bytes, in suffix order, for every start; by doubling the compared length."""
+    """Equal numbers for equal windows of ``LENGTH`` bytes, in suffix order, for every start; by tripling the compared length."""
+
     def ranked(key: np.ndarray) -> np.ndarray:
-        return np.unique(key, return_inverse=True)[1].astype(np.int64).ravel()
+        order = np.argsort(key)
+        new = np.empty(len(key), np.int64)
+        new[0] = 0
+        np.cumsum(key[order[1:]] != key[order[:-1]], out=new[1:])
+        out = np.empty(len(key), np.int64)
+        out[order] = new
+        return out
+
+    def joined(ranks: np.ndarray, second: int, third: int) -> np.ndarray:  # ranks stay below 2 ** 21, so three make one number
+        n = len(ranks) - third
+        return ranked((ranks[:n] << 42) | (ranks[second : second + n] << 21) | ranks[third:])
 
     wide = np.lib.stride_tricks.sliding_window_view(data, 8)
-    ranks, length, by_length = ranked(np.ascontiguousarray(wide).view(">u8").ravel()), 8, {}
-    by_length[8] = ranks
-    while 2 * length <= LENGTH:
-        n = len(ranks) - length
-        ranks = ranked(ranks[:n] * (len(ranks) + 1) + ranks[length:])
-        length *= 2
-        by_length[length] = ranks
-    n, out, at = len(data) - LENGTH + 1, None, 0
-    for k in sorted(by_length, reverse=True):
-        while LENGTH - at >= k:
-            more = by_length[k][at : at + n]
-            out = more if out is None else ranked(out * (int(more.max()) + 1) + more)
-            at += k
-    return out
+    ranks, length = ranked(np.ascontiguousarray(wide).view(">u8").ravel().astype(np.uint64)), 8
+    while 3 * length < LENGTH:
+        ranks = joined(ranks, length, 2 * length)
+        length *= 3
+    return joined(ranks, length, LENGTH - length)  # the last two strings may overlap
 
 
 def longest_previous_factors(data: bytes) -> list[int]:
@@ -185,7 +187,7 @@ def in_suffix_order(runs: DataFrame) -> DataFrame:
         return pd.DataFrame({"doc": rows["doc"].to_numpy(), "tag": rows["tag"].to_numpy(), "n": rows["n"].to_numpy(), "start": rows["start"].to_numpy(), "repeated": [again[c].tobytes() for c in cut], "later": [later[c].tobytes() for c in cut]})
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        rest, most = None, 4_000_000
+        rest, most = None, 1_000_000
         for batch in batches:
             rest = batch if rest is None else pd.concat([rest, batch], ignore_index=True)
             while len(rest):
@@ -209,23 +211,26 @@ def in_suffix_order(runs: DataFrame) -> DataFrame:
     return runs.repartition("value").sortWithinPartitions("value").select("value", "doc", "tag", "n", "start", "raw").mapInPandas(run, "doc long, tag int, n long, start int, repeated binary, later binary")
 
 
-def window_by_window(runs: DataFrame) -> DataFrame:
-    """The same for values with very many distinct runs: windows are counted by a hash of 128 bits; one row for each window that occurs elsewhere."""
+def window_by_window(runs: DataFrame, keep_first: bool) -> DataFrame:
+    """``doc, tag, start, windows``: the same for values with very many distinct runs, as spans of windows. Windows are counted by a hash of 128 bits."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
-            for row in batch.itertuples(index=False):
-                raw = np.frombuffer(row.raw, np.uint8)
-                at = np.arange(len(raw) - LENGTH + 1)
-                one, two = (Strings(raw, b).hash(at, at + LENGTH).view(np.int64) for b in (_B1, _B2))
-                yield pd.DataFrame({"doc": row.doc, "tag": row.tag, "n": row.n, "start": row.start + at, "one": one, "two": two})
-
-    rows = runs.select("doc", "tag", "n", "start", "raw").mapInPandas(run, "doc long, tag int, n long, start int, one long, two long")
+            for k in range(0, len(batch), 500):
+                part = batch.iloc[k : k + 500]
+                raws = [np.frombuffer(r, np.uint8) for r in part["raw"]]
+                places = [np.arange(len(r) - LENGTH + 1) for r in raws]
+                one, two = (np.concatenate([Strings(r, b).hash(at, at + LENGTH) for r, at in zip(raws, places, strict=True)]).view(np.int64) for b in (_B1, _B2))
+                times = [len(at) for at in places]
+                yield pd.DataFrame({"doc": np.repeat(part["doc"].to_numpy(), times), "tag": np.repeat(part["tag"].to_numpy(), times), "start": np.repeat(part["start"].to_numpy(), times) + np.concatenate(places), "one": one, "two": two})
+
+    rows = runs.select("doc", "tag", "start", "raw").mapInPandas(run, "doc long, tag int, start int, one long, two long")
     seen = rows.groupBy("one", "two").agg(F.count(F.lit(1)).alias("times"), F.min(F.struct("doc", "tag", "start")).alias("first")).where("times > 1").withColumnsRenamed({"one": "o", "two": "t"})
     both = rows.join(seen, (F.col("one") == F.col("o")) & (F.col("two") == F.col("t")))
-    is_first = (F.col("first.doc") == F.col("doc")) & (F.col("first.tag") == F.col("tag")) & (F.col("first.start") == F.col("start"))
-    byte = F.unhex(F.lit("01"))
-    return both.select("doc", "tag", "n", "start", byte.alias("repeated"), F.when(is_first, F.unhex(F.lit("00"))).otherwise(byte).alias("later"))
+    if keep_first:
+        both = both.where(F.struct("doc", "tag", "start") != F.col("first"))
+    in_row = F.col("start") - F.row_number().over(Window.partitionBy("doc", "tag").orderBy("start"))  # the same for neighbours
+    return both.select("doc", "tag", "start", in_row.alias("island")).groupBy("doc", "tag", "island").agg(F.min("start").alias("start"), F.count(F.lit(1)).cast("int").alias("windows")).drop("island")
 
 
 def keyed(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -252,8 +257,8 @@ def repeats(docs: DataFrame, keep_first: bool = False) -> DataFrame:
     # Repeated rows give a run more than once; one is enough.
     fetched = durable(fetched.select("value", "n", "kinds", "doc", "tag", "start", raw.alias("raw")).dropDuplicates(["value", "doc", "tag", "start"]), "suffix-bytes")
 
-    marked = in_suffix_order(fetched.where(F.col("kinds") <= ORDERED)).unionByName(window_by_window(fetched.where(F.col("kinds") > ORDERED)))
-    marked = marked.select("doc", "tag", "start", F.col("later" if keep_first else "repeated").alias("marks"))
+    marked = in_suffix_order(fetched.where(F.col("kinds") <= ORDERED)).select("doc", "tag", "start", F.col("later" if keep_first else "repeated").alias("marks"))
+    counted = window_by_window(fetched.where(F.col("kinds") > ORDERED), keep_first)
 
     again = distinct.where("n > 1").select(F.col("value").alias("v"), F.col("content").alias("c"), "first")
     whole = runs.join(again, (F.col("value") == F.col("v")) & (F.col("content") == F.col("c")))
@@ -270,7 +275,7 @@ def repeats(docs: DataFrame, keep_first: bool = False) -> DataFrame:
                 out += [(row.doc, row.tag, row.start + a, b - a) for a, b in zip(np.flatnonzero(edge == 1).tolist(), np.flatnonzero(edge == -1).tolist(), strict=True)]
             yield pd.DataFrame(out, columns=["doc", "tag", "start", "windows"])
 
-    all_spans = whole.unionByName(marked.mapInPandas(spans, "doc long, tag int, start int, windows int"))
+    all_spans = whole.unionByName(marked.mapInPandas(spans, "doc long, tag int, start int, windows int")).unionByName(counted)
     lists = all_spans.groupBy("doc", "tag").agg(F.array_sort(F.collect_list(F.struct("start", (F.col("start") + F.col("windows") + (LENGTH - 1)).alias("stop")))).alias("s"))
     merged = """aggregate(s, cast(array() as array<struct<start:int,stop:int>>), (a, x) ->
         if(size(a) > 0 and element_at(a, -1).stop >= x.start,
