@@ -21,7 +21,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from twotier.llm.common import documents, durable, maybe_in
@@ -100,8 +100,13 @@ def signature(s: np.ndarray) -> tuple[np.ndarray, bytes]:
     return ((low[:VALUES] >> np.uint64(12)) & np.uint64((1 << BITS) - 1)).astype(np.int32), (low >> np.uint64(40)).astype(np.uint8).tobytes()
 
 
+def row_keys(doc_id: Column, text: Column) -> tuple[Column, Column]:
+    """128 bits that name a row by its id (or that it has none) and its text; only repeated rows share them."""
+    return F.xxhash64(doc_id.isNull(), doc_id, text), F.xxhash64(F.lit(1), doc_id.isNull(), doc_id, text)
+
+
 def sketches(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``doc_id, n_shingles, node, signature, check`` of every row (the last three null for an empty set)."""
+    """``doc_id, one, two, n_shingles, node, signature, check`` of every row (the last three null for an empty set)."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         shingler = Shingler()
@@ -111,10 +116,12 @@ def sketches(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
                 s = shingler.shingles(text)
                 out.append((doc, len(s), node_of(s), *signature(s)) if len(s) else (doc, 0, None, None, None))
             frame = pd.DataFrame(out, columns=["doc_id", "n_shingles", "node", "signature", "check"], dtype=object)
-            yield frame.astype({"n_shingles": "int64"}).assign(doc_id=frame["doc_id"].astype("Int64"), node=frame["node"].astype("Int64"))
+            yield frame.astype({"n_shingles": "int64"}).assign(doc_id=frame["doc_id"].astype("Int64"), node=frame["node"].astype("Int64"), one=batch["one"].to_numpy(), two=batch["two"].to_numpy())
 
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    return rows.mapInPandas(run, "doc_id long, n_shingles long, node long, signature array<int>, check binary")
+    doc, text = F.col(id_col).cast("long"), F.col(text_col).cast("string")
+    one, two = row_keys(doc, text)
+    rows = docs.select(doc.alias("doc_id"), text.alias("text"), one.alias("one"), two.alias("two"))
+    return rows.mapInPandas(run, "doc_id long, one long, two long, n_shingles long, node long, signature array<int>, check binary")
 
 
 def index_keys(nodes: DataFrame) -> DataFrame:
@@ -142,7 +149,7 @@ def within_distance(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
 
 
 def shingle_sets(docs: DataFrame, wanted: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``node, items`` for the nodes of ``wanted`` (``node, rep``): the sets of their first documents.
+    """``node, items`` for the nodes of ``wanted`` (``node, rep``): the sets of their first rows, by the key of a row.
 
     A filter of fixed size keeps most texts that are not wanted from being read into sets and shuffled; it drops none that is.
     """
@@ -151,11 +158,14 @@ def shingle_sets(docs: DataFrame, wanted: DataFrame, id_col: str = "doc_id", tex
         shingler = Shingler()
         for batch in batches:
             sets = [shingler.shingles(t) for t in batch["text"]]
-            yield pd.DataFrame({"doc_id": batch["doc_id"].to_numpy(), "found": [node_of(s) if len(s) else 0 for s in sets], "items": [s.view(np.int64) for s in sets]})
+            yield pd.DataFrame({"row": batch["row"].to_numpy(), "found": [node_of(s) if len(s) else 0 for s in sets], "items": [s.view(np.int64) for s in sets]})
 
-    rows = maybe_in(docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")), "doc_id", wanted.select("rep"))
-    sets = rows.mapInPandas(run, "doc_id long, found long, items array<long>")
-    return sets.join(wanted, (F.col("found") == F.col("node")) & (F.col("doc_id") == F.col("rep"))).select("node", "items").dropDuplicates(["node"])
+    doc, text = F.col(id_col).cast("long"), F.col(text_col).cast("string")
+    rows = maybe_in(docs.select(doc.alias("doc_id"), text.alias("text"), row_keys(doc, text)[0].alias("row")), "row", wanted.select("rep"))
+    # Rows of one text without an id share their key, however many they are.
+    rows = rows.where("doc_id is not null").select("row", "text").unionByName(rows.where("doc_id is null").select("row", "text").dropDuplicates(["row"]))
+    sets = rows.mapInPandas(run, "row long, found long, items array<long>")
+    return sets.join(wanted, (F.col("found") == F.col("node")) & (F.col("row") == F.col("rep"))).select("node", "items").dropDuplicates(["node"])
 
 
 def confirmed(docs: DataFrame, pairs: DataFrame, reps: DataFrame, **columns: str) -> DataFrame:
@@ -257,15 +267,12 @@ def pairs_between(index: DataFrame, comps: DataFrame, nodes: DataFrame, closest:
     return rows.mapInPandas(run, "a long, b long").distinct()
 
 
-def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``doc_id, n_shingles, component_id, kept`` of every row.
-
-    Rows without a word have an empty set and are linked with nothing. Rows with equal sets are always linked. Repeated
-    rows are kept together, as they have one id; a null id counts as the largest. An empty table gives an empty result.
-    """
+def linked(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, DataFrame, DataFrame]:
+    """The rows' sketches, the nodes with their first rows (smallest id, none counts as the largest), and ``node, comp`` of the nodes with an edge."""
     columns = {"id_col": id_col, "text_col": text_col}
     rows = durable(sketches(docs, **columns), "near-sketches")
-    nodes = durable(rows.where("node is not null").groupBy("node").agg(F.min("doc_id").alias("rep"), F.first("signature").alias("signature"), F.first("check").alias("check"), F.first("n_shingles").alias("n_shingles")), "near-nodes")
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "one", "two")).alias("first")
+    nodes = durable(rows.where("node is not null").groupBy("node").agg(first, F.first("signature").alias("signature"), F.first("check").alias("check"), F.first("n_shingles").alias("n_shingles")).withColumn("rep", F.col("first.one")), "near-nodes")
     reps = nodes.select("node", "rep")
 
     keys = index_keys(nodes)
@@ -289,8 +296,17 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
             break
         closest = new is not None and new.count() > CLOSEST * nodes.count()
 
-    named = rows.where("node is not null").groupBy("node").agg(F.min("doc_id").alias("first"))
-    named = named.join(comps, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
+    return rows, nodes, comps
+
+
+def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """``doc_id, n_shingles, component_id, kept`` of every row.
+
+    Rows without a word have an empty set and are linked with nothing. Rows with equal sets are always linked. Repeated
+    rows are kept together, as they have one id; a null id counts as the largest. An empty table gives an empty result.
+    """
+    rows, nodes, comps = linked(docs, id_col, text_col)
+    named = nodes.select("node", F.col("first.doc_id").alias("first")).join(comps, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
     ids = named.groupBy("comp").agg(F.min("first").alias("component"))
     found = named.join(ids, "comp").select("node", "component")
     out = rows.join(found, "node", "left").withColumn("component_id", F.when(F.col("node").isNull(), F.col("doc_id")).otherwise(F.col("component")))
@@ -298,10 +314,24 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
 
 def drop_near_duplicates(docs: DataFrame) -> DataFrame:
-    """One row of each component, columns as they were; rows without an id are all kept, of repeated rows one."""
-    found = durable(near_duplicates(docs), "near-result")
-    gone = found.where("not kept and doc_id is not null").select("doc_id")
-    kept = docs.join(gone.distinct(), "doc_id", "left_anti")
+    """One row of each component, columns as they were: the one of the smallest id (none counts as the largest), then of one text.
+
+    Rows are told apart by id and text, so one id may stand for several texts. Of repeated rows any one stays. Rows
+    without a word are in no component; of them only repeated ones with an id go.
+    """
+    rows, nodes, comps = linked(docs)
+    named = nodes.select("node", "first").join(comps, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
+    stays = named.join(named.groupBy("comp").agg(F.min("first").alias("stay")), "comp").select("node", F.col("stay.one").alias("s1"), F.col("stay.two").alias("s2"))
+    judged = durable(rows.select("doc_id", "one", "two", "node").join(stays, "node", "left").select("doc_id", "one", "two", "node", F.coalesce((F.col("one") != F.col("s1")) | (F.col("two") != F.col("s2")), F.lit(False)).alias("gone")), "near-result")
+    gone = judged.where("gone").select(F.col("one").alias("_one"), F.col("two").alias("_two")).distinct()
+    again = judged.where("not gone and (doc_id is not null or node is not null)").groupBy("one", "two").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
+    again = durable(again.select("one"), "near-repeated")
+
+    one, two = row_keys(F.col("doc_id").cast("long"), F.col("text").cast("string"))
+    kept = docs.withColumns({"_one": one, "_two": two}).join(gone, ["_one", "_two"], "left_anti")
+    some = maybe_in(kept, "_one", again)
+    alike = F.col("doc_id").isNotNull() | F.coalesce(F.col("text").cast("string"), F.lit("")).rlike(r"[^\x20\x09-\x0D]")
+    kept = maybe_in(kept, "_one", again, invert=True).unionByName(some.where(alike).dropDuplicates(["_one", "_two"])).unionByName(some.where(~alike))
     return kept.select(*docs.columns)
 
 

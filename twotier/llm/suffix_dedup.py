@@ -234,8 +234,10 @@ def window_by_window(runs: DataFrame, keep_first: bool) -> DataFrame:
 
 
 def keyed(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """``row, doc, tag, text``: only repeated rows share ``doc, tag``. Without an id, ``doc`` is a negative hash of the text."""
     text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
-    return docs.select(F.struct(*docs.columns).alias("row"), F.coalesce(F.col(id_col).cast("long"), F.lit(-(1 << 63))).alias("doc"), F.hash(F.lit(1), text).alias("tag"), text.alias("text"))
+    none = F.xxhash64(F.lit(2), text).bitwiseOR(F.lit(-(1 << 63)))
+    return docs.select(F.struct(*docs.columns).alias("row"), F.coalesce(F.col(id_col).cast("long"), none).alias("doc"), F.hash(F.lit(1), text).alias("tag"), text.alias("text"))
 
 
 def repeats(docs: DataFrame, keep_first: bool = False) -> DataFrame:
@@ -292,6 +294,20 @@ def with_repeats(docs: DataFrame, keep_first: bool = False) -> DataFrame:
     return maybe_in(none, "doc", found.select("doc"), invert=True).unionByName(some)
 
 
+def later_copies(rows: DataFrame) -> DataFrame:
+    """``rows`` of ``with_repeats``, where of repeated rows of at least ``LENGTH`` bytes all but one are one span from end to end.
+
+    Only rows that may be repeated are written and numbered; the number tells the copies apart.
+    """
+    size = F.octet_length("text")
+    times = durable(rows.where(size >= LENGTH).groupBy("doc", "tag").agg(F.count(F.lit(1)).alias("times")).where("times > 1"), "suffix-repeated")
+    some = durable(maybe_in(rows, "doc", times.select("doc")).withColumn("copy", F.monotonically_increasing_id()), "suffix-copies")
+    first = some.groupBy("doc", "tag").agg(F.min("copy").alias("copy")).withColumn("first", F.lit(True))
+    marked = some.join(first, ["doc", "tag", "copy"], "left").withColumn("later", F.col("first").isNull() & (size >= LENGTH))
+    marked = marked.withColumns({"starts": F.when(F.col("later"), F.array(F.lit(0))).otherwise(F.col("starts")), "stops": F.when(F.col("later"), F.array(size)).otherwise(F.col("stops"))})
+    return maybe_in(rows, "doc", times.select("doc"), invert=True).unionByName(marked.select(*rows.columns))
+
+
 def without_spans(raw: bytes, starts, stops) -> bytes:
     if starts is None:
         return raw
@@ -338,7 +354,7 @@ def cut_repeats(docs: DataFrame, least: int = 1) -> DataFrame:
 
         return run(texts, starts, stops)
 
-    rows = with_repeats(keyed(docs), keep_first=True)
+    rows = later_copies(with_repeats(keyed(docs), keep_first=True))
     same = rows.where("starts is null").select("row.*")
     new = rows.where("starts is not null").withColumn("new", cut(F.col("text"), F.col("starts"), F.col("stops"))).where(F.length("new") >= least)
     new = new.select("row.*", "new").withColumn("text", F.col("new")).drop("new")
