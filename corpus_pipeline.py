@@ -34,7 +34,7 @@ def mixed_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 def packed_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """All documents in sequences of at most 1024 tokens."""
-    return packing.pack_documents(docs)
+    return packing.pack_documents(docs, added_tokens=True)
 
 
 STAGES = [

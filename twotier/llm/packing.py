@@ -13,8 +13,10 @@ from __future__ import annotations
 
 import json
 import os
+import re
 import zlib
 from collections.abc import Iterator
+from functools import cached_property
 
 import numpy as np
 import pandas as pd
@@ -23,6 +25,8 @@ from pyspark.sql import functions as F
 
 from twotier.llm.common import HASH_BITS, documents, durable, stable_hash
 
+#: Length of a run of white space that the faster library surely takes.
+SPACES = 100_000
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
 
 
@@ -31,28 +35,36 @@ class Encoder:
 
     The tokenizer file is read for its vocabulary. One of plain byte-level merges, in which the ids of merged tokens
     follow the order of the merges, is run by the faster of the two libraries that implement it; the ids are the same.
-    Any other file is run by the library that it was written for. Special tokens' strings are ordinary text.
+    Any other file is run by the library that it was written for, and so is a text that the faster one may treat
+    otherwise: one with a run of white space over ``SPACES``, and, with ``added_tokens``, one that holds the string of
+    an added token. Without ``added_tokens`` the strings of special tokens are ordinary text.
     """
 
-    _kept: dict[str, Encoder] = {}
+    _kept: dict[tuple[str, bool], Encoder] = {}
 
-    def __init__(self, path: str):
+    def __init__(self, path: str, added_tokens: bool = False):
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
+        self.path, self.added_tokens = path, added_tokens
+        self.added = [t["content"] for t in spec.get("added_tokens", [])] if added_tokens else []
         self.fast = self._merges(spec)
-        if self.fast is None:
-            os.environ["TOKENIZERS_PARALLELISM"] = "false"
-            from tokenizers import Tokenizer
 
-            self.model = Tokenizer.from_file(path)
-            self.model.encode_special_tokens = True
+    @cached_property
+    def model(self):
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"
+        from tokenizers import Tokenizer
+
+        model = Tokenizer.from_file(self.path)
+        if not self.added_tokens:
+            model.encode_special_tokens = True
+        return model
 
     @classmethod
-    def of(cls, path: str) -> Encoder:
+    def of(cls, path: str, added_tokens: bool = False) -> Encoder:
         """One encoder a process, as Python workers are used for many tasks."""
-        if path not in cls._kept:
-            cls._kept[path] = cls(path)
-        return cls._kept[path]
+        if (path, added_tokens) not in cls._kept:
+            cls._kept[path, added_tokens] = cls(path, added_tokens)
+        return cls._kept[path, added_tokens]
 
     @staticmethod
     def _merges(spec: dict):
@@ -74,17 +86,17 @@ class Encoder:
         return tiktoken.Encoding("byte-level", pat_str=pattern, mergeable_ranks=ranks, special_tokens={})
 
     def encode(self, text: str) -> bytes:
-        if self.fast:
+        if self.fast and not any(t in text for t in self.added) and not (len(text) > SPACES and any(len(m[0]) > SPACES for m in re.finditer(r"\s+", text))):
             return np.asarray(self.fast.encode_to_numpy(text, allowed_special=set(), disallowed_special=()), "<u4").tobytes()
         return np.asarray(self.model.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
 
-def pieces(docs: DataFrame, tokenizer: str, capacity: int = 1024, end_id: int = 0, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False) -> DataFrame:
+def pieces(docs: DataFrame, tokenizer: str, capacity: int = 1024, end_id: int = 0, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False, added_tokens: bool = False) -> DataFrame:
     """Pieces of every document: its ids and ``end_id``, cut every ``capacity`` ids; a null text counts as empty. ``with_ids`` adds the ids themselves."""
     end = np.asarray([end_id], "<u4").tobytes()
 
     def cut(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        encoder = Encoder.of(tokenizer)
+        encoder = Encoder.of(tokenizer, added_tokens)
         for batch in batches:
             out: list[tuple] = []
             for doc, text in zip(batch["doc_id"].array, batch["text"], strict=True):
@@ -224,10 +236,14 @@ def default_tokenizer() -> str:
     return _tokenizer_assets.path("byte_bpe_50k.json")
 
 
-def pack_documents(docs: DataFrame, tokenizer: str | None = None, capacity: int = 1024) -> DataFrame:
-    """Pieces of all documents with their places: columns of ``PIECES``, ``sequence_id`` and ``offset``."""
-    return pack(durable(pieces(docs, tokenizer or default_tokenizer(), capacity), "pack-pieces"), capacity)
+def pack_documents(docs: DataFrame, tokenizer: str | None = None, capacity: int = 1024, added_tokens: bool = False) -> DataFrame:
+    """Pieces of all documents with their places: columns of ``PIECES``, ``sequence_id`` and ``offset``.
+
+    With ``added_tokens``, as op6 and the pipeline have it, the strings of added tokens get their own ids, which is the
+    tokenizer's default; else they are ordinary text.
+    """
+    return pack(durable(pieces(docs, tokenizer or default_tokenizer(), capacity, added_tokens=added_tokens), "pack-pieces"), capacity)
 
 
 def op6_pack_sequences(spark, sf_dir):
-    return pack_documents(documents(spark, sf_dir))
+    return pack_documents(documents(spark, sf_dir), added_tokens=True)
