@@ -88,6 +88,14 @@ def bipartite_by_rule(spark, d):
     return graph.bipartite_from_rule(orders, rule)
 
 
+@query()
+def bipartite_by_rule_whole(spark, d):
+    """The same of all parts. The edges grow with orders times parts, so no SQL is given."""
+    orders = T.load(spark, d, "orders").select(F.col("o_orderkey").alias("query"), (F.col("o_orderkey") % 25).alias("kind"))
+    rule = T.load(spark, d, "part").select((F.col("p_size") % 25).cast("long").alias("kind"), F.col("p_partkey").alias("record"))
+    return graph.bipartite_from_rule(orders, rule)
+
+
 @query(f"WITH {CF} SELECT * FROM cf")
 def friend_graph_customers(spark, d):
     return T.cust_friend(spark, d)
