@@ -1,9 +1,11 @@
 """Chat formatting by quotation linking.
 
 A message is parsed into passages with a quote level: ``>`` signs in front of a line nest, ``On ... wrote:`` lines are
-attributions. A quoted passage is normalised and hashed, as is every own passage; a quote links its message to the
-nearest earlier message of the conversation that holds the passage, or, if there is none, to the first message of any
-conversation that does. Conversations are then put in reply order, threads by their first message and each message
+attributions. Passages are single lines and runs of adjacent lines of one level, which blank lines and attributions end:
+a mail program may wrap a paragraph anew. A quoted passage is normalised and hashed, as is every own passage; a quoted
+line links its message to the nearest earlier message of the conversation that holds the line or else its run, or, if
+there is none, to the first message of another conversation that does. Passages too short to identify a source link
+inside the conversation only, and count less there. Conversations are then put in reply order, threads by their first message and each message
 after the one it answers, with the quotes gone.
 
 Links are found by windows over (conversation, passage) and by joins with one row for each passage, threads by pointer
@@ -12,38 +14,79 @@ doubling; no conversation is gathered into one task, and a passage that everybod
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from twotier.llm.common import documents, durable
 
-#: Characters that a normalised passage must have to identify its source, and turns of one block in numbering.
+#: Characters that a normalised passage must have to identify its source in another conversation, and turns of one block in numbering.
 LEAST, BLOCK = 8, 4096
 _QUOTE = r"^(?:[ \t]?>)+[ \t]?"
 _ATTRIBUTION = r"^(?:on .{1,200} wrote|am .{1,200} schrieb.{0,80}|le .{1,200} a écrit|el .{1,200} escribió) ?:$"
 
 
 def passages(messages: DataFrame) -> DataFrame:
-    """``conv_id, turn, part, level, body, hash`` of every line: its quote level, what it says, and the hash of that, normalised (null where too short to identify)."""
-    lines = messages.select("conv_id", "turn", F.posexplode(F.split(F.coalesce("text", F.lit("")), r"\r?\n")).alias("part", "line"))
-    marks = F.regexp_extract("line", _QUOTE, 0)
-    rows = lines.withColumn("level", F.length(F.regexp_replace(marks, "[^>]", ""))).withColumn("body", F.expr("substring(line, length(regexp_extract(line, r'" + _QUOTE + "', 0)) + 1)"))
-    rows = rows.withColumn("norm", F.trim(F.regexp_replace(F.lower("body"), r"[^\p{L}\p{N}]+", " ")))
-    return rows.select("conv_id", "turn", "part", "level", "body", F.when(F.length("norm") >= LEAST, F.xxhash64("norm")).alias("hash"))
+    """``conv_id, turn, part, level, body, hash, sure, run, sure_run`` of every line.
+
+    Its quote level, what it says, the hash of that, normalised (null where nothing is left), whether that is long
+    enough to identify its source anywhere, and the same for the run of lines that it is in. White space is not
+    hashed, as lines may be broken with or without it.
+    """
+    lines = messages.select("conv_id", "turn", F.split(F.coalesce("text", F.lit("")), r"\r?\n").alias("lines"))
+    body = F.transform("lines", lambda x: F.regexp_replace(x, _QUOTE, ""))
+    level = F.transform("lines", lambda x: F.length(F.regexp_replace(F.regexp_extract(x, _QUOTE, 0), "[^>]", "")))
+    rows = lines.select("conv_id", "turn", body.alias("body"), level.alias("level"))
+    norm = F.transform("body", lambda x: F.trim(F.regexp_replace(F.lower(x), r"[^\p{L}\p{N}]+", " ")))
+    rows = rows.select("*", norm.alias("norm"), F.transform("body", lambda x: F.lower(F.trim(x)).rlike(_ATTRIBUTION)).alias("named"))
+    rows = rows.select("conv_id", "turn", F.arrays_zip("level", "body", "norm", "named").alias("s"))
+    alone = "(s[{0}].norm = '' or s[{0}].named)"
+    starts = f"filter(sequence(1, size(s)), i -> i = 1 or s[i - 2].level <> s[i - 1].level or {alone.format('i - 1')} or {alone.format('i - 2')})"
+    rows = rows.withColumn("starts", F.expr(starts))
+    runs = "zip_with(starts, concat(slice(starts, 2, size(starts)), array(size(s) + 1)), (a, b) -> named_struct('at', a, 'lines', slice(s, a, b - a)))"
+    rows = rows.select("conv_id", "turn", F.explode(F.expr(runs)).alias("r"))
+    rows = rows.select("conv_id", "turn", "r", F.array_join(F.transform("r.lines", lambda x: x["norm"]), " ").alias("all"))
+    rows = rows.select("conv_id", "turn", F.col("r.at").alias("at"), "all", F.posexplode("r.lines").alias("k", "x"))
+
+    def told(norm: Column) -> Column:
+        return F.when(norm != "", F.xxhash64(F.replace(norm, F.lit(" "), F.lit(""))))
+
+    return rows.select(
+        "conv_id", "turn", (F.col("at") - 1 + F.col("k")).alias("part"), "x.level", "x.body", told(F.col("x.norm")).alias("hash"),
+        (F.length("x.norm") >= LEAST).alias("sure"), told(F.col("all")).alias("run"), (F.length("all") >= LEAST).alias("sure_run"),
+    )
 
 
 def links(parts: DataFrame) -> DataFrame:
-    """``conv_id, turn, parent_conv, parent_turn, quotes, found``: for each message with quotes, the source most of its outermost quotes lead to (ties: the latest; null: none found)."""
-    own = parts.where("level = 0 and hash is not null").select("conv_id", "turn", "hash").distinct()
-    quoted = parts.where("level > 0 and hash is not null").groupBy("conv_id", "turn", "hash").agg(F.min("level").alias("level"))
-    both = own.withColumns({"source": F.col("turn"), "level": F.lit(None).cast("int")}).unionByName(quoted.withColumn("source", F.lit(None).cast(dict(own.dtypes)["turn"])))
+    """``conv_id, turn, parent_conv, parent_turn, quotes, found``: for each message with quotes, the source most of its outermost quotes lead to (long ones count first; ties: the latest; null: none found)."""
+    parts = parts.where("hash is not null")
+    own, quotes = parts.where("level = 0"), parts.where("level > 0")
+    line, run = ["conv_id", "turn", "hash", "sure"], ["conv_id", "turn", F.col("run").alias("hash"), F.col("sure_run").alias("sure")]
+    held = own.select(*line).unionByName(own.where("run <> hash").select(*run)).groupBy("conv_id", "turn", "hash").agg(F.max("sure").alias("sure"))
+    asked = quotes.select(*line).unionByName(quotes.where("run <> hash").select(*run)).groupBy("conv_id", "turn", "hash").agg(F.max("sure").alias("sure"))
+    kind = dict(parts.dtypes)["turn"]
+    both = held.withColumns({"source": F.col("turn"), "asks": F.lit(False)}).unionByName(asked.withColumns({"source": F.lit(None).cast(kind), "asks": F.lit(True)}))
     earlier = Window.partitionBy("conv_id", "hash").orderBy("turn").rangeBetween(Window.unboundedPreceding, -1)
-    near = both.withColumn("near", F.max("source").over(earlier)).where("level is not null").select("conv_id", "turn", "hash", "level", "near")
-    origin = own.groupBy("hash").agg(F.min(F.struct("conv_id", "turn")).alias("first"))
-    far = near.where("near is null").join(origin, "hash", "left").where("first is null or first.conv_id <> conv_id")
-    named = near.where("near is not null").select("conv_id", "turn", "level", F.col("conv_id").alias("pc"), F.col("near").alias("pt")).unionByName(far.select("conv_id", "turn", "level", F.col("first.conv_id").alias("pc"), F.col("first.turn").alias("pt")))
-    votes = named.groupBy("conv_id", "turn", "pc", "pt").agg(F.count(F.lit(1)).alias("n"), F.min("level").alias("level"))
-    best = F.max(F.struct((-F.when(F.col("pt").isNull(), 1 << 20).otherwise(F.col("level"))).alias("near"), "n", "pt", "pc"))
+    near = both.withColumn("near", F.max("source").over(earlier)).where("asks").select("conv_id", "turn", "hash", "sure", "near")
+    # The first source in each of the first two conversations: one of them is another one.
+    place = F.row_number().over(Window.partitionBy("hash").orderBy("conv_id"))
+    firsts = held.where("sure").groupBy("hash", "conv_id").agg(F.min("turn").alias("turn")).withColumn("place", place).where("place <= 2")
+    firsts = firsts.groupBy("hash").agg(F.min(F.struct("conv_id", "turn")).alias("one"), F.max(F.struct("conv_id", "turn")).alias("two"))
+    other = F.when(F.col("one.conv_id") != F.col("conv_id"), F.col("one")).when(F.col("two.conv_id") != F.col("conv_id"), F.col("two"))
+    far = near.where("near is null and sure").join(firsts, "hash").select("conv_id", "turn", "hash", other.alias("far"))
+    led = near.where("near is not null").select("conv_id", "turn", "hash", "near", F.lit(None).cast(dict(far.dtypes)["far"]).alias("far")).unionByName(far.where("far is not null").withColumn("near", F.lit(None).cast(kind)), allowMissingColumns=True)
+    led = durable(led, "quote-sources")
+    # A line is led by itself or by a run that it is in; of several runs, as near in the conversation.
+    lines = quotes.groupBy("conv_id", "turn", "hash", "run").agg(F.min("level").alias("level"), F.max("sure").alias("sure"), F.max("sure_run").alias("sure_run"))
+    lines = lines.join(led, ["conv_id", "turn", "hash"], "left").join(led.select("conv_id", "turn", F.col("hash").alias("run"), F.col("near").alias("run_near"), F.col("far").alias("run_far")), ["conv_id", "turn", "run"], "left")
+    lines = lines.groupBy("conv_id", "turn", "hash").agg(F.min("level").alias("level"), F.max("sure").alias("sure"), F.max("near").alias("near"), F.max(F.when(F.col("sure_run"), F.col("run_near"))).alias("run_near"), F.min("far").alias("far"), F.min("run_far").alias("run_far"))
+    # What a long run leads to comes before what a short line does.
+    near = F.when(F.col("sure"), F.coalesce("near", "run_near")).otherwise(F.coalesce("run_near", "near"))
+    long = F.col("sure") | F.col("run_near").isNotNull() | F.col("run_far").isNotNull()
+    lines = lines.select("conv_id", "turn", "level", long.alias("sure"), near.alias("near"), F.coalesce("far", "run_far").alias("far"))
+    inside = F.col("near").isNotNull()
+    named = lines.select("conv_id", "turn", "level", "sure", F.when(inside, F.col("conv_id")).otherwise(F.col("far.conv_id")).alias("pc"), F.when(inside, F.col("near")).otherwise(F.col("far.turn")).alias("pt"))
+    votes = named.groupBy("conv_id", "turn", "pc", "pt").agg(F.count(F.lit(1)).alias("n"), F.count_if("sure").alias("long"), F.min("level").alias("level"))
+    best = F.max(F.struct((-F.when(F.col("pt").isNull(), 1 << 20).otherwise(F.col("level"))).alias("near"), "long", "n", "pt", "pc"))
     out = votes.groupBy("conv_id", "turn").agg(best.alias("b"), F.sum("n").alias("quotes"), F.sum(F.when(F.col("pt").isNotNull(), F.col("n")).otherwise(0)).alias("found"))
     return out.select("conv_id", "turn", F.col("b.pc").alias("parent_conv"), F.col("b.pt").alias("parent_turn"), "quotes", "found")
 
