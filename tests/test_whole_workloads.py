@@ -1,6 +1,9 @@
 """Queries that take all of their input."""
 
+from pyspark.sql import functions as F
+
 import __spark_entry__ as entry
+from twotier.plans import workloads
 
 
 def test_bipartite_by_rule_whole(spark, tmp_path):
@@ -9,3 +12,13 @@ def test_bipartite_by_rule_whole(spark, tmp_path):
     spark.createDataFrame(parts, "p_partkey long, p_size int").write.parquet(f"{tmp_path}/part.parquet")
     found = sorted((r["query"], r["record"]) for r in entry.queries()["bipartite_by_rule_whole"](spark, str(tmp_path)).collect())
     assert found == sorted((o, p) for (o,) in orders for p, size in parts if o % 25 == size % 25)
+
+
+def test_weekly_rebalance_takes_all_weeks(spark, monkeypatch):
+    loads = spark.range(6 * 320).select((F.col("id") / 320).cast("int").alias("week"), (F.col("id") % 320).cast("int").alias("group"), F.lit(1.0).alias("load"))
+    monkeypatch.setattr(workloads.dyn, "group_load", lambda *a, **k: loads)
+    monkeypatch.setattr(workloads.dyn, "rebalance", lambda gc, *a, **k: gc.select("group", "component", F.col("component").alias("previous")))
+    monkeypatch.setattr(workloads.T, "weekly_part_load", lambda *a: None)
+    monkeypatch.setattr(workloads.Q, "parts", lambda spark, d: spark.range(320).select(F.col("id").alias("key")))
+    found = {(r["replica"], r["week"]) for r in workloads.w16_weekly_rebalance(spark, "").collect()}
+    assert found == {(r, w) for r in range(3) for w in range(6)}

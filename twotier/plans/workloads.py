@@ -183,7 +183,7 @@ def w15_delay_prob(spark, d):
 def w16_weekly_rebalance(spark, d):
     """Weeks of loads, three replicas decided each by itself; moves and balance of threshold-triggered shifts with memory."""
     loads = T.saved(dyn.group_load(T.weekly_part_load(spark, d), initial.random_balanced(Q.parts(spark, d), 320), by=("week",)), "loads")
-    weeks = [r["week"] for r in loads.select("week").distinct().orderBy("week").limit(4).collect()]
+    weeks = [r["week"] for r in loads.select("week").distinct().orderBy("week").collect()]
     out = []
     for replica in range(3):
         first = loads.where(F.col("week") == weeks[0]).select("group", "load")
@@ -198,7 +198,7 @@ def w16_weekly_rebalance(spark, d):
             held = new.join(now, "group").groupBy("component").agg(F.sum("load").alias("load"))
             moved = new.where("component <> previous").count()
             out.append((replica, w, moved, measures.component_imbalance(held, comps).first()["imbalance"]))
-            memory = memory.unionByName(new.where("component <> previous").select("group", F.col("previous").alias("component"), F.lit(w + 1).alias("last_seen")))
+            memory = T.saved(memory.unionByName(new.where("component <> previous").select("group", F.col("previous").alias("component"), F.lit(w + 1).alias("last_seen"))), "memory")
             gc = new.select("group", "component")
     return rows(spark, out, "replica int, week int, moved_groups long, imbalance double")
 
