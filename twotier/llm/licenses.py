@@ -18,17 +18,24 @@ from twotier.llm.common import documents
 WORD_CHARS = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 BASE = {"cc by": "cc-by", "general public license": "gpl", "all rights reserved": "reserved"}
 
-#: Families: label, keyword, names of the license as words.
+
+def joined(label: str, name: str, major: str, minor: str) -> list[tuple[str, str, str]]:
+    """A family by name and version, apart or written as one word, each way with the keyword that it holds."""
+    apart = (label, name, f"(?:gnu )?{name} (?:version |v)?{major}{minor}")
+    return [apart, *[(label, name + v + major, f"(?:gnu )?{name}{v}{major}{minor}") for v in ("", "v")], (label, name + "version", f"(?:gnu )?{name}version {major}{minor}")]
+
+
+#: Families: label, keyword, names of the license as words. Every match of the names holds the keyword as a word.
 FAMILIES = [
     ("apache", "apache", "apache(?: software)?(?: foundation)?"), ("apache-1.1", "apache", "apache(?: software)?(?: license)? (?:version |v)?1 1"), ("apache-2.0", "apache", "apache(?: software)?(?: license)? (?:version |v)?2(?: 0)?"),
     ("mit", "mit", "mit(?: x11)?"), ("x11", "x11", "x11"), ("isc", "isc", "isc"), ("bsd", "bsd", "bsd"), ("bsd-2-clause", "bsd", "(?:simplified|freebsd|2 clause) bsd|bsd 2 clause"), ("bsd-3-clause", "bsd", "(?:new|revised|modified|3 clause) bsd|bsd 3 clause"), ("bsd-4-clause", "bsd", "(?:original|4 clause) bsd|bsd 4 clause"), ("0bsd", "0bsd", "0bsd"),
-    ("gpl", "gpl", "(?:gnu )?gpl"), ("gpl-2.0", "gpl", "(?:gnu )?gpl ?(?:version |v)?2(?: 0)?"), ("gpl-2.0", "gplv2", "(?:gnu )?gplv2"), ("gpl-3.0", "gpl", "(?:gnu )?gpl ?(?:version |v)?3(?: 0)?"), ("gpl-3.0", "gplv3", "(?:gnu )?gplv3"),
-    ("gpl", "gnu", "gnu general public"), ("lgpl", "lesser", "(?:gnu )?lesser general public"), ("lgpl", "library", "gnu library general public"), ("lgpl", "lgpl", "(?:gnu )?lgpl"), ("lgpl-2.1", "lgpl", "(?:gnu )?lgpl ?(?:version |v)?2 1"), ("lgpl-3.0", "lgpl", "(?:gnu )?lgpl ?(?:version |v)?3(?: 0)?"),
-    ("agpl", "affero", "(?:gnu )?affero general public"), ("agpl", "agpl", "(?:gnu )?agpl"), ("agpl-3.0", "agpl", "(?:gnu )?agpl ?(?:version |v)?3(?: 0)?"), ("gfdl", "gfdl", "gfdl"), ("gfdl", "documentation", "gnu free documentation"),
+    ("gpl", "gpl", "(?:gnu )?gpl"), *joined("gpl-2.0", "gpl", "2", "(?: 0)?"), *joined("gpl-3.0", "gpl", "3", "(?: 0)?"),
+    ("gpl", "gnu", "gnu general public"), ("lgpl", "lesser", "(?:gnu )?lesser general public"), ("lgpl", "library", "gnu library general public"), ("lgpl", "lgpl", "(?:gnu )?lgpl"), *joined("lgpl-2.1", "lgpl", "2", " 1"), *joined("lgpl-3.0", "lgpl", "3", "(?: 0)?"),
+    ("agpl", "affero", "(?:gnu )?affero general public"), ("agpl", "agpl", "(?:gnu )?agpl"), *joined("agpl-3.0", "agpl", "3", "(?: 0)?"), ("gfdl", "gfdl", "gfdl"), ("gfdl", "documentation", "gnu free documentation"),
     ("mpl", "mozilla", "mozilla public"), ("mpl", "mpl", "mpl"), ("mpl-1.1", "mpl", "mpl (?:version |v)?1 1"), ("mpl-2.0", "mpl", "mpl (?:version |v)?2(?: 0)?"), ("epl", "eclipse", "eclipse public"), ("epl", "epl", "epl"), ("cddl", "cddl", "cddl"), ("cddl", "distribution", "common development and distribution"),
-    ("cpl", "cpl", "cpl|common public"), ("artistic", "artistic", "artistic"), ("artistic-2.0", "artistic", "artistic (?:license )?(?:version |v)?2(?: 0)?"), ("zlib", "zlib", "zlib(?: libpng)?"), ("boost", "boost", "boost(?: software)?"), ("python", "psf", "psf|python software foundation"), ("php", "php", "php"), ("ruby", "ruby", "ruby"),
-    ("unlicense", "unlicense", "unlicense"), ("wtfpl", "wtfpl", "wtfpl"), ("eupl", "eupl", "eupl|european union public"), ("cecill", "cecill", "cecill"), ("ofl", "ofl", "(?:sil )?ofl"), ("ofl", "sil", "sil open font"), ("w3c", "w3c", "w3c(?: software)?"), ("postgresql", "postgresql", "postgresql"), ("openssl", "openssl", "openssl"), ("ncsa", "ncsa", "(?:university of illinois )?ncsa"),
-    ("ms-pl", "microsoft", "microsoft public"), ("ms-rl", "reciprocal", "microsoft reciprocal"), ("ssl", "sspl", "sspl|server side public"), ("elastic", "elastic", "elastic"), ("busl", "busl", "busl|business source"), ("odbl", "odbl", "odbl|open database"), ("odc-by", "odc", "odc by"), ("pddl", "pddl", "pddl"), ("ogl", "ogl", "(?:uk )?ogl|open government"),
+    ("cpl", "cpl", "cpl"), ("cpl", "common", "common public"), ("artistic", "artistic", "artistic"), ("artistic-2.0", "artistic", "artistic (?:license )?(?:version |v)?2(?: 0)?"), ("zlib", "zlib", "zlib(?: libpng)?"), ("boost", "boost", "boost(?: software)?"), ("python", "psf", "psf"), ("python", "foundation", "python software foundation"), ("php", "php", "php"), ("ruby", "ruby", "ruby"),
+    ("unlicense", "unlicense", "unlicense"), ("wtfpl", "wtfpl", "wtfpl"), ("eupl", "eupl", "eupl"), ("eupl", "european", "european union public"), ("cecill", "cecill", "cecill"), ("ofl", "ofl", "(?:sil )?ofl"), ("ofl", "sil", "sil open font"), ("w3c", "w3c", "w3c(?: software)?"), ("postgresql", "postgresql", "postgresql"), ("openssl", "openssl", "openssl"), ("ncsa", "ncsa", "(?:university of illinois )?ncsa"),
+    ("ms-pl", "microsoft", "microsoft public"), ("ms-rl", "reciprocal", "microsoft reciprocal"), ("ssl", "sspl", "sspl"), ("ssl", "server", "server side public"), ("elastic", "elastic", "elastic"), ("busl", "busl", "busl"), ("busl", "business", "business source"), ("odbl", "odbl", "odbl"), ("odbl", "database", "open database"), ("odc-by", "odc", "odc by"), ("pddl", "pddl", "pddl"), ("ogl", "ogl", "(?:uk )?ogl"), ("ogl", "government", "open government"),
     ("cc0", "cc0", "cc0"), ("cc0", "zero", "creative commons zero"), ("cc-by", "attribution", "creative commons attribution"), ("cc-by-sa", "sharealike", "creative commons attribution sharealike"), ("cc-by-nc", "noncommercial", "creative commons attribution noncommercial"), ("cc-by-nd", "noderivatives", "creative commons attribution noderivatives"), ("cc-by-nd", "noderivs", "creative commons attribution noderivs"),
     ("cc-by-sa", "cc", "cc by sa"), ("cc-by-nc", "cc", "cc by nc"), ("cc-by-nd", "cc", "cc by nd"), ("cc-by-nc-sa", "cc", "cc by nc sa"), ("cc-by-nc-nd", "cc", "cc by nc nd"), ("cc-by-4.0", "cc", "cc by 4 0"), ("cc-by-3.0", "cc", "cc by 3 0"), ("cc-by-sa-4.0", "cc", "cc by sa 4 0"), ("cc-by-sa-3.0", "cc", "cc by sa 3 0"),
 ]
