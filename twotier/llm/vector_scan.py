@@ -5,7 +5,7 @@ dimension. A first scan reads only the cells: they bound every inner product fro
 candidate of a query while its upper bound reaches the k-th best lower bound. Candidates are then read exactly in the
 order of their bounds: the first ones settle a k-th best score, and only those whose bound still reaches it follow.
 
-Equal vectors are one entry with their smallest ids, as many as any answer can need, so a group of copies costs no more
+Equal vectors are one entry with their smallest distinct ids, as many as any answer can need, so a group of copies costs no more
 than one. Queries are taken in blocks of at most ``QUERY_BLOCK``, which are sent to the scan as they are.
 """
 
@@ -29,11 +29,11 @@ def integer_vectors(vectors: DataFrame, id_col: str = "vec_id", vector_col: str
     return vectors.where(usable).select(F.col(id_col).cast("long").alias("vec_id"), F.transform(vector_col, lambda v: F.floor(v.cast("double") * scale).cast("long")).alias("x"))
 
 
-def distinct_vectors(rows: DataFrame, copies: int) -> DataFrame:
-    """``cls, x, ids``: each distinct vector with the ``copies`` smallest ids that have it."""
+def distinct_vectors(rows: DataFrame, most: int) -> DataFrame:
+    """``cls, x, ids``: each distinct vector with the ``most`` smallest distinct ids that have it, each with its rows ``n``."""
     order = Window.partitionBy("x").orderBy("vec_id")
-    few = rows.withColumn("place", F.row_number().over(order)).where(F.col("place") <= copies)
-    return few.groupBy("x").agg(F.array_sort(F.collect_list("vec_id")).alias("ids")).select(F.xxhash64("x").alias("cls"), "x", "ids")
+    few = rows.groupBy("x", "vec_id").agg(F.count(F.lit(1)).alias("n")).withColumn("place", F.row_number().over(order)).where(F.col("place") <= most)
+    return few.groupBy("x").agg(F.array_sort(F.collect_list(F.struct("vec_id", "n"))).alias("ids")).select(F.xxhash64("x").alias("cls"), "x", "ids")
 
 
 def approximations(classes: DataFrame) -> tuple[DataFrame, list[tuple[int, int]]]:
@@ -96,12 +96,16 @@ def exact(pairs: DataFrame, classes: DataFrame) -> DataFrame:
 def top_k(vectors: DataFrame, is_query: F.Column, k: int = 10, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
     """``query_id, rank, vec_id, score``: the k largest inner products of every query, ties to the smaller id.
 
-    A row does not answer itself, nor does another row with its id. Fewer rows than k give all. Shorter vectors count as
-    if zeros followed. Other columns are ignored.
+    A row does not answer itself, nor does another row with its id. Fewer rows than k give all. Repeated rows answer,
+    and ask, once each, as in the SQL: the rows of a query's id are ranked together. Shorter vectors count as if zeros
+    followed. Other columns are ignored.
     """
     rows = durable(integer_vectors(vectors.withColumn("_q", is_query), id_col, vector_col).join(vectors.where(is_query).select(F.col(id_col).cast("long").alias("vec_id")).distinct().withColumn("asks", F.lit(True)), "vec_id", "left"), "vectors")
     classes = durable(distinct_vectors(rows.select("vec_id", "x"), k + 1), "vector-classes")
-    asking = rows.where("asks").select(F.col("vec_id").alias("query_id"), F.xxhash64("x").alias("query"))
+    asking = durable(rows.where("asks").groupBy(F.col("vec_id").alias("query_id"), F.xxhash64("x").alias("query")).agg(F.count(F.lit(1)).alias("asked")), "vector-asking")
+    # An id has a place of its own under each of its vectors; beside these, k places are left.
+    most = k + (asking.groupBy("query_id").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).first()[0] or 1)
+    reads = max(FIRST_READS, most)
     points = durable(asking.select("query").distinct().join(classes.select(F.col("cls").alias("query"), "x"), "query"), "vector-queries")
     file, grid = approximations(classes)
     file = durable(file, "vector-approximations")
@@ -112,24 +116,24 @@ def top_k(vectors: DataFrame, is_query: F.Column, k: int = 10, id_col: str = "ve
     for b in range(blocks):
         taken = [(r["query"], r["x"]) for r in points.where(F.pmod("query", F.lit(blocks)) == b).toLocalIterator()]
         for at in range(0, len(taken), QUERY_BLOCK):
-            part = durable(candidates(file, grid, taken[at : at + QUERY_BLOCK], k + 1), "vector-candidates")
+            part = durable(candidates(file, grid, taken[at : at + QUERY_BLOCK], most), "vector-candidates")
             found = part if found is None else found.unionByName(part)
     if found is None:
         return vectors.sparkSession.createDataFrame([], "query_id long, rank int, vec_id long, score long")
 
     by_low, by_high = Window.partitionBy("query").orderBy(F.desc("low"), "cls"), Window.partitionBy("query").orderBy(F.desc("high"), "cls")
-    sure = found.withColumn("r", F.row_number().over(by_low)).where(F.col("r") <= k + 1).groupBy("query").agg(F.min("low").alias("kth"), F.count(F.lit(1)).alias("c"))
-    alive = found.join(sure, "query").where((F.col("high") >= F.col("kth")) | (F.col("c") <= k)).withColumn("place", F.row_number().over(by_high))
+    sure = found.withColumn("r", F.row_number().over(by_low)).where(F.col("r") <= most).groupBy("query").agg(F.min("low").alias("kth"), F.count(F.lit(1)).alias("c"))
+    alive = found.join(sure, "query").where((F.col("high") >= F.col("kth")) | (F.col("c") < most)).withColumn("place", F.row_number().over(by_high))
     alive = durable(alive.select("query", "cls", "high", "place"), "vector-alive")
-    first = durable(exact(alive.where(F.col("place") <= FIRST_READS), classes), "vector-scores")
-    best = first.withColumn("r", F.row_number().over(Window.partitionBy("query").orderBy(F.desc("score"), "cls"))).where(F.col("r") <= k + 1).groupBy("query").agg(F.min("score").alias("kth"))
-    more = exact(alive.where(F.col("place") > FIRST_READS).join(best, "query").where("high >= kth").select("query", "cls"), classes)
+    first = durable(exact(alive.where(F.col("place") <= reads), classes), "vector-scores")
+    best = first.withColumn("r", F.row_number().over(Window.partitionBy("query").orderBy(F.desc("score"), "cls"))).where(F.col("r") <= most).groupBy("query").agg(F.min("score").alias("kth"))
+    more = exact(alive.where(F.col("place") > reads).join(best, "query").where("high >= kth").select("query", "cls"), classes)
     scores = first.unionByName(more)
 
-    answers = scores.join(classes.select("cls", "ids"), "cls").select("query", "score", F.explode("ids").alias("vec_id"))
-    answers = answers.withColumn("r", F.row_number().over(Window.partitionBy("query").orderBy(F.desc("score"), "vec_id"))).where(F.col("r") <= k + 1).drop("r")
-    out = asking.distinct().join(answers, "query").where("vec_id <> query_id")
-    out = out.withColumn("rank", F.row_number().over(Window.partitionBy("query_id", "query").orderBy(F.desc("score"), "vec_id"))).where(F.col("rank") <= k)
+    answers = scores.join(classes.select("cls", "ids"), "cls").select("query", "score", F.explode("ids").alias("id")).select("query", "score", "id.vec_id", "id.n")
+    answers = answers.withColumn("r", F.row_number().over(Window.partitionBy("query").orderBy(F.desc("score"), "vec_id"))).where(F.col("r") <= most).drop("r")
+    out = asking.join(answers, "query").where("vec_id <> query_id").withColumn("_", F.explode(F.expr(f"sequence(1, cast(least(n * asked, {k}) as int))")))
+    out = out.withColumn("rank", F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))).where(F.col("rank") <= k)
     return out.select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
 
 
