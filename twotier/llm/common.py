@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import os
+import re
 import tempfile
 import uuid
 
@@ -17,21 +18,62 @@ HASH_BITS = 60
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder for tables that outlive a stage: the one the cluster names, or one of our own where none is named."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or os.path.join(tempfile.gettempdir(), "twotier-shared")
+    """The folder for tables that outlive a stage: the one the cluster names, or else one in its warehouse.
+
+    Only a session whose executors are threads of this process, as in tests, takes the temporary folder of the machine.
+    """
+    base = spark.conf.get("spark.checkpoint.dir", None)
+    if not base:
+        alone = re.fullmatch(r"local(\[[^,\]]*(,[^\]]*)?\])?", spark.sparkContext.master)
+        base = os.path.join(tempfile.gettempdir(), "twotier-shared") if alone else spark.conf.get("spark.sql.warehouse.dir")
     return f"{base.rstrip('/')}/twotier-{spark.sparkContext.applicationId}"
 
 
+def _write(df: DataFrame, name: str) -> tuple[DataFrame, str]:
+    path = f"{shared_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path), path
+
+
 def durable(df: DataFrame, name: str) -> DataFrame:
     """Write ``df`` as Parquet in the shared folder and read it back.
 
     It cuts lineage as a checkpoint does, survives the loss of executors, and gives later joins the real size.
     The folder belongs to the application and may be removed once it has ended.
     """
-    spark = df.sparkSession
-    path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    return _write(df, name)[0]
+
+
+class Scratch:
+    """Durable tables that go when the block ends: what is returned from it must not read them.
+
+    ``with Scratch() as tmp: ... return durable(result, ...)``; ``tmp.drop`` lets a table go earlier.
+    """
+
+    def __init__(self):
+        self.paths: dict[int, tuple[DataFrame, str]] = {}
+
+    def __enter__(self) -> Scratch:
+        return self
+
+    def __exit__(self, *_) -> None:
+        self.drop(*[df for df, _ in self.paths.values()])
+
+    def durable(self, df: DataFrame, name: str) -> DataFrame:
+        out, path = _write(df, name)
+        self.paths[id(out)] = out, path
+        return out
+
+    def drop(self, *tables: DataFrame) -> None:
+        for df in tables:
+            _, path = self.paths.pop(id(df))
+            remove(df.sparkSession, path)
+
+
+def remove(spark: SparkSession, path: str) -> None:
+    """Delete a folder in whatever store holds it."""
+    folder = spark._jvm.org.apache.hadoop.fs.Path(path)
+    folder.getFileSystem(spark._jsc.hadoopConfiguration()).delete(folder, True)
 
 
 def stable_hash(*parts: Column) -> Column:

@@ -4,36 +4,43 @@ A document's set holds its distinct five-word shingles. Documents with equal set
 then on. A node's signature has ``VALUES`` minima of ``BITS`` bits. Two sets of Jaccard similarity 3/4 differ in a
 quarter of the minima on average; the threshold ``DISTANCE`` leaves more than four standard deviations of room. The
 signature is split into ``CHUNKS`` chunks. With at most ``DISTANCE`` differing values some chunk differs in at most
-``DISTANCE // CHUNKS`` = 1 value, so every node is indexed under each chunk with each one value left out: all pairs
-within the threshold meet under some key. Pairs within the threshold are confirmed on their full sets.
+``DISTANCE // CHUNKS`` values, so every node is indexed under each chunk with each choice of so many values left out:
+all pairs within the threshold meet under some key.
+
+Pairs that meet are judged by exact means only. Each node has a parity bitmap of its set, as long as its size asks for:
+the bits in which two bitmaps differ are at most the elements in which the sets differ, and a similarity of 3/4 allows a
+seventh of both sizes. What the bitmaps do not rule out is confirmed on the full sets, so no linked pair that meets is lost.
 
 A key may hold very many nodes, so pairs are not simply emitted. First each node is compared with the smallest node of
-its key only, which settles groups of copies; connected components are formed; then the keys that still hold several
-components are searched for each node's closest one in another component, again as long as that joins many, and at last
-for every remaining pair between components, in blocks of bounded size. A pair inside a component need not be tested, so no link between different
-texts can be lost: a pair within the threshold is either tested, ruled out by the number of shingles that any other text in question has, or connected. Before sets are read, a longer signature of ``CHECKS`` bytes leaves
-out pairs that are clearly apart; the similarity of 3/4 is more than five standard deviations inside its bound.
+its key only, which settles groups of copies; connected components are formed; then ``ROUNDS`` times each node outside
+of the largest component of its key is linked with the closest node of another component, and at last every remaining
+pair between components is compared, in blocks of bounded size. A pair is looked at under the first key that both nodes
+share and under no other. A pair inside a component need not be tested: it cannot change the components.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from itertools import combinations
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from twotier.llm.common import documents, durable, maybe_in
+from twotier.llm.common import Scratch, documents, durable, maybe_in
 
 WIDTH = 5  # words of a shingle
 VALUES, BITS, CHUNKS, DISTANCE = 64, 20, 16, 31
-#: Values of a byte by which pairs that meet are judged before their sets are read, and how many of them may differ.
-CHECKS, CHECK_DISTANCE = 256, 100
-#: Nodes of one key that a task compares at once.
-BLOCK = 4096
-#: Share of the nodes that a round of closest pairs must link for another such round.
-CLOSEST = 0.002
+#: Which values of the signature each key holds.
+KEPT = [tuple(c * (VALUES // CHUNKS) + i for i in range(VALUES // CHUNKS) if i not in out) for c in range(CHUNKS) for out in combinations(range(VALUES // CHUNKS), DISTANCE // CHUNKS)]
+#: Bits of a bitmap for each element of the set (a power of two is taken), and the bounds of its length.
+SPARSE, LEAST_BITS, MOST_BITS = 4, 64, 1 << 15
+#: Nodes of one key that a task compares at once, and bytes of bitmaps.
+BLOCK, AT_ONCE = 4096, 1 << 25
+#: Rounds of closest pairs before all remaining ones.
+ROUNDS = 2
 
 _M1, _M2 = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 
@@ -87,17 +94,28 @@ def node_of(s: np.ndarray) -> int:
     return int(_mix(a * np.uint64(3) + b * np.uint64(5) + np.uint64(len(s))).view(np.int64)[0])
 
 
-_A = _mix(np.arange(1, CHECKS + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
-_B = _mix(np.arange(1001, CHECKS + 1001, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+_A = _mix(np.arange(1, VALUES + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
+_B = _mix(np.arange(1001, VALUES + 1001, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+
+
+def signature(s: np.ndarray) -> np.ndarray:
+    low = np.full(VALUES, np.iinfo(np.uint64).max, np.uint64)
+    for i in range(0, len(s), 512):
+        np.minimum(low, (s[i : i + 512, None] * _A + _B).min(axis=0), out=low)
+    return ((_mix(low) >> np.uint64(12)) & np.uint64((1 << BITS) - 1)).astype(np.int32)
+
 
+def bitmap(s: np.ndarray) -> bytes:
+    """Parity of the elements under each value of their lowest bits; half as long a bitmap is its two halves by exclusive or."""
+    bits = min(MOST_BITS, max(LEAST_BITS, 1 << (SPARSE * len(s) - 1).bit_length()))
+    return np.packbits((np.bincount((s & np.uint64(bits - 1)).astype(np.int64), minlength=bits) & 1).astype(np.uint8)).tobytes()
 
-def signature(s: np.ndarray) -> tuple[np.ndarray, bytes]:
-    """The values of the index, and those of the check."""
-    low = np.full(CHECKS, np.iinfo(np.uint64).max, np.uint64)
-    for i in range(0, len(s), 128):
-        np.minimum(low, (s[i : i + 128, None] * _A + _B).min(axis=0), out=low)
-    low = _mix(low)
-    return ((low[:VALUES] >> np.uint64(12)) & np.uint64((1 << BITS) - 1)).astype(np.int32), (low >> np.uint64(40)).astype(np.uint8).tobytes()
+
+def folded(rows: np.ndarray, width: int) -> np.ndarray:
+    while rows.shape[1] > width:
+        half = rows.shape[1] // 2
+        rows = rows[:, :half] ^ rows[:, half:]
+    return rows
 
 
 def row_keys(doc_id: Column, text: Column) -> tuple[Column, Column]:
@@ -106,46 +124,50 @@ def row_keys(doc_id: Column, text: Column) -> tuple[Column, Column]:
 
 
 def sketches(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``doc_id, one, two, n_shingles, node, signature, check`` of every row (the last three null for an empty set)."""
+    """``doc_id, one, two, n_shingles, node, signature, bitmap`` of every row (the last three null for an empty set)."""
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingler = Shingler()
-        for batch in batches:
-            out = []
-            for doc, text in zip(batch["doc_id"].array, batch["text"], strict=True):
-                s = shingler.shingles(text)
-                out.append((doc, len(s), node_of(s), *signature(s)) if len(s) else (doc, 0, None, None, None))
-            frame = pd.DataFrame(out, columns=["doc_id", "n_shingles", "node", "signature", "check"], dtype=object)
-            yield frame.astype({"n_shingles": "int64"}).assign(doc_id=frame["doc_id"].astype("Int64"), node=frame["node"].astype("Int64"), one=batch["one"].to_numpy(), two=batch["two"].to_numpy())
+        for batch in batches:  # ids stay in Arrow: pandas makes a column with a null a float one
+            sizes, nodes, signatures, bitmaps = [], [], [], []
+            for text in batch.column("text"):
+                s = shingler.shingles(text.as_py())
+                sizes.append(len(s))
+                nodes.append(node_of(s) if len(s) else None)
+                signatures.append(signature(s) if len(s) else None)
+                bitmaps.append(bitmap(s) if len(s) else None)
+            columns = [*(batch.column(c) for c in ("doc_id", "one", "two")), pa.array(sizes, pa.int64()), pa.array(nodes, pa.int64()), pa.array(signatures, pa.list_(pa.int32())), pa.array(bitmaps, pa.binary())]
+            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "one", "two", "n_shingles", "node", "signature", "bitmap"])
 
     doc, text = F.col(id_col).cast("long"), F.col(text_col).cast("string")
     one, two = row_keys(doc, text)
     rows = docs.select(doc.alias("doc_id"), text.alias("text"), one.alias("one"), two.alias("two"))
-    return rows.mapInPandas(run, "doc_id long, one long, two long, n_shingles long, node long, signature array<int>, check binary")
+    return rows.mapInArrow(run, "doc_id long, one long, two long, n_shingles long, node long, signature array<int>, bitmap binary")
 
 
 def index_keys(nodes: DataFrame) -> DataFrame:
-    """``key, node``: every chunk of the signature with every one value left out."""
-    width = VALUES // CHUNKS
-    keys = [F.xxhash64(F.lit(c), F.lit(out), *[F.col("signature")[c * width + i] for i in range(width) if i != out]) for c in range(CHUNKS) for out in range(width)]
-    return nodes.select("node", F.explode(F.array(*keys)).alias("key"))
+    """``key, slot, node``: every chunk of the signature with every choice of values left out."""
+    keys = [F.xxhash64(F.lit(slot), *[F.col("signature")[i] for i in kept]) for slot, kept in enumerate(KEPT)]
+    return nodes.select("node", F.posexplode(F.array(*keys)).alias("slot", "key"))
 
 
-def _bytes(column: pd.Series) -> np.ndarray:
-    return np.frombuffer(b"".join(column), np.uint8).reshape(-1, CHECKS)
-
-
-def within_distance(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
-    """Pairs ``a, b`` of which at most ``CHECK_DISTANCE`` values of the check differ."""
+def not_apart(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
+    """Pairs ``a, b`` of which the bitmaps allow a similarity of 3/4."""
 
     def near(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for x in batches:
-            if len(x):
-                yield x.loc[(_bytes(x["sa"]) != _bytes(x["sb"])).sum(axis=1) <= CHECK_DISTANCE, ["a", "b"]]
+            hit = []
+            for one, two, most in zip(x["x"], x["y"], x["most"], strict=True):
+                one, two = sorted((one, two), key=len)
+                if len(one) < len(two):
+                    two = folded(np.frombuffer(two, np.uint8)[None, :], len(one)).tobytes()
+                hit.append(7 * (int.from_bytes(one, "big") ^ int.from_bytes(two, "big")).bit_count() <= most)
+            yield x.loc[np.array(hit, bool), ["a", "b"]]
 
-    one = nodes.select(F.col("node").alias("a"), F.col("check").alias("sa"))
-    two = nodes.select(F.col("node").alias("b"), F.col("check").alias("sb"))
-    return pairs.join(one, "a").join(two, "b").select("a", "b", "sa", "sb").mapInPandas(near, "a long, b long")
+    one = nodes.select(F.col("node").alias("a"), F.col("bitmap").alias("x"), F.col("n_shingles").alias("m"))
+    two = nodes.select(F.col("node").alias("b"), F.col("bitmap").alias("y"), F.col("n_shingles").alias("n"))
+    both = pairs.join(one, "a").join(two, "b").where("4 * least(m, n) >= 3 * greatest(m, n)")
+    return both.select("a", "b", "x", "y", (F.col("m") + F.col("n")).alias("most")).mapInPandas(near, "a long, b long")
 
 
 def shingle_sets(docs: DataFrame, wanted: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -168,134 +190,158 @@ def shingle_sets(docs: DataFrame, wanted: DataFrame, id_col: str = "doc_id", tex
     return sets.join(wanted, (F.col("found") == F.col("node")) & (F.col("row") == F.col("rep"))).select("node", "items").dropDuplicates(["node"])
 
 
-def confirmed(docs: DataFrame, pairs: DataFrame, reps: DataFrame, **columns: str) -> DataFrame:
-    """Pairs of which the sets' intersection is at least 3/4 of the union."""
-    ends = pairs.select(F.col("a").alias("node")).union(pairs.select(F.col("b").alias("node"))).distinct()
-    sets = durable(shingle_sets(docs, ends.join(reps, "node"), **columns), "near-sets")
-    both = pairs.join(sets.select(F.col("node").alias("a"), F.col("items").alias("x")), "a").join(sets.select(F.col("node").alias("b"), F.col("items").alias("y")), "b")
-    both = both.select("a", "b", F.size(F.array_intersect("x", "y")).alias("both"), (F.size("x") + F.size("y")).alias("sum"))
-    return both.where(100 * F.col("both") >= 75 * (F.col("sum") - F.col("both"))).select("a", "b")
+def confirmed(docs: DataFrame, pairs: DataFrame, reps: DataFrame, write=durable, **columns: str) -> DataFrame:
+    """Pairs of which the sets' intersection is at least 3/4 of the union; a table made by ``write``."""
+    with Scratch() as tmp:
+        ends = pairs.select(F.col("a").alias("node")).union(pairs.select(F.col("b").alias("node"))).distinct()
+        sets = tmp.durable(shingle_sets(docs, ends.join(reps, "node"), **columns), "near-sets")
+        both = pairs.join(sets.select(F.col("node").alias("a"), F.col("items").alias("x")), "a").join(sets.select(F.col("node").alias("b"), F.col("items").alias("y")), "b")
+        both = both.select("a", "b", F.size(F.array_intersect("x", "y")).alias("both"), (F.size("x") + F.size("y")).alias("sum"))
+        return write(both.where(100 * F.col("both") >= 75 * (F.col("sum") - F.col("both"))).select("a", "b"), "near-edges")
 
 
-def components(edges: DataFrame) -> DataFrame:
+def components(edges: DataFrame, write=durable) -> DataFrame:
     """``node, comp`` of every node with an edge: the smallest node reachable, by alternating large and small stars."""
-    now = durable(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct(), "near-stars")
-    mark = None
-    while True:
-        ways = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        least = ways.groupBy("u").agg(F.min("v").alias("m")).select(F.col("u").alias("w"), F.least("u", "m").alias("m"))
-        large = ways.join(least, F.col("u") == F.col("w")).where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
-        least = large.groupBy("u").agg(F.min("v").alias("m")).withColumnRenamed("u", "w")
-        small = large.join(least, F.col("u") == F.col("w")).select(F.explode(F.array(F.struct("u", F.col("m").alias("v")), F.struct(F.col("v").alias("u"), F.col("m").alias("v")))).alias("e"))
-        now = durable(small.select("e.u", "e.v").where("u <> v").distinct(), "near-stars")
-        seen = now.agg(F.count(F.lit(1)), F.bit_xor(F.xxhash64("u", "v"))).first()
-        if seen == mark:
-            break
-        mark = seen
-    return now.select(F.col("u").alias("node"), F.col("v").alias("comp")).union(now.select(F.col("v"), F.col("v")).distinct())
-
-
-def labelled(index: DataFrame, comps: DataFrame) -> DataFrame:
-    return index.join(comps, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
+    with Scratch() as tmp:
+        now = tmp.durable(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct(), "near-stars")
+        mark = None
+        while True:
+            ways = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
+            least = ways.groupBy("u").agg(F.min("v").alias("m")).select(F.col("u").alias("w"), F.least("u", "m").alias("m"))
+            large = ways.join(least, F.col("u") == F.col("w")).where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
+            least = large.groupBy("u").agg(F.min("v").alias("m")).withColumnRenamed("u", "w")
+            small = large.join(least, F.col("u") == F.col("w")).select(F.explode(F.array(F.struct("u", F.col("m").alias("v")), F.struct(F.col("v").alias("u"), F.col("m").alias("v")))).alias("e"))
+            after = tmp.durable(small.select("e.u", "e.v").where("u <> v").distinct(), "near-stars")
+            tmp.drop(now)
+            now = after
+            seen = now.agg(F.count(F.lit(1)), F.bit_xor(F.xxhash64("u", "v"))).first()
+            if seen == mark:
+                break
+            mark = seen
+        return write(now.select(F.col("u").alias("node"), F.col("v").alias("comp")).union(now.select(F.col("v"), F.col("v")).distinct()), "near-components")
 
 
 def mixed_keys(index: DataFrame, comps: DataFrame) -> DataFrame:
-    """``key, node, comp, parts`` of the keys that hold several components."""
-    rows = labelled(index, comps)
+    """``key, slot, node, comp, parts`` of the keys that hold several components."""
+    rows = index.join(comps, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
     mixed = rows.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count(F.lit(1)).alias("n")).where("lo <> hi").select(F.col("key").alias("k"), F.expr(f"cast((n + {BLOCK - 1}) div {BLOCK} as int)").alias("parts"))
-    return rows.join(mixed, F.col("key") == F.col("k")).select("key", "node", "comp", "parts")
-
-
-def with_shared(docs: DataFrame, index: DataFrame, comps: DataFrame, nodes: DataFrame, **columns: str) -> DataFrame:
-    """``nodes`` of mixed keys with ``shared``, how many of their shingles any other of them has: a bound of every intersection."""
-    asked = mixed_keys(index, comps).select("node").distinct().join(nodes, "node")
-    items = durable(shingle_sets(docs, asked.select("node", "rep"), **columns), "near-sets").select("node", F.explode("items").alias("item"))
-    alone = items.groupBy("item").agg(F.count(F.lit(1)).alias("n"), F.min("node").alias("node")).where("n = 1").groupBy("node").agg(F.count(F.lit(1)).alias("alone"))
-    return asked.join(alone, "node", "left").withColumn("shared", F.col("n_shingles") - F.coalesce("alone", F.lit(0)))
+    return rows.join(mixed, F.col("key") == F.col("k")).select("key", "slot", "node", "comp", "parts")
+
+
+class Block:
+    """Nodes of one key: two parts of them, or one."""
+
+    def __init__(self, rows: pd.DataFrame):
+        self.node, self.comp, self.size, self.part = (rows[c].to_numpy() for c in ("node", "comp", "n_shingles", "part"))
+        self.slot = int(rows["slot"].iloc[0])
+        self.signatures = np.stack(rows["signature"].to_list())
+        self.bitmaps = rows["bitmap"].to_list()
+        self.halves = rows["one"].iloc[0] != rows["two"].iloc[0]
+        kinds, times = np.unique(self.comp, return_counts=True)
+        self.asks = self.comp != kinds[times.argmax()]
+
+    def owned(self, x: np.ndarray, y: np.ndarray) -> np.ndarray:
+        """Whether this key is the first that both nodes have."""
+        same = self.signatures[x] == self.signatures[y]
+        out = same[:, KEPT[self.slot]].all(axis=1)
+        for kept in KEPT[: self.slot]:
+            out &= ~same[:, kept].all(axis=1)
+        return out
+
+    def hits(self) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+        """Rows ``x``, ``y`` that may be linked, in different components, and how far they are apart."""
+        length = np.array([len(b) for b in self.bitmaps])
+        places = {n: np.flatnonzero(length == n) for n in np.unique(length).tolist()}
+        raw = {n: np.frombuffer(b"".join([self.bitmaps[i] for i in at]), np.uint64).reshape(len(at), -1) for n, at in places.items()}
+        for n, at in places.items():
+            for m in (n // 2, n, 2 * n):  # sizes differ by a third at most
+                if m not in places:
+                    continue
+                asked, ys = np.flatnonzero(self.asks[at]), places[m]
+                width = min(n, m) // 8
+                one, two = folded(raw[n], width), folded(raw[m], width)
+                step = max(1, AT_ONCE // max(1, two.nbytes))
+                for i in range(0, len(asked), step):
+                    xs = at[asked[i : i + step]]
+                    differ = np.bitwise_count(one[asked[i : i + step], None, :] ^ two[None, :, :]).sum(axis=2, dtype=np.int32)
+                    both = self.size[xs][:, None] + self.size[ys]
+                    hit = (7 * differ <= both) & (self.comp[xs][:, None] != self.comp[ys]) & (~self.asks[ys] | (xs[:, None] < ys))
+                    if self.halves:
+                        hit &= self.part[xs][:, None] != self.part[ys]
+                    x, y = np.nonzero(hit)
+                    far = differ[x, y] / both[x, y]
+                    x, y = xs[x], ys[y]
+                    keep = self.owned(x, y)
+                    yield x[keep], y[keep], far[keep]
+
+    def pairs(self, closest: bool) -> Iterator[pd.DataFrame]:
+        best, with_whom = np.full(len(self.node), np.inf), np.zeros(len(self.node), np.int64)
+        for x, y, far in self.hits() if self.asks.any() else ():
+            if closest:
+                order = np.lexsort((-far, x))  # the nearest comes last and stays
+                x, y, far = x[order], y[order], far[order]
+                better = far < best[x]
+                best[x[better]], with_whom[x[better]] = far[better], y[better]
+            elif len(x):
+                yield self._frame(x, y)
+        if closest:
+            x = np.flatnonzero(best < np.inf)
+            yield self._frame(x, with_whom[x])
+
+    def _frame(self, x: np.ndarray, y: np.ndarray) -> pd.DataFrame:
+        return pd.DataFrame({"a": np.minimum(self.node[x], self.node[y]), "b": np.maximum(self.node[x], self.node[y])})
 
 
 def pairs_between(index: DataFrame, comps: DataFrame, nodes: DataFrame, closest: bool) -> DataFrame:
-    """Pairs within the distance of nodes under one key in different components: for each node the closest other, or all.
+    """Pairs that may be linked of nodes under one key in different components: for each node outside of the key's largest component the closest other, or all.
 
     A key with more than ``BLOCK`` nodes is dealt into parts, and each pair of parts is a task's work of its own.
     """
 
-    def compare(node: np.ndarray, comp: np.ndarray, size: np.ndarray, shared: np.ndarray, sig: np.ndarray) -> list[tuple[int, int]]:
-        found = []
-        for i in range(0, len(node), 256):
-            differ = (sig[i : i + 256, None, :] != sig[None, :, :]).sum(axis=2) if len(node) <= 256 else np.stack([(s != sig).sum(axis=1) for s in sig[i : i + 256]])
-            most = np.minimum(shared[i : i + 256, None], shared[None, :])  # the intersection holds no more
-            hit = (differ <= CHECK_DISTANCE) & (comp[i : i + 256, None] != comp[None, :]) & (100 * most >= 75 * (size[i : i + 256, None] + size[None, :] - most))
-            if closest:  # one partner for each node, so a key gives no more pairs than it has nodes
-                away = np.where(hit, differ, CHECKS + 1)
-                y = away.argmin(axis=1)
-                x = np.flatnonzero(hit.any(axis=1))
-                y = y[x]
-            else:
-                x, y = np.nonzero(hit & (node[i : i + 256, None] < node[None, :]))
-            found += zip(node[x + i].tolist(), node[y].tolist(), strict=True)
-        return found
-
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         rest = None
-        columns = ["key", "one", "two"]
+        columns = ["key", "slot", "one", "two"]
         for batch in batches:
             batch = batch if rest is None else pd.concat([rest, batch], ignore_index=True)
             changed = (batch[columns].to_numpy()[1:] != batch[columns].to_numpy()[:-1]).any(axis=1) if len(batch) > 1 else np.array([], bool)
-            cuts = np.flatnonzero(changed) + 1
-            upto = cuts[-1] if len(cuts) else 0
-            yield done(batch.iloc[:upto], cuts)
-            rest = batch.iloc[upto:]
+            cuts = [0, *(np.flatnonzero(changed) + 1).tolist()]
+            for lo, hi in zip(cuts[:-1], cuts[1:], strict=True):
+                yield from Block(batch.iloc[lo:hi]).pairs(closest)
+            rest = batch.iloc[cuts[-1] :]
         if rest is not None and len(rest):
-            yield done(rest, np.array([len(rest)]))
-
-    def done(rows: pd.DataFrame, cuts: np.ndarray) -> pd.DataFrame:
-        found: set[tuple[int, int]] = set()
-        if len(rows):
-            node, comp, size, shared = (rows[c].to_numpy() for c in ("node", "comp", "n_shingles", "shared"))
-            sig = _bytes(rows["check"])
-            for lo, hi in zip([0, *cuts[:-1]], cuts, strict=True):
-                found.update((min(p), max(p)) for p in compare(node[lo:hi], comp[lo:hi], size[lo:hi], shared[lo:hi], sig[lo:hi]))
-        return pd.DataFrame(list(found), columns=["a", "b"], dtype="int64")
+            yield from Block(rest).pairs(closest)
 
     rows = mixed_keys(index, comps)
-    about = nodes.select(F.col("node").alias("w"), "check", "n_shingles", "shared" if "shared" in nodes.columns else F.col("n_shingles").alias("shared"))
-    rows = rows.join(about, F.col("node") == F.col("w"))
+    rows = rows.join(nodes.select(F.col("node").alias("w"), "signature", "bitmap", "n_shingles"), F.col("node") == F.col("w"))
     rows = rows.withColumn("part", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int")).withColumn("other", F.explode(F.expr("sequence(0, parts - 1)")))
-    rows = rows.select("key", F.least("part", "other").alias("one"), F.greatest("part", "other").alias("two"), "node", "comp", "check", "n_shingles", "shared")
-    rows = rows.repartition("key", "one", "two").sortWithinPartitions("key", "one", "two", "node")
+    rows = rows.select("key", "slot", F.least("part", "other").alias("one"), F.greatest("part", "other").alias("two"), "part", "node", "comp", "n_shingles", "signature", "bitmap")
+    rows = rows.repartition("key", "one", "two").sortWithinPartitions("key", "slot", "one", "two", "node")
     return rows.mapInPandas(run, "a long, b long").distinct()
 
 
-def linked(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, DataFrame, DataFrame]:
+def linked(docs: DataFrame, tmp: Scratch, id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, DataFrame, DataFrame]:
     """The rows' sketches, the nodes with their first rows (smallest id, none counts as the largest), and ``node, comp`` of the nodes with an edge."""
     columns = {"id_col": id_col, "text_col": text_col}
-    rows = durable(sketches(docs, **columns), "near-sketches")
+    rows = tmp.durable(sketches(docs, **columns), "near-sketches")
     first = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "one", "two")).alias("first")
-    nodes = durable(rows.where("node is not null").groupBy("node").agg(first, F.first("signature").alias("signature"), F.first("check").alias("check"), F.first("n_shingles").alias("n_shingles")).withColumn("rep", F.col("first.one")), "near-nodes")
+    about = F.first(F.struct("signature", "bitmap", "n_shingles")).alias("about")
+    nodes = tmp.durable(rows.where("node is not null").groupBy("node").agg(first, about).select("node", "first", "about.*", F.col("first.one").alias("rep")), "near-nodes")
     reps = nodes.select("node", "rep")
 
     keys = index_keys(nodes)
     leaders = keys.groupBy("key").agg(F.min("node").alias("leader"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
-    index = durable(keys.join(leaders, "key"), "near-index")
-    tested = durable(within_distance(index.where("node <> leader").select(F.col("leader").alias("a"), F.col("node").alias("b")).distinct(), nodes), "near-pairs")
-    edges = durable(confirmed(docs, tested, reps, **columns), "near-edges")
-    comps = durable(components(edges), "near-components")
-    closest = True
-    while True:
-        about = nodes if closest else durable(with_shared(docs, index, comps, nodes, **columns), "near-shared")
-        pairs = durable(pairs_between(index, comps, about, closest).join(tested, ["a", "b"], "left_anti"), "near-pairs")
-        new = None
-        if not pairs.isEmpty():
-            new = durable(confirmed(docs, pairs, reps, **columns), "near-edges")
-            tested = tested.unionByName(pairs)
-            if not new.isEmpty():
-                edges = edges.unionByName(new)
-                comps = durable(components(edges), "near-components")
-        if not closest:
-            break
-        closest = new is not None and new.count() > CLOSEST * nodes.count()
-
+    index = tmp.durable(keys.join(leaders, "key"), "near-index")
+    tested = tmp.durable(not_apart(index.where("node <> leader").select(F.col("leader").alias("a"), F.col("node").alias("b")).distinct(), nodes), "near-pairs")
+    edges = confirmed(docs, tested, reps, tmp.durable, **columns)
+    comps = components(edges, tmp.durable)
+    for k in range(ROUNDS + 1):
+        pairs = tmp.durable(pairs_between(index, comps, nodes, k < ROUNDS).join(tested, ["a", "b"], "left_anti"), "near-pairs")
+        new = edges.limit(0) if pairs.isEmpty() else confirmed(docs, pairs, reps, tmp.durable, **columns)
+        if not new.isEmpty():
+            edges = edges.unionByName(new)
+            comps = components(edges, tmp.durable)
+        tested = tested.unionByName(pairs)
+    tmp.drop(index)
     return rows, nodes, comps
 
 
@@ -305,12 +351,13 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     Rows without a word have an empty set and are linked with nothing. Rows with equal sets are always linked. Repeated
     rows are kept together, as they have one id; a null id counts as the largest. An empty table gives an empty result.
     """
-    rows, nodes, comps = linked(docs, id_col, text_col)
-    named = nodes.select("node", F.col("first.doc_id").alias("first")).join(comps, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
-    ids = named.groupBy("comp").agg(F.min("first").alias("component"))
-    found = named.join(ids, "comp").select("node", "component")
-    out = rows.join(found, "node", "left").withColumn("component_id", F.when(F.col("node").isNull(), F.col("doc_id")).otherwise(F.col("component")))
-    return out.select("doc_id", "n_shingles", "component_id", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(False)).alias("kept"))
+    with Scratch() as tmp:
+        rows, nodes, comps = linked(docs, tmp, id_col, text_col)
+        named = nodes.select("node", F.col("first.doc_id").alias("first")).join(comps, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
+        ids = named.groupBy("comp").agg(F.min("first").alias("component"))
+        found = named.join(ids, "comp").select("node", "component")
+        out = rows.join(found, "node", "left").withColumn("component_id", F.when(F.col("node").isNull(), F.col("doc_id")).otherwise(F.col("component")))
+        return durable(out.select("doc_id", "n_shingles", "component_id", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(False)).alias("kept")), "near-result")
 
 
 def drop_near_duplicates(docs: DataFrame) -> DataFrame:
@@ -319,16 +366,19 @@ def drop_near_duplicates(docs: DataFrame) -> DataFrame:
     Rows are told apart by id and text, so one id may stand for several texts. Of repeated rows any one stays. Rows
     without a word are in no component; of them only repeated ones with an id go.
     """
-    rows, nodes, comps = linked(docs)
-    named = nodes.select("node", "first").join(comps, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
-    stays = named.join(named.groupBy("comp").agg(F.min("first").alias("stay")), "comp").select("node", F.col("stay.one").alias("s1"), F.col("stay.two").alias("s2"))
-    judged = durable(rows.select("doc_id", "one", "two", "node").join(stays, "node", "left").select("doc_id", "one", "two", "node", F.coalesce((F.col("one") != F.col("s1")) | (F.col("two") != F.col("s2")), F.lit(False)).alias("gone")), "near-result")
-    gone = judged.where("gone").select(F.col("one").alias("_one"), F.col("two").alias("_two")).distinct()
-    again = judged.where("not gone and (doc_id is not null or node is not null)").groupBy("one", "two").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
-    again = durable(again.select("one"), "near-repeated")
+    with Scratch() as tmp:
+        rows, nodes, comps = linked(docs, tmp)
+        named = nodes.select("node", "first").join(comps, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
+        stays = named.join(named.groupBy("comp").agg(F.min("first").alias("stay")), "comp").select("node", F.col("stay.one").alias("s1"), F.col("stay.two").alias("s2"))
+        judged = tmp.durable(rows.select("doc_id", "one", "two", "node").join(stays, "node", "left").select("doc_id", "one", "two", "node", F.coalesce((F.col("one") != F.col("s1")) | (F.col("two") != F.col("s2")), F.lit(False)).alias("gone")), "near-judged")
+        gone = durable(judged.where("gone").select(F.col("one").alias("_one"), F.col("two").alias("_two")).distinct(), "near-gone")
+        again = judged.where("not gone and (doc_id is not null or node is not null)").groupBy("one", "two").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
+        again = durable(again.select("one"), "near-repeated")
 
     one, two = row_keys(F.col("doc_id").cast("long"), F.col("text").cast("string"))
-    kept = docs.withColumns({"_one": one, "_two": two}).join(gone, ["_one", "_two"], "left_anti")
+    named = docs.withColumns({"_one": one, "_two": two})
+    # Only texts that are likely to go are shuffled to the keys that say so.
+    kept = maybe_in(named, "_one", gone, invert=True).unionByName(maybe_in(named, "_one", gone).join(gone, ["_one", "_two"], "left_anti").select(*named.columns))
     some = maybe_in(kept, "_one", again)
     alike = F.col("doc_id").isNotNull() | F.coalesce(F.col("text").cast("string"), F.lit("")).rlike(r"[^\x20\x09-\x0D]")
     kept = maybe_in(kept, "_one", again, invert=True).unionByName(some.where(alike).dropDuplicates(["_one", "_two"])).unionByName(some.where(~alike))
