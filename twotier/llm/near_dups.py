@@ -39,6 +39,8 @@ KEPT = [tuple(c * (VALUES // CHUNKS) + i for i in range(VALUES // CHUNKS) if i n
 SPARSE, LEAST_BITS, MOST_BITS = 4, 64, 1 << 15
 #: Nodes of one key that a task compares at once, and bytes of bitmaps.
 BLOCK, AT_ONCE = 4096, 1 << 25
+#: Nodes up to which keys are compared together with others.
+FEW = 64
 #: Rounds of closest pairs before all remaining ones.
 ROUNDS = 2
 
@@ -229,54 +231,96 @@ def mixed_keys(index: DataFrame, comps: DataFrame) -> DataFrame:
 
 
 class Block:
-    """Nodes of one key: two parts of them, or one."""
-
-    def __init__(self, rows: pd.DataFrame):
-        self.node, self.comp, self.size, self.part = (rows[c].to_numpy() for c in ("node", "comp", "n_shingles", "part"))
-        self.slot = int(rows["slot"].iloc[0])
-        self.signatures = np.stack(rows["signature"].to_list())
-        self.bitmaps = rows["bitmap"].to_list()
-        self.halves = rows["one"].iloc[0] != rows["two"].iloc[0]
-        kinds, times = np.unique(self.comp, return_counts=True)
-        self.asks = self.comp != kinds[times.argmax()]
+    """Rows of some keys, with those of one key together: nodes under a key, or two parts of the nodes of a popular key."""
+
+    def __init__(self, rows: pd.DataFrame, starts: np.ndarray):
+        self.node, self.comp, self.size, self.part, self.slot = (rows[c].to_numpy() for c in ("node", "comp", "n_shingles", "part", "slot"))
+        self.starts, self.stops = starts, np.append(starts[1:], len(rows))
+        self.halves = rows["one"].to_numpy() != rows["two"].to_numpy()
+        self.signatures = np.concatenate(rows["signature"].to_list()).reshape(len(rows), VALUES)
+        bitmaps = rows["bitmap"].to_list()
+        self.length = np.array([len(b) for b in bitmaps])
+        self.raw, self.place = {}, np.zeros(len(rows), np.int64)
+        for n in np.unique(self.length).tolist():
+            at = np.flatnonzero(self.length == n)
+            self.place[at] = np.arange(len(at))
+            self.raw[n] = np.frombuffer(b"".join([bitmaps[i] for i in at]), np.uint64).reshape(len(at), -1)
 
     def owned(self, x: np.ndarray, y: np.ndarray) -> np.ndarray:
-        """Whether this key is the first that both nodes have."""
+        """Whether the key of the rows is the first that both nodes have."""
         same = self.signatures[x] == self.signatures[y]
-        out = same[:, KEPT[self.slot]].all(axis=1)
-        for kept in KEPT[: self.slot]:
-            out &= ~same[:, kept].all(axis=1)
+        out = np.zeros(len(x), bool)
+        todo = np.arange(len(x))
+        for slot, kept in enumerate(KEPT):
+            shared = same[todo][:, kept].all(axis=1)
+            out[todo[shared]] = self.slot[x[todo[shared]]] == slot
+            todo = todo[~shared]
+            if not len(todo):
+                break
         return out
 
-    def hits(self) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
-        """Rows ``x``, ``y`` that may be linked, in different components, and how far they are apart."""
-        length = np.array([len(b) for b in self.bitmaps])
-        places = {n: np.flatnonzero(length == n) for n in np.unique(length).tolist()}
-        raw = {n: np.frombuffer(b"".join([self.bitmaps[i] for i in at]), np.uint64).reshape(len(at), -1) for n, at in places.items()}
-        for n, at in places.items():
+    def few(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Rows ``x``, ``y`` that may be linked, in different components, and how far they are apart; of all keys with at most ``FEW`` rows."""
+        sizes = self.stops - self.starts
+        group = np.repeat(np.where(sizes <= FEW, np.arange(len(sizes)), -1 - np.arange(len(sizes))), sizes)
+        xs, ys = [], []
+        for step in range(1, min(FEW, len(group))):
+            x = np.flatnonzero((group[:-step] == group[step:]) & (group[step:] >= 0))
+            if not len(x):
+                break
+            y = x + step
+            hit = (self.comp[x] != self.comp[y]) & (4 * np.minimum(self.size[x], self.size[y]) >= 3 * np.maximum(self.size[x], self.size[y]))
+            xs.append(x[hit])
+            ys.append(y[hit])
+        x, y = (np.concatenate(v) if v else np.empty(0, np.int64) for v in (xs, ys))
+        far = np.full(len(x), np.inf)
+        for n in self.raw:
             for m in (n // 2, n, 2 * n):  # sizes differ by a third at most
-                if m not in places:
-                    continue
-                asked, ys = np.flatnonzero(self.asks[at]), places[m]
+                at = np.flatnonzero((self.length[x] == n) & (self.length[y] == m))
                 width = min(n, m) // 8
-                one, two = folded(raw[n], width), folded(raw[m], width)
-                step = max(1, AT_ONCE // max(1, two.nbytes))
-                for i in range(0, len(asked), step):
-                    xs = at[asked[i : i + step]]
-                    differ = np.bitwise_count(one[asked[i : i + step], None, :] ^ two[None, :, :]).sum(axis=2, dtype=np.int32)
-                    both = self.size[xs][:, None] + self.size[ys]
-                    hit = (7 * differ <= both) & (self.comp[xs][:, None] != self.comp[ys]) & (~self.asks[ys] | (xs[:, None] < ys))
-                    if self.halves:
-                        hit &= self.part[xs][:, None] != self.part[ys]
-                    x, y = np.nonzero(hit)
-                    far = differ[x, y] / both[x, y]
-                    x, y = xs[x], ys[y]
-                    keep = self.owned(x, y)
-                    yield x[keep], y[keep], far[keep]
+                for k in range(0, len(at), step := max(1, AT_ONCE // (8 * max(1, n, m)))):
+                    i = at[k : k + step]
+                    differ = np.bitwise_count(folded(self.raw[n][self.place[x[i]]], width) ^ folded(self.raw[m][self.place[y[i]]], width)).sum(axis=1, dtype=np.int64)
+                    far[i] = differ / (self.size[x[i]] + self.size[y[i]])
+        hit = 7 * far <= 1
+        x, y, far = x[hit], y[hit], far[hit]
+        keep = self.owned(x, y)
+        return x[keep], y[keep], far[keep]
+
+    def many(self, lo: int, hi: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+        """The same of the rows ``lo`` to ``hi`` of one key; rows of its largest component are not compared among themselves."""
+        kinds, times = np.unique(self.comp[lo:hi], return_counts=True)
+        asks = self.comp != kinds[times.argmax()]
+        here = np.arange(lo, hi)
+        for n in self.raw:
+            for m in (n // 2, n, 2 * n):
+                xs, ys = here[(self.length[lo:hi] == n) & asks[lo:hi]], here[self.length[lo:hi] == m]
+                if not len(xs) or not len(ys):
+                    continue
+                one, two = folded(self.raw[n][self.place[xs]], min(n, m) // 8), folded(self.raw[m][self.place[ys]], min(n, m) // 8)
+                step = max(1, AT_ONCE // two.nbytes)
+                for i in range(0, len(xs), step):
+                    x = xs[i : i + step, None]
+                    differ = np.bitwise_count(one[i : i + step, None, :] ^ two[None, :, :]).sum(axis=2, dtype=np.int32)
+                    both = self.size[x] + self.size[ys]
+                    hit = (7 * differ <= both) & (self.comp[x] != self.comp[ys]) & (~asks[ys] | (x < ys))
+                    if self.halves[lo]:
+                        hit &= self.part[x] != self.part[ys]
+                    a, b = np.nonzero(hit)
+                    far, a, b = differ[a, b] / both[a, b], xs[a + i], ys[b]
+                    keep = self.owned(a, b)
+                    yield a[keep], b[keep], far[keep]
 
     def pairs(self, closest: bool) -> Iterator[pd.DataFrame]:
         best, with_whom = np.full(len(self.node), np.inf), np.zeros(len(self.node), np.int64)
-        for x, y, far in self.hits() if self.asks.any() else ():
+
+        def found() -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+            yield self.few()
+            for lo, hi in zip(self.starts.tolist(), self.stops.tolist(), strict=True):
+                if hi - lo > FEW:
+                    yield from self.many(lo, hi)
+
+        for x, y, far in found():
             if closest:
                 order = np.lexsort((-far, x))  # the nearest comes last and stays
                 x, y, far = x[order], y[order], far[order]
@@ -302,14 +346,14 @@ def pairs_between(index: DataFrame, comps: DataFrame, nodes: DataFrame, closest:
         rest = None
         columns = ["key", "slot", "one", "two"]
         for batch in batches:
-            batch = batch if rest is None else pd.concat([rest, batch], ignore_index=True)
-            changed = (batch[columns].to_numpy()[1:] != batch[columns].to_numpy()[:-1]).any(axis=1) if len(batch) > 1 else np.array([], bool)
-            cuts = [0, *(np.flatnonzero(changed) + 1).tolist()]
-            for lo, hi in zip(cuts[:-1], cuts[1:], strict=True):
-                yield from Block(batch.iloc[lo:hi]).pairs(closest)
-            rest = batch.iloc[cuts[-1] :]
+            batch = batch if rest is None or not len(rest) else pd.concat([rest, batch], ignore_index=True)
+            about = batch[columns].to_numpy()
+            starts = np.append(0, np.flatnonzero((about[1:] != about[:-1]).any(axis=1)) + 1) if len(batch) else np.zeros(1, np.int64)
+            if starts[-1]:  # the last key may go on
+                yield from Block(batch.iloc[: starts[-1]], starts[:-1]).pairs(closest)
+            rest = batch.iloc[starts[-1] :]
         if rest is not None and len(rest):
-            yield from Block(rest).pairs(closest)
+            yield from Block(rest, np.zeros(1, np.int64)).pairs(closest)
 
     rows = mixed_keys(index, comps)
     rows = rows.join(nodes.select(F.col("node").alias("w"), "signature", "bitmap", "n_shingles"), F.col("node") == F.col("w"))
