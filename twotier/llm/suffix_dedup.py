@@ -2,14 +2,18 @@
 
 A position's longest previous factor is the longest string that starts there and also starts earlier; it is found next
 to the position in suffix order, at the previous or next smaller position. A byte goes if a string of ``LENGTH`` bytes
-covers it that starts elsewhere too.
+covers it that starts elsewhere too, so it is only asked whether factors reach ``LENGTH``.
 
 Suffixes are dealt by content: every window of ``LENGTH`` bytes is filed under the smallest hash of the strings of
-``GRAM`` bytes in it, so equal windows meet under the same value wherever they stand. Neighbouring windows with their
-value in one place form a run. A value that occurs once rules out its whole run; a run equal to another, as inside of any longer
-repeat, needs no bytes either. Only where equal values stand in different surroundings, at the ends of repeats, are the
-runs' bytes fetched, one for each distinct run, and put in suffix order. Values with very many distinct runs are
-settled window by window instead, by counting hashes of 128 bits, so no group has to fit a task.
+``GRAMS[0]`` bytes in it, so equal windows meet under the same value wherever they stand. Neighbouring windows with their
+value in one place form a run. A value that occurs once rules out its whole run; a run equal to another, as inside of any
+longer repeat, needs no bytes either: equal are runs of equal hashes of 128 bits. Only where equal values stand in
+different surroundings, at the ends of repeats, are the runs' bytes fetched, one for each distinct run, and put in suffix
+order, where smaller positions next to each other decide.
+
+A value with more distinct runs than a task should order is split: its windows are dealt anew by strings of the next
+longer size, which reach further into the surroundings. The last size is the window itself, under which only equal
+windows meet, so splitting ends whatever the text.
 """
 
 from __future__ import annotations
@@ -19,13 +23,15 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame, Window
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from twotier.llm.common import documents, durable, maybe_in
+from twotier.llm.common import Scratch, documents, durable, maybe_in
 
-LENGTH, GRAM = 200, 50
-#: Bytes of a text hashed at once, distinct runs of a value that are put in suffix order.
+#: Bytes of a window, and of the strings by which windows are dealt: each next size splits the values that have too many runs.
+LENGTH, GRAMS = 200, (50, 150, 190, 200)
+#: Bytes of a text hashed at once, distinct runs of a value that one task puts in suffix order.
 SLICE, ORDERED = 1 << 22, 2000
 
 _B1, _B2 = 0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F
@@ -77,14 +83,14 @@ def smallest(values: np.ndarray, width: int) -> np.ndarray:
     return np.minimum(back[: n - width + 1], forth[width - 1 : n])
 
 
-def runs_of(raw: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+def runs_of(raw: np.ndarray, gram: int = GRAMS[0]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Value, hash of the bytes, first window and number of windows of every run."""
     parts = []
     for at in range(0, max(0, len(raw) - LENGTH + 1), SLICE):
         piece = raw[at : at + SLICE + LENGTH - 1]
         one = Strings(piece, _B1)
-        grams = one.grams(GRAM)
-        low = smallest(grams, LENGTH - GRAM + 1)
+        grams = one.grams(gram)
+        low = smallest(grams, LENGTH - gram + 1)
         # A run ends where the value changes or its leftmost place has been the window's first, so equal windows of a text with a short period are in different runs.
         first = np.concatenate(([0], np.flatnonzero((low[1:] != low[:-1]) | (grams[: len(low) - 1] == low[:-1])) + 1, [len(low)]))
         start, n = first[:-1], np.diff(first)
@@ -93,6 +99,14 @@ def runs_of(raw: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.nda
     return tuple(np.concatenate(x) for x in zip(*parts, strict=True)) if parts else tuple(np.empty(0, t) for t in (np.uint64, np.uint64, np.int64, np.int64))
 
 
+def proofs(raw: bytes, start: np.ndarray, windows: np.ndarray) -> list[int]:
+    """A second hash of each run's bytes, of another kind."""
+    import xxhash
+
+    digest, view = xxhash.xxh3_64_intdigest, memoryview(raw)
+    return [digest(view[a : a + n]) for a, n in zip(start.tolist(), (windows + (LENGTH - 1)).tolist(), strict=True)]
+
+
 def window_classes(data: np.ndarray) -> np.ndarray:
     """Equal numbers for equal windows of ``LENGTH`` bytes, in suffix order, for every start; by tripling the compared length."""
 
@@ -150,15 +164,50 @@ def longest_previous_factors(data: bytes) -> list[int]:
     return out
 
 
+def previous_factors(data: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Of each of ``starts`` (ascending) the nearest smaller and the nearest larger one from which ``LENGTH`` equal bytes start, or -1.
+
+    In suffix order, suffixes with so long a common prefix are neighbours. Put in order of position among themselves,
+    the previous smaller position of a suffix stands right before it and the next larger one right after it.
+    """
+    classes = window_classes(data)[starts]
+    order = np.argsort(classes, kind="stable")
+    same = classes[order[1:]] == classes[order[:-1]]
+    before, after = np.full(len(starts), -1, np.int64), np.full(len(starts), -1, np.int64)
+    before[order[1:][same]] = starts[order[:-1][same]]
+    after[order[:-1][same]] = starts[order[1:][same]]
+    return before, after
+
+
+_RUN = "doc long, tag int, value long, content long, proof long, start int, windows int, n long"
+
+
 def content_runs(docs: DataFrame) -> DataFrame:
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
-            found = [runs_of(np.frombuffer((t or "").encode("utf-8", "replace"), np.uint8)) for t in batch["text"]]
+            raws = [(t or "").encode("utf-8", "replace") for t in batch["text"]]
+            found = [runs_of(np.frombuffer(r, np.uint8)) for r in raws]
             times = [len(x[0]) for x in found]
+            proof = np.array([x for r, f in zip(raws, found, strict=True) for x in proofs(r, f[2], f[3])], np.uint64)
             mini, content, start, n = (np.concatenate(x) for x in zip(*found, strict=True)) if found else (np.empty(0, np.uint64),) * 4
-            yield pd.DataFrame({"doc": np.repeat(batch["doc"].to_numpy(), times), "tag": np.repeat(batch["tag"].to_numpy(), times), "value": mini.view(np.int64), "content": content.view(np.int64), "start": start.astype(np.int32), "windows": n.astype(np.int32)})
+            yield pd.DataFrame({"doc": np.repeat(batch["doc"].to_numpy(), times), "tag": np.repeat(batch["tag"].to_numpy(), times), "value": mini.view(np.int64), "content": content.view(np.int64), "proof": proof.view(np.int64), "start": start.astype(np.int32), "windows": n.astype(np.int32), "n": np.ones(len(start), np.int64)})
+
+    return docs.select("doc", "tag", "text").mapInPandas(run, _RUN)
+
 
-    return docs.select("doc", "tag", "text").mapInPandas(run, "doc long, tag int, value long, content long, start int, windows int")
+def split_runs(pieces: DataFrame, gram: int) -> DataFrame:
+    """Runs by strings of ``gram`` bytes inside of ``pieces``, with their bytes and how often the piece occurs."""
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for batch in batches:
+            out = []
+            for doc, tag, begin, n, raw in zip(*(batch[c] for c in ("doc", "tag", "start", "n", "raw")), strict=True):
+                value, content, start, windows = runs_of(np.frombuffer(raw, np.uint8), gram)
+                proof = np.array(proofs(raw, start, windows), np.uint64).view(np.int64)
+                out += [(doc, tag, v, c, p, begin + a, w, n, raw[a : a + w + LENGTH - 1]) for v, c, p, a, w in zip(value.view(np.int64).tolist(), content.view(np.int64).tolist(), proof.tolist(), start.tolist(), windows.tolist(), strict=True)]
+            yield pd.DataFrame(out, columns=["doc", "tag", "value", "content", "proof", "start", "windows", "n", "raw"])
+
+    return pieces.select("doc", "tag", "start", "n", "raw").mapInPandas(run, _RUN + ", raw binary")
 
 
 def in_suffix_order(runs: DataFrame) -> DataFrame:
@@ -170,19 +219,16 @@ def in_suffix_order(runs: DataFrame) -> DataFrame:
         rows = rows.sort_values(["doc", "tag", "start"], kind="stable")
         raws = rows["raw"].tolist()
         data = np.frombuffer(b"".join(raws), np.uint8)
-        classes = window_classes(data)
-        own = np.zeros(len(classes), bool)
+        own = np.zeros(len(data), bool)
         ends = np.cumsum([len(r) for r in raws])
         begins = ends - [len(r) for r in raws]
         for a, b in zip(begins, ends, strict=True):
             own[a : b - LENGTH + 1] = True
         at = np.flatnonzero(own)
-        order = at[np.argsort(classes[at], kind="stable")]  # ties by position, so the one before is the previous smaller position
-        same = classes[order[1:]] == classes[order[:-1]]
-        later, again = np.zeros(len(classes), np.uint8), np.zeros(len(classes), np.uint8)
-        later[order[1:]] = same
-        again[order[1:]] |= same
-        again[order[:-1]] |= same
+        before, after = previous_factors(data, at)
+        later, again = np.zeros(len(data), np.uint8), np.zeros(len(data), np.uint8)
+        later[at] = before >= 0
+        again[at] = (before >= 0) | (after >= 0)
         cut = [slice(a, b - LENGTH + 1) for a, b in zip(begins, ends, strict=True)]
         return pd.DataFrame({"doc": rows["doc"].to_numpy(), "tag": rows["tag"].to_numpy(), "n": rows["n"].to_numpy(), "start": rows["start"].to_numpy(), "repeated": [again[c].tobytes() for c in cut], "later": [later[c].tobytes() for c in cut]})
 
@@ -211,28 +257,6 @@ def in_suffix_order(runs: DataFrame) -> DataFrame:
     return runs.repartition("value").sortWithinPartitions("value").select("value", "doc", "tag", "n", "start", "raw").mapInPandas(run, "doc long, tag int, n long, start int, repeated binary, later binary")
 
 
-def window_by_window(runs: DataFrame, keep_first: bool) -> DataFrame:
-    """``doc, tag, start, windows``: the same for values with very many distinct runs, as spans of windows. Windows are counted by a hash of 128 bits."""
-
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for batch in batches:
-            for k in range(0, len(batch), 500):
-                part = batch.iloc[k : k + 500]
-                raws = [np.frombuffer(r, np.uint8) for r in part["raw"]]
-                places = [np.arange(len(r) - LENGTH + 1) for r in raws]
-                one, two = (np.concatenate([Strings(r, b).hash(at, at + LENGTH) for r, at in zip(raws, places, strict=True)]).view(np.int64) for b in (_B1, _B2))
-                times = [len(at) for at in places]
-                yield pd.DataFrame({"doc": np.repeat(part["doc"].to_numpy(), times), "tag": np.repeat(part["tag"].to_numpy(), times), "start": np.repeat(part["start"].to_numpy(), times) + np.concatenate(places), "one": one, "two": two})
-
-    rows = runs.select("doc", "tag", "start", "raw").mapInPandas(run, "doc long, tag int, start int, one long, two long")
-    seen = rows.groupBy("one", "two").agg(F.count(F.lit(1)).alias("times"), F.min(F.struct("doc", "tag", "start")).alias("first")).where("times > 1").withColumnsRenamed({"one": "o", "two": "t"})
-    both = rows.join(seen, (F.col("one") == F.col("o")) & (F.col("two") == F.col("t")))
-    if keep_first:
-        both = both.where(F.struct("doc", "tag", "start") != F.col("first"))
-    in_row = F.col("start") - F.row_number().over(Window.partitionBy("doc", "tag").orderBy("start"))  # the same for neighbours
-    return both.select("doc", "tag", "start", in_row.alias("island")).groupBy("doc", "tag", "island").agg(F.min("start").alias("start"), F.count(F.lit(1)).cast("int").alias("windows")).drop("island")
-
-
 def keyed(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``row, doc, tag, text``: only repeated rows share ``doc, tag``. Without an id, ``doc`` is a negative hash of the text."""
     text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
@@ -240,34 +264,7 @@ def keyed(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Da
     return docs.select(F.struct(*docs.columns).alias("row"), F.coalesce(F.col(id_col).cast("long"), none).alias("doc"), F.hash(F.lit(1), text).alias("tag"), text.alias("text"))
 
 
-def repeats(docs: DataFrame, keep_first: bool = False) -> DataFrame:
-    """``doc, tag, starts, stops``: byte spans to remove of every document (of ``keyed``) that has any, merged and in order."""
-    runs = content_runs(docs)
-    often = runs.groupBy("value").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select(F.col("value").alias("v"))
-    runs = durable(runs.join(often, F.col("value") == F.col("v")).drop("v"), "suffix-runs")
-    distinct = durable(runs.groupBy("value", "content").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("doc", "tag", "start", "windows")).alias("first")), "suffix-distinct")
-    kinds = distinct.groupBy("value").agg(F.count(F.lit(1)).alias("kinds"), F.min("n").alias("least")).where("kinds > 1")
-    if not keep_first:
-        kinds = kinds.where("least = 1")  # else all its runs are repeats as a whole
-
-    asked = distinct.join(kinds.select(F.col("value").alias("v"), "kinds"), F.col("value") == F.col("v"))
-    asked = durable(asked.select("value", "n", "kinds", "first.doc", "first.tag", "first.start", "first.windows"), "suffix-asked")
-    texts = maybe_in(docs.select("doc", "tag", "text"), "doc", asked.select("doc"))
-    fetched = texts.withColumnsRenamed({"doc": "d", "tag": "t"})
-    fetched = asked.join(fetched, (F.col("doc") == F.col("d")) & (F.col("tag") == F.col("t")))
-    raw = F.substring(F.encode("text", "UTF-8"), F.col("start") + 1, F.col("windows") + (LENGTH - 1))
-    # Repeated rows give a run more than once; one is enough.
-    fetched = durable(fetched.select("value", "n", "kinds", "doc", "tag", "start", raw.alias("raw")).dropDuplicates(["value", "doc", "tag", "start"]), "suffix-bytes")
-
-    marked = in_suffix_order(fetched.where(F.col("kinds") <= ORDERED)).select("doc", "tag", "start", F.col("later" if keep_first else "repeated").alias("marks"))
-    counted = window_by_window(fetched.where(F.col("kinds") > ORDERED), keep_first)
-
-    again = distinct.where("n > 1").select(F.col("value").alias("v"), F.col("content").alias("c"), "first")
-    whole = runs.join(again, (F.col("value") == F.col("v")) & (F.col("content") == F.col("c")))
-    if keep_first:
-        whole = whole.where(~((F.col("doc") == F.col("first.doc")) & (F.col("tag") == F.col("first.tag")) & (F.col("start") == F.col("first.start"))))
-    whole = whole.select("doc", "tag", "start", "windows").distinct()
-
+def marked_spans(pieces: DataFrame, marks: str) -> DataFrame:
     def spans(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             out = []
@@ -277,18 +274,66 @@ def repeats(docs: DataFrame, keep_first: bool = False) -> DataFrame:
                 out += [(row.doc, row.tag, row.start + a, b - a) for a, b in zip(np.flatnonzero(edge == 1).tolist(), np.flatnonzero(edge == -1).tolist(), strict=True)]
             yield pd.DataFrame(out, columns=["doc", "tag", "start", "windows"])
 
-    all_spans = whole.unionByName(marked.mapInPandas(spans, "doc long, tag int, start int, windows int")).unionByName(counted)
-    lists = all_spans.groupBy("doc", "tag").agg(F.array_sort(F.collect_list(F.struct("start", (F.col("start") + F.col("windows") + (LENGTH - 1)).alias("stop")))).alias("s"))
-    merged = """aggregate(s, cast(array() as array<struct<start:int,stop:int>>), (a, x) ->
-        if(size(a) > 0 and element_at(a, -1).stop >= x.start,
-           concat(slice(a, 1, size(a) - 1), array(named_struct('start', element_at(a, -1).start, 'stop', greatest(element_at(a, -1).stop, x.stop)))),
-           concat(a, array(x))))"""
-    return lists.select("doc", "tag", F.expr(merged).alias("s")).select("doc", "tag", "s.start", "s.stop").withColumnsRenamed({"start": "starts", "stop": "stops"})
+    return in_suffix_order(pieces).select("doc", "tag", "start", F.col(marks).alias("marks")).mapInPandas(spans, "doc long, tag int, start int, windows int")
+
+
+def whole_runs(runs: DataFrame, distinct: DataFrame, keep_first: bool) -> DataFrame:
+    """Spans of the runs that are equal to another, as a whole; of equal ones the first may stay."""
+    again = distinct.where("n > 1").select(F.col("value").alias("v"), F.col("content").alias("c"), F.col("proof").alias("p"), "first.doc", "first.tag", "first.start").withColumnsRenamed({"doc": "d", "tag": "t", "start": "s"})
+    whole = runs.join(again, (F.col("value") == F.col("v")) & (F.col("content") == F.col("c")) & (F.col("proof") == F.col("p")))
+    if keep_first:
+        whole = whole.where(~((F.col("doc") == F.col("d")) & (F.col("tag") == F.col("t")) & (F.col("start") == F.col("s"))))
+    return whole.select("doc", "tag", "start", "windows").distinct()
+
+
+def with_bytes(asked: DataFrame, docs: DataFrame) -> DataFrame:
+    texts = maybe_in(docs.select("doc", "tag", "text"), "doc", asked.select("doc")).withColumnsRenamed({"doc": "d", "tag": "t"})
+    fetched = asked.join(texts, (F.col("doc") == F.col("d")) & (F.col("tag") == F.col("t")))
+    raw = F.substring(F.encode("text", "UTF-8"), F.col("start") + 1, F.col("windows") + (LENGTH - 1))
+    # Repeated rows give a run more than once; one is enough.
+    return fetched.select("value", "n", "kinds", "doc", "tag", "start", raw.alias("raw")).dropDuplicates(["value", "doc", "tag", "start"])
+
+
+def repeats(docs: DataFrame, keep_first: bool = False) -> DataFrame:
+    """``doc, tag, starts, stops``: byte spans to remove of every document (of ``keyed``) that has any, merged and in order."""
+    with Scratch() as tmp:
+        runs = content_runs(docs)
+        # A table of its own, so that a value with very many runs can be split in the join.
+        often = tmp.durable(runs.groupBy("value").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select(F.col("value").alias("v")), "suffix-often")
+        runs = tmp.durable(runs.join(often, F.col("value") == F.col("v")).drop("v"), "suffix-runs")
+        spans = []
+        for level, gram in enumerate(GRAMS):
+            if level:
+                runs = tmp.durable(split_runs(pieces.where(F.col("kinds") > ORDERED), gram), "suffix-runs")  # noqa: F821  of the level before
+            place = ["doc", "tag", "start", "windows", *(["raw"] if level else [])]
+            distinct = tmp.durable(runs.groupBy("value", "content", "proof").agg(F.sum("n").alias("n"), F.min(F.struct(*place)).alias("first")), "suffix-distinct")
+            kinds = distinct.groupBy("value").agg(F.count(F.lit(1)).alias("kinds"), F.min("n").alias("least")).where("kinds > 1")
+            if not keep_first:
+                kinds = kinds.where("least = 1")  # else all its runs are repeats as a whole
+            kinds = tmp.durable(kinds.select(F.col("value").alias("v"), "kinds"), "suffix-kinds")
+            asked = tmp.durable(distinct.join(kinds, F.col("value") == F.col("v")).select("value", "n", "kinds", "first.*"), "suffix-asked")
+            pieces = asked if level else tmp.durable(with_bytes(asked, docs), "suffix-bytes")
+            # In the last size all windows of a value are equal but for their hashes' collisions.
+            few = pieces if gram == LENGTH else pieces.where(F.col("kinds") <= ORDERED)
+            spans += [tmp.durable(whole_runs(runs, distinct, keep_first), "suffix-whole"), tmp.durable(marked_spans(few, "later" if keep_first else "repeated"), "suffix-marked")]
+            tmp.drop(runs, distinct, kinds)
+            if gram == LENGTH or pieces.where(F.col("kinds") > ORDERED).isEmpty():
+                break
+        all_spans = spans[0]
+        for more in spans[1:]:
+            all_spans = all_spans.unionByName(more)
+        lists = all_spans.groupBy("doc", "tag").agg(F.array_sort(F.collect_list(F.struct("start", (F.col("start") + F.col("windows") + (LENGTH - 1)).alias("stop")))).alias("s"))
+        merged = """aggregate(s, cast(array() as array<struct<start:int,stop:int>>), (a, x) ->
+            if(size(a) > 0 and element_at(a, -1).stop >= x.start,
+               concat(slice(a, 1, size(a) - 1), array(named_struct('start', element_at(a, -1).start, 'stop', greatest(element_at(a, -1).stop, x.stop)))),
+               concat(a, array(x))))"""
+        lists = lists.select("doc", "tag", F.expr(merged).alias("s")).select("doc", "tag", "s.start", "s.stop").withColumnsRenamed({"start": "starts", "stop": "stops"})
+        return durable(lists, "suffix-spans")
 
 
 def with_repeats(docs: DataFrame, keep_first: bool = False) -> DataFrame:
     """Rows of ``keyed`` with their spans (null: none). Texts that surely have none are not shuffled."""
-    found = durable(repeats(docs, keep_first), "suffix-spans")
+    found = repeats(docs, keep_first)
     none = docs.select("*", F.expr("cast(null as array<int>)").alias("starts"), F.expr("cast(null as array<int>)").alias("stops"))
     some = maybe_in(docs, "doc", found.select("doc")).join(found, ["doc", "tag"], "left").select(*none.columns)
     return maybe_in(none, "doc", found.select("doc"), invert=True).unionByName(some)
@@ -324,19 +369,18 @@ def digest(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> D
     A null text counts as empty. Texts shorter than the window have no repeats. Repeated rows are repeats of each other.
     """
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for batch in batches:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:  # ids stay in Arrow: pandas makes a column with a null a float one
             out = []
-            for text, starts, stops in zip(batch["text"], batch["starts"], batch["stops"], strict=True):
-                raw = text.encode("utf-8", "replace")
-                kept = without_spans(raw, starts, stops)
-                out.append((len(raw), len(raw) - len(kept), 0 if starts is None else len(starts), hashlib.sha256(kept).hexdigest()))
-            frame = pd.DataFrame(out, columns=["n_bytes", "n_removed", "n_spans", "kept_sha256"])
-            frame.insert(0, "doc_id", batch["doc_id"].array)
-            yield frame
+            for text, starts, stops in zip(batch.column("text"), batch.column("starts"), batch.column("stops"), strict=True):
+                raw, starts = text.as_py().encode("utf-8", "replace"), starts.as_py()
+                kept = without_spans(raw, starts, stops.as_py())
+                out.append((len(raw), len(raw) - len(kept), len(starts or ()), hashlib.sha256(kept).hexdigest()))
+            counts = [pa.array([x[k] for x in out], pa.int64()) for k in range(3)]
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *counts, pa.array([x[3] for x in out], pa.string())], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
     rows = with_repeats(keyed(docs, id_col, text_col))
-    return rows.select(F.col(f"row.{id_col}").cast("long").alias("doc_id"), "text", "starts", "stops").mapInPandas(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    return rows.select(F.col(f"row.{id_col}").cast("long").alias("doc_id"), "text", "starts", "stops").mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
 
 
 def cut_repeats(docs: DataFrame, least: int = 1) -> DataFrame:
