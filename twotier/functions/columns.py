@@ -13,6 +13,13 @@ def money(x: Column) -> Column:
     return x.cast("decimal(18,2)")
 
 
+def bounded(df: DataFrame, most: int, what: str) -> DataFrame:
+    """``df``, after a check that it has at most ``most`` rows: what is broadcast or collected must not grow with the data."""
+    if df.limit(most + 1).count() > most:
+        raise ValueError(f"more than {most} {what}: too many for one small table")
+    return df
+
+
 def global_rank(df: DataFrame, hashed: str, *ties: str, out: str = "rank", bucket_bits: int = 10) -> DataFrame:
     """``df`` with its rank from 0 by (``hashed``, ties), without sorting all rows in one task.
 

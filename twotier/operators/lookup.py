@@ -11,11 +11,12 @@ from twotier.functions.hashing import missing_group
 def lookup(keys: DataFrame, key_group: DataFrame, group_component: DataFrame, n_groups: int) -> DataFrame:
     """``key, group, component, known``; a key that the table lacks has the group of the missing-key rule.
 
-    The table of groups is small by construction and left to the planner to broadcast.
+    The table of groups is small by construction and left to the planner to broadcast. A group that is on no component
+    gives a null one, so no key is lost.
     """
     found = keys.join(key_group.select("key", F.col("group").alias("g")), "key", "left")
     rows = found.select("key", F.coalesce("g", missing_group(F.col("key"), n_groups)).alias("group"), F.col("g").isNotNull().alias("known"))
-    return rows.join(group_component.select("group", "component"), "group").select("key", "group", "component", "known")
+    return rows.join(group_component.select("group", "component"), "group", "left").select("key", "group", "component", "known")
 
 
 def lookup_one(key, key_group: DataFrame, group_component: DataFrame, n_groups: int) -> int | None:

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from twotier.functions.hashing import missing_group
 from twotier.operators.graph import symmetric
 
 
@@ -28,9 +29,15 @@ def friend_share(edges: DataFrame, kg: DataFrame) -> DataFrame:
     return rows.agg(r6(F.avg("share")).alias("mean_share"), r6(F.min("share")).alias("min_share"), r6(F.avg((F.col("share") >= 0.5).cast("int"))).alias("half_or_more"))
 
 
-def touched(bip: DataFrame, kg: DataFrame, gc: DataFrame | None = None) -> DataFrame:
-    """``query, place, n``: records of each query in each group, or in each component."""
-    rows = bip.join(kg.select(F.col("key").alias("record"), "group"), "record")
+def touched(bip: DataFrame, kg: DataFrame, gc: DataFrame | None = None, n_groups: int | None = None) -> DataFrame:
+    """``query, place, n``: records of each query in each group, or in each component.
+
+    Records that the table lacks count where the missing-key rule of ``n_groups`` puts them, or not at all without it.
+    """
+    if n_groups is None:
+        rows = bip.join(kg.select(F.col("key").alias("record"), "group"), "record")
+    else:
+        rows = bip.join(kg.select(F.col("key").alias("record"), F.col("group").alias("_g")), "record", "left").withColumn("group", F.coalesce("_g", missing_group(F.col("record"), n_groups)))
     if gc is not None:
         rows = rows.join(gc.select("group", "component"), "group")
     keep = [c for c in ("qw",) if c in bip.columns]
@@ -85,14 +92,39 @@ def delay_probability(bip: DataFrame, kg: DataFrame, p: float) -> DataFrame:
 
 
 def max_of_k_cdf(samples: DataFrame, k: int) -> DataFrame:
-    """``value, f1, fk``: the empirical distribution and that of the largest of k independent draws. Values are summed by value first, so the running sum is over distinct values."""
-    counts = samples.groupBy("value").agg(F.count(F.lit(1)).alias("n"))
-    upto = Window.orderBy("value").rowsBetween(Window.unboundedPreceding, 0)
-    every = Window.orderBy("value").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    share = F.sum("n").over(upto) / F.sum("n").over(every)
+    """``value, f1, fk``: the empirical distribution and that of the largest of k independent draws.
+
+    Values are counted first and dealt into ranges at approximate quantiles; the totals of these few ranges give each its
+    offset, so no task orders all values.
+    """
+    counts = running_counts(samples.groupBy("value").agg(F.count(F.lit(1)).alias("n")), "value")
+    share = F.col("upto") / F.col("total")
     return counts.select("value", r6(share).alias("f1"), r6(F.pow(share, F.lit(k))).alias("fk"))
 
 
+def running_counts(counts: DataFrame, value: str, ranges: int = 64) -> DataFrame:
+    """``counts(value, n)`` with ``upto``, the sum of ``n`` up to and with the value, and ``total``."""
+    marks = F.percentile_approx(value, F.array(*[F.lit((i + 1) / ranges) for i in range(ranges - 1)]), F.lit(10_000))
+    rows = counts.join(F.broadcast(counts.agg(marks.alias("_marks"))), F.lit(True)).withColumn("_range", F.size(F.filter("_marks", lambda m: m < F.col(value)))).drop("_marks")
+    totals = rows.groupBy("_range").agg(F.sum("n").alias("_n"))
+    before, every = Window.orderBy("_range").rowsBetween(Window.unboundedPreceding, -1), Window.orderBy("_range").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    offsets = totals.select("_range", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_offset"), F.sum("_n").over(every).alias("total"))
+    inside = Window.partitionBy("_range").orderBy(value).rowsBetween(Window.unboundedPreceding, 0)
+    return rows.withColumn("_k", F.sum("n").over(inside)).join(F.broadcast(offsets), "_range").withColumn("upto", F.col("_k") + F.col("_offset")).drop("_k", "_offset", "_range")
+
+
+def step_change(series: DataFrame, x: str, y: str, at) -> DataFrame:
+    """How smooth an update is: means before and from ``at`` on, their difference, and the largest difference of neighbours on each side to compare it with."""
+    order = Window.orderBy(x)  # a row for each step of a series of measures
+    rows = series.withColumns({"_after": F.col(x) >= F.lit(at), "_jump": F.abs(F.col(y) - F.lag(y).over(order)), "_was": F.lag(x).over(order)})
+    across = F.col("_after") & (F.col("_was") < F.lit(at))
+    return rows.agg(
+        r6(F.avg(F.when(~F.col("_after"), F.col(y)))).alias("before"), r6(F.avg(F.when(F.col("_after"), F.col(y)))).alias("after"),
+        r6(F.avg(F.when(F.col("_after"), F.col(y))) - F.avg(F.when(~F.col("_after"), F.col(y)))).alias("change"),
+        r6(F.max(F.when(across, F.col("_jump")))).alias("jump_at_update"), r6(F.max(F.when(~across, F.col("_jump")))).alias("largest_usual_jump"),
+    )
+
+
 def two_calls(samples: DataFrame) -> DataFrame:
     """Observed slower call of consecutive disjoint pairs against the median that independence predicts."""
     pairs = samples.groupBy(F.expr("event_id div 2").alias("pair")).agg(F.max("value").alias("slow"), F.count(F.lit(1)).alias("n")).where("n = 2")
@@ -101,6 +133,22 @@ def two_calls(samples: DataFrame) -> DataFrame:
     return seen.join(F.broadcast(one)).select(r6(F.col("m1")).alias("single_median"), r6(F.col("m")).alias("pair_median"), r6(F.col("m2")).alias("expected_median"), F.round("a1", 4).alias("single_mean"), F.round("a", 4).alias("pair_mean"))
 
 
+def two_call_quantiles(samples: DataFrame, quantiles: list[float]) -> DataFrame:
+    """``quantile, observed, expected``: of the slower of consecutive pairs of calls, and of two independent draws of single calls (their root quantile)."""
+    pairs = samples.groupBy(F.expr("event_id div 2").alias("pair")).agg(F.max("value").alias("value"), F.count(F.lit(1)).alias("n")).where("n = 2")
+    spark = samples.sparkSession
+
+    def at(values: DataFrame, wanted: list[float], name: str) -> DataFrame:
+        """The smallest value with at least each share of the values up to it."""
+        counts = running_counts(values.groupBy("value").agg(F.count(F.lit(1)).alias("n")), "value")
+        marks = spark.createDataFrame(list(zip(quantiles, wanted, strict=True)), "quantile double, share double")
+        # A mark falls to the value whose counts reach it first.
+        hit = counts.join(F.broadcast(marks), (F.col("upto") >= F.ceil(F.col("share") * F.col("total"))) & (F.col("upto") - F.col("n") < F.ceil(F.col("share") * F.col("total"))))
+        return hit.select("quantile", r6(F.col("value")).alias(name))
+
+    return at(pairs, quantiles, "observed").join(at(samples, [q**0.5 for q in quantiles], "expected"), "quantile")
+
+
 def friend_given_coaccess(trace: DataFrame, edges: DataFrame, n_users: int) -> DataFrame:
     """Chance that two users who read the same record are friends, and how many times that of a random pair."""
     reads = trace.select("user", "record").distinct()

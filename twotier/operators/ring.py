@@ -7,7 +7,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from twotier.functions.columns import range_join
+from twotier.functions.columns import bounded, range_join
 from twotier.functions.hashing import BITS, RING, stable_hash
 
 #: Width of the blocks of the ring in a lookup: 1,024 of them.
@@ -38,7 +38,7 @@ def ring_lookup(ids: DataFrame, ring: DataFrame, id_col: str = "key", salt: str
 
 def ring_lookup_searched(ids: DataFrame, ring: DataFrame, id_col: str = "key", salt: str = RING) -> DataFrame:
     """The same by binary search in a vectorised function; the ring goes to the driver, as its size is components times vnodes."""
-    arcs = sorted((r["hi"], r["component"]) for r in ring.collect())
+    arcs = sorted((r["hi"], r["component"]) for r in bounded(ring, 10_000_000, "points of a ring").collect())
     stops, owners = np.array([a for a, _ in arcs]), np.array([c for _, c in arcs])
 
     @F.pandas_udf("int")
@@ -51,6 +51,6 @@ def ring_lookup_searched(ids: DataFrame, ring: DataFrame, id_col: str = "key", s
 def rendezvous(ids: DataFrame, components: DataFrame, id_col: str = "key", salt: str = RING) -> DataFrame:
     """Highest weighted score of id and component; ids times components, for few ids such as groups."""
     u = (stable_hash(F.concat_ws("@", F.col(id_col).cast("string"), F.col("component").cast("string")), salt) + 1) / F.lit(float((1 << BITS) + 1))
-    live = components.where("online and weight > 0").select("component", "weight")
+    live = bounded(components.where("online and weight > 0").select("component", "weight"), 100_000, "components")
     scored = ids.join(F.broadcast(live), F.lit(True)).withColumn("score", F.col("weight") / -F.ln(u))
     return scored.groupBy(id_col).agg(F.max(F.struct("score", (-F.col("component")).alias("c"))).alias("b")).select(id_col, (-F.col("b.c")).cast("int").alias("component"))

@@ -7,7 +7,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from twotier.functions.hashing import unit_hash
-from twotier.operators.measures import r6, touched
+from twotier.operators.measures import r6, running_counts, touched
 
 
 def routed_trace(trace: DataFrame, key_group: DataFrame, group_component: DataFrame, n_groups: int) -> DataFrame:
@@ -103,7 +103,7 @@ def modelled_idle(rates: DataFrame, hit_cost: float = 1.0, miss_cost: float = 5.
 def failure_spike(trace: DataFrame, cluster: int, at: str, window: str) -> DataFrame:
     """Misses of a cluster in the window after its caches were lost, against those it would have had."""
     def count(rows: DataFrame) -> DataFrame:
-        return miss_infinite(rows).where((F.col("ts") >= F.lit(at)) & (F.col("ts") < F.lit(window))).where(F.col("cluster").isin(cluster) | (F.col("cluster") == f"{cluster}*")).agg(F.count_if("miss").alias("m"), F.count(F.lit(1)).alias("n"))
+        return miss_infinite(rows).where((F.col("ts") >= F.lit(at)) & (F.col("ts") < F.lit(window))).where(F.col("cluster").isin(str(cluster), f"{cluster}*")).agg(F.count_if("miss").alias("m"), F.count(F.lit(1)).alias("n"))
 
     typed = trace.withColumn("cluster", F.col("cluster").cast("string"))
     lost = typed.withColumn("cluster", F.when((F.col("cluster") == str(cluster)) & (F.col("ts") >= F.lit(at)), F.lit(f"{cluster}*")).otherwise(F.col("cluster")))
@@ -131,6 +131,12 @@ def latency_summary(latencies: DataFrame) -> DataFrame:
     return latencies.agg(r6(F.avg("latency")).alias("mean_latency"), r6(F.percentile("latency", F.lit(0.5))).alias("median"), r6(F.percentile("latency", F.lit(0.75))).alias("p75"), r6(F.percentile("latency", F.lit(0.99))).alias("p99"), r6(F.avg("fanout")).alias("fanout"))
 
 
+def latency_cdf(latencies: DataFrame, step: float) -> DataFrame:
+    """``latency, queries, share``: queries by steps of latency and the share up to and with each step."""
+    counts = latencies.groupBy((F.floor(F.col("latency") / step) * step).alias("latency")).agg(F.count(F.lit(1)).alias("n"))
+    return running_counts(counts, "latency").select("latency", F.col("n").alias("queries"), r6(F.col("upto") / F.col("total")).alias("share"))
+
+
 def modelled_cpu(bip: DataFrame, key_group: DataFrame, per_call: float = 1.0, per_record: float = 0.1) -> DataFrame:
     """A model: storage CPU of all queries as calls and records times their costs."""
     calls = touched(bip, key_group)

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from twotier.functions.hashing import DAMPING, unit_hash
 from twotier.operators import initial, swap
 from twotier.operators.objectives import Objective
-from twotier.sources.tables import saved
+from twotier.sources.tables import forget, saved
 
 
 @dataclass
@@ -22,10 +22,10 @@ class StaticConfig:
     epsilon: float = 0.0  # above 0: one-way moves are made too, up to (1 + epsilon) times the mean size
     max_iter: int = 10
     min_gain: float = 1
-    tolerance: float = 1e-3  # relative improvement below which two rounds in a row end the run
+    tolerance: float | None = 1e-3  # relative improvement below which two rounds in a row end the run; None: all rounds
     participation: float = 1.0  # share of proposals considered in a round; below 1, neighbours seldom chase each other
     max_moved_fraction: float = 1.0  # of all objects, against the assignment that the run started from
-    swap: str = "pairwise"  # pairwise, by_level, circulation
+    swap: str = "by_level"  # pairwise (ranks all proposals of a pair of groups), by_level (the same choice, ranks one gain only), circulation
     keep_best: bool = True
 
 
@@ -70,13 +70,17 @@ class StaticLevel:
                 if c.participation == 1 or self.step(graph, assign, k, budget, n, damped=False).isEmpty():
                     break
                 continue
-            assign = saved(swap.apply_moves(assign, moves), "assign")
+            before, assign = assign, saved(swap.apply_moves(assign, moves), "assign")
+            forget(moves)
             new = self.objective.score(graph, assign)
             self.history.append({"iter": k, "score": new, "moved": moved, "seconds": time.time() - at})
-            calm = calm + 1 if new - score < c.tolerance * max(abs(score), 1e-9) else 0
+            calm = calm + 1 if c.tolerance is not None and new - score < c.tolerance * max(abs(score), 1e-9) else 0
             score = new
             if score > best_score:
+                forget(*(x for x in (best,) if x is not begun and x is not before))
                 best, best_score = assign, score
+            if before is not begun and before is not best:
+                forget(before)
             if calm >= 2:
                 break
         return best if c.keep_best else assign
@@ -89,7 +93,7 @@ class StaticLevel:
 def unrolled(graph: DataFrame, assign: DataFrame, objective: Objective, rounds: int) -> DataFrame:
     """A fixed number of plain rounds, without damping, stop rule or best iterate."""
     for _ in range(rounds):
-        assign = saved(swap.apply_moves(assign, swap.swap_pairwise(objective.gains(graph, assign).where("gain >= 1"))), "assign")
+        assign = saved(swap.apply_moves(assign, swap.swap_pairwise(objective.gains(graph, assign).where("gain >= 1"), by_level=True)), "assign")
     return assign
 
 

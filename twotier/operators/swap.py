@@ -2,11 +2,11 @@
 
 from __future__ import annotations
 
-import warnings
-
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from twotier.functions.columns import bounded
+
 
 def _ranked(prop: DataFrame) -> DataFrame:
     return prop.withColumn("rank", F.row_number().over(Window.partitionBy("cur", "best").orderBy(F.desc("gain"), "key")))
@@ -18,22 +18,30 @@ def _quotas(prop: DataFrame) -> DataFrame:
     return counts.join(back, ["cur", "best"]).select("cur", "best", F.least("n", "m").alias("quota"))
 
 
+def best_of(prop: DataFrame, quotas: DataFrame, by: list[str]) -> DataFrame:
+    """The ``quota`` best of ``prop`` for each of ``by``: largest gains first, ties to the smaller key.
+
+    Proposals are counted by gain; only those of the gain at which a quota ends are ranked, the others are taken or
+    left by their gain, so a popular group does not put all its proposals in one sort.
+    """
+    levels = prop.groupBy(*by, "gain").agg(F.count(F.lit(1)).alias("n"))
+    above = Window.partitionBy(*by).orderBy(F.desc("gain")).rowsBetween(Window.unboundedPreceding, -1)
+    levels = levels.withColumn("above", F.coalesce(F.sum("n").over(above), F.lit(0))).join(quotas, by).withColumn("take", F.least("n", F.col("quota") - F.col("above"))).where("take > 0")
+    rows = prop.join(levels.select(*by, "gain", "n", "take"), [*by, "gain"])
+    whole = rows.where("take = n")
+    edge = rows.where("take < n").withColumn("rank", F.row_number().over(Window.partitionBy(*by).orderBy("key"))).where("rank <= take")
+    return whole.unionByName(edge.drop("rank")).select("key", "cur", "best", "gain")
+
+
 def swap_pairwise(prop: DataFrame, by_level: bool = False) -> DataFrame:
     """As many moves from a to b as from b to a, the largest gains first, ties to the smaller key.
 
-    ``by_level`` ranks only the proposals of the gain at which a quota ends; the others are taken or left by their gain.
-    It makes the same choice without sorting all proposals of a popular pair of groups.
+    ``by_level`` makes the same choice without sorting all proposals of a popular pair of groups.
     """
     quotas = _quotas(prop)
-    if not by_level:
-        return _ranked(prop).join(quotas, ["cur", "best"]).where("rank <= quota").select("key", "cur", "best", "gain")
-    levels = prop.groupBy("cur", "best", "gain").agg(F.count(F.lit(1)).alias("n"))
-    above = Window.partitionBy("cur", "best").orderBy(F.desc("gain")).rowsBetween(Window.unboundedPreceding, -1)
-    levels = levels.withColumn("above", F.coalesce(F.sum("n").over(above), F.lit(0))).join(quotas, ["cur", "best"]).withColumn("take", F.least("n", F.col("quota") - F.col("above"))).where("take > 0")
-    rows = prop.join(levels.select("cur", "best", "gain", "n", "take"), ["cur", "best", "gain"])
-    whole = rows.where("take = n")
-    edge = rows.where("take < n").withColumn("rank", F.row_number().over(Window.partitionBy("cur", "best").orderBy("key"))).where("rank <= take")
-    return whole.unionByName(edge.drop("rank")).select("key", "cur", "best", "gain")
+    if by_level:
+        return best_of(prop, quotas, ["cur", "best"])
+    return _ranked(prop).join(quotas, ["cur", "best"]).where("rank <= quota").select("key", "cur", "best", "gain")
 
 
 def swap_weighted(prop: DataFrame) -> DataFrame:
@@ -47,56 +55,69 @@ def swap_weighted(prop: DataFrame) -> DataFrame:
 
 def swap_with_slack(prop: DataFrame, sizes: DataFrame, cap: int) -> DataFrame:
     """The exchange, then one-way moves into groups (``group, size``) while they stay within ``cap``."""
-    swapped = swap_pairwise(prop)
+    swapped = swap_pairwise(prop, by_level=True)
     rest = prop.join(swapped.select("key"), "key", "left_anti")
-    upto = Window.partitionBy("best").orderBy(F.desc("gain"), "key")
-    room = sizes.select(F.col("group").alias("best"), (F.lit(cap) - F.col("size")).alias("room"))
-    more = rest.withColumn("place", F.row_number().over(upto)).join(room, "best").where("place <= room")
-    return swapped.unionByName(more.select("key", "cur", "best", "gain"))
+    room = sizes.select(F.col("group").alias("best"), (F.lit(cap) - F.col("size")).alias("quota"))
+    return swapped.unionByName(best_of(rest, room, ["best"]))
 
 
-def circulation(counts: dict[tuple[int, int], int], longest: int = 6) -> dict[tuple[int, int], int]:
-    """How many moves of each pair can be made if groups may pass objects on in cycles: pairs first, then the first cycle found by depth, smallest group first."""
+def circulation(counts: dict[tuple[int, int], int]) -> dict[tuple[int, int], int]:
+    """How many moves of each pair can be made if groups may pass objects on in cycles.
+
+    Pairs come first. Then a walk follows the smallest next group until it meets itself, the cycle takes what its
+    scarcest move allows, and dead ends are left for good, until no cycle is left.
+    """
     left = {k: n for k, n in counts.items() if n > 0 and k[0] != k[1]}
     quota = dict.fromkeys(left, 0)
-
-    def take(cycle: list[tuple[int, int]]) -> None:
-        n = min(left[e] for e in cycle)
-        for e in cycle:
-            quota[e] += n
-            left[e] -= n
-            if not left[e]:
-                del left[e]
-
     for a, b in sorted(left):
-        if a < b and (a, b) in left and (b, a) in left:
-            take([(a, b), (b, a)])
-
-    def find(start: int, at: int, path: list[tuple[int, int]]) -> list[tuple[int, int]] | None:
-        for a, b in sorted(e for e in left if e[0] == at):
-            if b == start:
-                return [*path, (a, b)]
-            if b > start and len(path) + 1 < longest and all(b != x[0] for x in path) and b != at:
-                if found := find(start, b, [*path, (a, b)]):
-                    return found
-        return None
-
-    for start in sorted({a for a, _ in left}):
-        while found := find(start, start, []):
-            take(found)
+        if a < b and (b, a) in left:
+            n = min(left[a, b], left[b, a])
+            for e in ((a, b), (b, a)):
+                quota[e] += n
+                left[e] -= n
+    out: dict[int, list[int]] = {}
+    for a, b in sorted((e for e, n in left.items() if n), reverse=True):
+        out.setdefault(a, []).append(b)  # the smallest is last
+    for start in sorted(out):
+        path, place = [start], {start: 0}
+        while path:
+            at = path[-1]
+            while out.get(at) and not left[at, out[at][-1]]:
+                out[at].pop()
+            if not out.get(at):  # no cycle goes through here
+                out.pop(at, None)
+                del place[path.pop()]
+                if path:
+                    out[path[-1]].pop()
+                continue
+            to = out[at][-1]
+            if to not in place:
+                place[to] = len(path)
+                path.append(to)
+                continue
+            cycle = [*path[place[to] :], to]
+            edges = list(zip(cycle[:-1], cycle[1:], strict=True))
+            n = min(left[e] for e in edges)
+            for e in edges:
+                quota[e] += n
+                left[e] -= n
+            for x in path[place[to] + 1 :]:
+                del place[x]
+            del path[place[to] + 1 :]
     return quota
 
 
-def swap_circulation(prop: DataFrame, most_pairs: int = 200_000) -> DataFrame:
-    """Moves along cycles of any pairs; the matrix of counts goes to the driver, so beyond ``most_pairs`` pairs only exchanges are made."""
+#: Pairs of groups of which circulation takes the counts to the driver.
+MOST_PAIRS = 1_000_000
+
+
+def swap_circulation(prop: DataFrame, most_pairs: int = MOST_PAIRS) -> DataFrame:
+    """Moves along cycles of any length; the matrix of counts goes to the driver, and more than ``most_pairs`` pairs are an error: exchange pairs there."""
     matrix = prop.groupBy("cur", "best").agg(F.count(F.lit(1)).alias("n"))
-    rows = matrix.limit(most_pairs + 1).collect()
-    if len(rows) > most_pairs:
-        warnings.warn("too many pairs of groups for circulation; exchanging pairs only", stacklevel=2)
-        return swap_pairwise(prop, by_level=True)
+    rows = bounded(matrix, most_pairs, "pairs of groups").collect()
     quota = [(a, b, n) for (a, b), n in circulation({(r["cur"], r["best"]): r["n"] for r in rows}).items() if n]
     table = prop.sparkSession.createDataFrame(quota, "cur int, best int, quota long")
-    return _ranked(prop).join(F.broadcast(table), ["cur", "best"]).where("rank <= quota").select("key", "cur", "best", "gain")
+    return best_of(prop, table, ["cur", "best"])
 
 
 def limit_moves(moves: DataFrame, most: int) -> DataFrame:

@@ -2,13 +2,16 @@
 
 from __future__ import annotations
 
+import datetime as dt
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from twotier.functions.hashing import hash_group, stable_hash
+from twotier.functions.columns import asof
+from twotier.functions.hashing import hash_group, missing_group, stable_hash
 from twotier.operators import dynamic_level as dyn
 from twotier.operators import graph, initial, measures, ring, routing, simulators, static_level, swap
-from twotier.operators.lookup import lookup
+from twotier.operators.lookup import check_collocation, lookup, lookup_one
 from twotier.operators.objectives import EdgeCut, Fanout
 from twotier.sources import tables as T
 
@@ -81,16 +84,17 @@ def bipartite_since(spark, d):
     return T.order_part(spark, d, since="1998-01-01")
 
 
-@query("SELECT DISTINCT o_orderkey AS query, p_partkey AS record FROM orders JOIN part ON o_orderkey % 25 = p_size % 25 AND p_partkey % 10 = 0")
+@query("SELECT DISTINCT o_custkey % 25 AS query, p_partkey AS record FROM orders JOIN part ON o_custkey % 25 = p_size % 25")
 def bipartite_by_rule(spark, d):
-    orders = T.load(spark, d, "orders").select(F.col("o_orderkey").alias("query"), (F.col("o_orderkey") % 25).alias("kind"))
-    rule = T.load(spark, d, "part").where("p_partkey % 10 = 0").select((F.col("p_size") % 25).cast("long").alias("kind"), F.col("p_partkey").alias("record"))
-    return graph.bipartite_from_rule(orders, rule)
+    """Kinds of customers as queries: the edges are no more than parts."""
+    kinds = T.load(spark, d, "orders").select((F.col("o_custkey") % 25).alias("query"), (F.col("o_custkey") % 25).alias("kind")).distinct()
+    rule = T.load(spark, d, "part").select((F.col("p_size") % 25).cast("long").alias("kind"), F.col("p_partkey").alias("record"))
+    return graph.bipartite_from_rule(kinds, rule)
 
 
-@query()
+@query("SELECT DISTINCT o_orderkey AS query, p_partkey AS record FROM orders JOIN part ON o_orderkey % 25 = p_size % 25")
 def bipartite_by_rule_whole(spark, d):
-    """The same of all parts. The edges grow with orders times parts, so no SQL is given."""
+    """Every order as a query of its kind; the edges grow with orders times parts."""
     orders = T.load(spark, d, "orders").select(F.col("o_orderkey").alias("query"), (F.col("o_orderkey") % 25).alias("kind"))
     rule = T.load(spark, d, "part").select((F.col("p_size") % 25).cast("long").alias("kind"), F.col("p_partkey").alias("record"))
     return graph.bipartite_from_rule(orders, rule)
@@ -271,9 +275,29 @@ def fanout_3_iter(spark, d):
     return static_level.unrolled(T.saved(T.order_part(spark, d), "edges"), initial.random_balanced(parts(spark, d), G), Fanout(), 3)
 
 
-@query()
+def sql_fit(gains, n: int, score: str, participation: float = 0.5, least: str = "1", swap_of=sql_swap) -> str:
+    """CTEs of ``n`` damped rounds from ``a0`` and, as ``best``, the first of the best assignments; ``score`` is a number of ``{a}``."""
+    out = ""
+    for i in range(n):
+        out += f", q{i} AS MATERIALIZED (SELECT * FROM ({gains(f'a{i}')}) WHERE gain >= {least} AND {H(f'19:{i + 1}', 'key')} / CAST(1152921504606846976 AS DOUBLE) < {participation}), s{i} AS MATERIALIZED ({swap_of(f'q{i}', f'a{i}') if swap_of is not sql_swap else sql_swap(f'q{i}')}), a{i + 1} AS MATERIALIZED (SELECT a.key, coalesce(s.best, a.g) AS g FROM a{i} a LEFT JOIN s{i} s USING (key))"
+    scores = " UNION ALL ".join(f"SELECT {i} AS i, ({score.format(a=f'a{i}')}) AS s" for i in range(n + 1))
+    each = " UNION ALL ".join(f"SELECT key, g FROM a{i} WHERE (SELECT i FROM won) = {i}" for i in range(n + 1))
+    return out + f", scores AS MATERIALIZED ({scores}), won AS (SELECT i FROM scores ORDER BY s DESC, i LIMIT 1), best AS MATERIALIZED ({each})"
+
+
+SQL_LOCALITY = "SELECT round(sum(CASE WHEN x.g = y.g THEN w ELSE 0 END) / sum(w), 6) FROM df JOIN {a} x ON x.key = src JOIN {a} y ON y.key = dst"
+SQL_FANOUT = "SELECT -avg(f) FROM (SELECT query, count(DISTINCT g) AS f FROM {edges} JOIN {{a}} ON key = record GROUP BY query)"
+
+
+def sql_slack(q: str, a: str) -> str:
+    swapped = sql_swap(q)
+    return f"""WITH x AS ({swapped}), z AS (SELECT g, count(*) AS size FROM {a} GROUP BY g), y AS (SELECT *, row_number() OVER (PARTITION BY best ORDER BY gain DESC, key) AS r FROM {q} WHERE key NOT IN (SELECT key FROM x))
+SELECT key, cur, best, gain FROM x UNION ALL SELECT key, cur, best, gain FROM y JOIN z ON z.g = best WHERE r <= CAST(floor(1.05 * (SELECT count(*) FROM {a}) / {G}) AS BIGINT) - size"""
+
+
+@query(f"WITH {DF}, {DOCS}, a0 AS MATERIALIZED ({balanced('k')}){sql_fit(sql_edge_gains, 8, SQL_LOCALITY)} SELECT key, g AS \"group\" FROM best")
 def static_level_docs(spark, d):
-    config = static_level.StaticConfig(G, max_iter=8, participation=0.5)
+    config = static_level.StaticConfig(G, max_iter=8, participation=0.5, tolerance=None)
     return static_level.StaticLevel(EdgeCut(), config).fit(T.saved(T.doc_friend(spark, d), "edges"), docs(spark, d))
 
 
@@ -285,9 +309,9 @@ def static_update_docs(spark, d):
     return static_level.StaticLevel(EdgeCut(), static_level.StaticConfig(G, max_iter=3, participation=0.5, max_moved_fraction=0.1)).update(old, edges, docs(spark, d))
 
 
-@query()
+@query(f"WITH {DF}, {DOCS}, a0 AS MATERIALIZED ({balanced('k')}){sql_fit(sql_edge_gains, 3, SQL_LOCALITY, swap_of=sql_slack)} SELECT key, g AS \"group\" FROM best")
 def static_level_slack(spark, d):
-    config = static_level.StaticConfig(G, max_iter=3, participation=0.5, epsilon=0.05)
+    config = static_level.StaticConfig(G, max_iter=3, participation=0.5, epsilon=0.05, tolerance=None)
     return static_level.StaticLevel(EdgeCut(), config).fit(T.saved(T.doc_friend(spark, d), "edges"), docs(spark, d))
 
 
@@ -432,25 +456,38 @@ def serpentine_placement(spark, d):
     return dyn.serpentine(_part_load(spark, d), 40).withColumn("load", F.col("load").cast("double"))
 
 
-@query()
+def sql_greedy(n: int, per: int, replicas: int) -> str:
+    """A recursion over the groups, largest first; the state is the loads and the room of the components in the turned order of a replica."""
+    ratio = f"list_transform(range(1, {n + 1}), lambda i: CASE WHEN room[i] > 0 THEN loads[i] + x.load ELSE CAST('Infinity' AS DOUBLE) END)"
+    pick = f"list_position({ratio}, list_min({ratio}))"
+    return f"""o AS MATERIALIZED (SELECT g, CAST(load AS DOUBLE) AS load, row_number() OVER (ORDER BY CAST(load AS DOUBLE) / (SELECT sum(CAST(load AS DOUBLE)) FROM gl) DESC, g) AS i FROM gl),
+step AS (SELECT CAST(r AS INTEGER) AS replica, CAST(0 AS BIGINT) AS i, CAST(NULL AS INTEGER) AS g, CAST(NULL AS BIGINT) AS c, list_transform(range({n}), lambda z: CAST(0 AS DOUBLE)) AS loads, list_transform(range({n}), lambda z: {per}) AS room FROM range({replicas}) t(r)
+  UNION ALL SELECT replica, i, g, c, list_transform(range(1, {n + 1}), lambda z: CASE WHEN z = c THEN loads[z] + load ELSE loads[z] END), list_transform(range(1, {n + 1}), lambda z: CASE WHEN z = c THEN room[z] - 1 ELSE room[z] END)
+  FROM (SELECT replica, x.i AS i, x.g AS g, CAST({pick} AS BIGINT) AS c, loads, room, x.load AS load FROM step JOIN o x ON x.i = step.i + 1))
+SELECT replica, CAST(g AS INTEGER) AS "group", CAST((c - 1 + replica) % {n} AS INTEGER) AS component FROM step WHERE i > 0"""
+
+
+@query(f"WITH RECURSIVE {_GL}, {sql_greedy(40, 8, 3)}")
 def greedy_placement(spark, d):
     return dyn.greedy(_part_load(spark, d), T.components(spark, 40), per_component=8, replicas=3)
 
 
 @query()
 def greedy_by_capacity(spark, d):
-    two = _part_load(spark, d).withColumn("requests", F.lit(1.0))
+    log = T.load(spark, d, "lineitem").select(F.col("l_partkey").alias("key"), T.money(F.col("l_quantity")).alias("load"))
+    requests = dyn.group_load(log.withColumn("load", F.lit(1).cast("long")), _part_groups(spark, d)).withColumnRenamed("load", "requests")
+    two = _part_load(spark, d).join(requests, "group")
     return dyn.greedy(two, T.supplier_components(spark, d), dims=("load", "requests"))
 
 
 _WEIGHT = "CAST((SELECT floor(sum(load) / 40) FROM gl) AS BIGINT)"
 
 
-@query(f"""WITH {_GL}, h AS (SELECT g % 40 AS component, sum(load) AS load, count(*) AS groups FROM gl GROUP BY 1), o AS (SELECT *, load / {_WEIGHT} AS ratio FROM h WHERE CAST(load AS DOUBLE) / {_WEIGHT} > 1.05)
+@query(f"""WITH {_GL}, h AS (SELECT g % 40 AS component, sum(load) AS load, count(*) AS groups FROM gl GROUP BY 1), o AS (SELECT *, load / {_WEIGHT} AS ratio FROM h WHERE CAST(load AS DOUBLE) / {_WEIGHT} > 1.01)
 SELECT CAST(component AS INTEGER) AS component, groups, CAST(load AS DOUBLE) AS load, round(CAST(load AS DOUBLE) / {_WEIGHT}, 6) AS ratio, CAST(rank() OVER (ORDER BY CAST(load AS DOUBLE) / {_WEIGHT} DESC) AS INTEGER) AS place FROM o""")
 def rebalance_overloaded(spark, d):
     load, gc, comps = _modulo(spark, d)
-    return dyn.overloaded(gc, load, comps, 0.05).withColumn("load", F.col("load").cast("double"))
+    return dyn.overloaded(gc, load, comps, 0.01).withColumn("load", F.col("load").cast("double"))
 
 
 def _modulo(spark, d):
@@ -463,7 +500,7 @@ def _modulo(spark, d):
 @query()
 def rebalance_moves(spark, d):
     load, gc, comps = _modulo(spark, d)
-    return dyn.rebalance(gc, load, comps, theta=0.05)
+    return dyn.rebalance(gc, load, comps, theta=0.01)
 
 
 @query(f"""WITH {_GL}, c AS (SELECT i AS component, coalesce((SELECT sum(load) FROM gl WHERE g % 40 = i), 0) AS load FROM range(40) t(i))
@@ -521,7 +558,10 @@ def stale_share(spark, d):
     return routing.stale_share(routing.sticky_by_hour(requests(spark, d)))
 
 
-@query()
+@query(f"""WITH RECURSIVE {_REQ}, t AS MATERIALIZED (SELECT *, row_number() OVER (PARTITION BY usr ORDER BY ts, request) AS i FROM req),
+f AS (SELECT usr, i, ts, newest, newest AS tag, ts AS fetched, true AS refresh FROM t WHERE i = 1
+  UNION ALL SELECT t.usr, t.i, t.ts, t.newest, CASE WHEN t.ts - f.fetched >= INTERVAL 1 HOUR THEN t.newest ELSE f.tag END, CASE WHEN t.ts - f.fetched >= INTERVAL 1 HOUR THEN t.ts ELSE f.fetched END, t.ts - f.fetched >= INTERVAL 1 HOUR FROM f JOIN t ON t.usr = f.usr AND t.i = f.i + 1)
+SELECT count(*) AS tagged, count(*) FILTER (tag <> newest) AS stale, round(avg(CASE WHEN tag <> newest THEN 1.0 ELSE 0.0 END), 6) AS stale_share, max(date_sub('second', fetched, ts)) AS max_age, count(*) FILTER (refresh) AS refreshes FROM f""")
 def stale_share_exact(spark, d):
     return routing.stale_share(routing.sticky_exact(requests(spark, d)))
 
@@ -620,3 +660,134 @@ def flagship(spark: SparkSession, d: str) -> DataFrame:
     placed = lookup(parts(spark, d), after, gc, G).select("key", "group", "component")
     rows = [measures.fanout(graph_, kg, by).select(F.lit(name).alias("assignment"), measures.r6(F.col("fanout")).alias("fanout"), "max_fanout", "queries") for name, kg, by in (("random groups", before, None), ("optimised groups", after, None), ("optimised components", placed.select("key", "group"), gc))]
     return rows[0].unionByName(rows[1]).unionByName(rows[2])
+
+
+# Lookups, loads and models by themselves
+
+
+@query(f"WITH {_LOOK} SELECT g AS \"group\", CAST(g % 5 AS INTEGER) AS component FROM l WHERE key IN (3, 4, 5) ORDER BY key")
+def point_lookup(spark, d):
+    """Three keys looked up one by one, two of them in the table."""
+    gc = T.saved(spark.range(40).select(F.col("id").cast("int").alias("group"), (F.col("id") % 5).cast("int").alias("component")), "placed")
+    kg = T.saved(initial.random_balanced(customers(spark, d).where("key % 3 <> 0"), 40), "groups")
+    rows = []
+    for key in (3, 4, 5):
+        found = kg.where(F.col("key") == key).select("group").first()
+        group = found["group"] if found else spark.range(1).select(missing_group(F.lit(key), 40).alias("g")).first()["g"]
+        rows.append((group, lookup_one(key, kg, gc, 40)))
+    return spark.createDataFrame(rows, "group int, component int")
+
+
+@query(f"WITH {CUSTS}, a AS ({balanced('k', 20)}) SELECT count(DISTINCT g) AS groups, true AS collocated FROM a")
+def collocation(spark, d):
+    """Objects of a group share a component, whatever the dynamic level does."""
+    kg = T.saved(initial.random_balanced(customers(spark, d), 20), "groups")
+    gc = T.saved(dyn.random_placement(kg.select("group").distinct(), T.components(spark, 5)), "placed")
+    return kg.agg(F.count_distinct("group").alias("groups")).withColumn("collocated", F.lit(check_collocation(kg, gc)))
+
+
+@query(f"""WITH {CUSTS}, a AS ({balanced('k', 20)}), h AS (SELECT g, date_trunc('week', ts) AS win, CAST(sum(CAST(value AS DECIMAL(18,2))) AS DOUBLE) AS load FROM events JOIN a ON key = user_id GROUP BY ALL),
+r AS (SELECT *, row_number() OVER (PARTITION BY g ORDER BY win DESC) - 1 AS age FROM h)
+SELECT g AS "group", how, round(CASE how WHEN 'last' THEN sum(load) FILTER (age = 0) WHEN 'mean' THEN avg(load) FILTER (age < 4) ELSE sum(load * power(0.5, age)) FILTER (age < 4) / sum(power(0.5, age)) FILTER (age < 4) END, 6) AS load FROM r, (VALUES ('last'), ('mean'), ('decay')) t(how) GROUP BY g, how""")
+def predicted_load(spark, d):
+    log = T.load(spark, d, "events").select(F.col("user_id").alias("key"), F.date_trunc("week", "ts").alias("window"), T.money(F.col("value")).alias("load"))
+    history = dyn.group_load(log, initial.random_balanced(customers(spark, d), 20), by=("window",)).withColumn("load", F.col("load").cast("double"))
+    out = None
+    for how in ("last", "mean", "decay"):
+        one = dyn.predict_load(history, how).select("group", F.lit(how).alias("how"), measures.r6(F.col("load")).alias("load"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query(f"""WITH {_GL}, {FIVE}, six AS (SELECT component, CASE WHEN component = 3 THEN 2 ELSE 1 END AS weight FROM five), {sql_ring('five', 'r1')}, {sql_ring('six', 'r2')},
+j AS (SELECT gl.load, a.component AS x, b.component AS y FROM gl JOIN r1 a ON {H('17', 'g')} >= a.lo AND {H('17', 'g')} < a.hi JOIN r2 b ON {H('17', 'g')} >= b.lo AND {H('17', 'g')} < b.hi)
+SELECT count(*) FILTER (x <> y) AS moved_groups, round(avg(CASE WHEN x <> y THEN 1.0 ELSE 0.0 END), 6) AS moved_share, CAST(coalesce(sum(load) FILTER (x <> y), 0) AS DOUBLE) AS moved_load FROM j""")
+def placement_churn(spark, d):
+    """Groups and load that change component when one weight doubles."""
+    load = T.saved(_part_load(spark, d), "load")
+    old, new = (dyn.random_placement(load, T.components(spark, 5, w)) for w in ([1] * 5, [1, 1, 1, 2, 1]))
+    return measures.placement_churn(old, new, load).withColumn("moved_load", F.col("moved_load").cast("double"))
+
+
+@query(f"""WITH {_TK}, m AS (SELECT *, row_number() OVER (PARTITION BY cluster, record ORDER BY ts, seq) = 1 AS miss FROM tk), r AS (SELECT cluster, CAST(ts AS DATE) AS day, count(*) AS accesses, count(*) FILTER (miss) AS misses FROM m GROUP BY ALL)
+SELECT cluster, day, accesses, misses, round(misses / accesses, 6) AS miss_rate, round(1 - ((accesses - misses) * 1.0 + misses * 5.0) / (accesses * 10.0), 6) AS idle FROM r""")
+def modelled_idle_daily(spark, d):
+    return simulators.modelled_idle(simulators.miss_rates(simulators.miss_infinite(clustered(spark, d)).withColumn("day", F.to_date("ts")), "cluster", "day"))
+
+
+@query(f"WITH {CP}, c AS (SELECT query, {H('7', 'record')} % 40 AS s, count(*) AS n FROM cp GROUP BY ALL) SELECT count(*) AS calls, CAST(sum(n) AS BIGINT) AS records, round(count(*) * 1.0 + CAST(sum(n) AS DOUBLE) * 0.1, 6) AS cpu FROM c")
+def modelled_cpu(spark, d):
+    return simulators.modelled_cpu(T.cust_part(spark, d), parts(spark, d).select("key", hash_group(F.col("key"), 40).alias("group")))
+
+
+_GRID = "[" + ", ".join(repr((i + 0.5) / 1000) for i in range(1000)) + "]"
+
+
+def sql_latency(calls: str) -> str:
+    """Latency of each query of ``calls(query, place, n)``, whose servers work in parallel on eight cores."""
+    return f"""sample AS MATERIALIZED (SELECT quantile_cont(value, {_GRID}) AS q, avg(value) AS mean FROM events),
+lat AS MATERIALIZED (SELECT query, count(*) AS fanout, max(q[CAST(floor({H('43', "query || '#' || place")} / CAST(1152921504606846976 AS DOUBLE) * 1000) AS INTEGER) + 1] / mean + ceil(n / 8.0) * 0.02) AS latency FROM {calls}, sample GROUP BY query)"""
+
+
+_SUMMARY = "round(avg(latency), 6) AS mean_latency, round(quantile_cont(latency, 0.5), 6) AS median, round(quantile_cont(latency, 0.75), 6) AS p75, round(quantile_cont(latency, 0.99), 6) AS p99, round(avg(fanout), 6) AS fanout"
+
+
+@query(f"WITH {CP}, c AS (SELECT query, {H('7', 'record')} % 40 AS place, count(*) AS n FROM cp GROUP BY ALL), {sql_latency('c')} SELECT {_SUMMARY} FROM lat")
+def query_latency(spark, d):
+    kg = parts(spark, d).select("key", hash_group(F.col("key"), 40).alias("group"))
+    return simulators.latency_summary(simulators.query_latency(T.cust_part(spark, d), kg, T.latency_sample(spark, d)))
+
+
+@query(f"""WITH {CP}, c AS (SELECT query, {H('7', 'record')} % 40 AS place, count(*) AS n FROM cp GROUP BY ALL), {sql_latency('c')}, b AS (SELECT floor(latency * 4) / 4 AS latency, count(*) AS n FROM lat GROUP BY 1)
+SELECT latency, n AS queries, round(sum(n) OVER (ORDER BY latency) / sum(n) OVER (), 6) AS share FROM b""", "w9_latency_cdf")
+def latency_cdf(spark, d):
+    """The distribution of modelled latency in steps of a quarter of the mean call, hash placement on 40 servers."""
+    kg = parts(spark, d).select("key", hash_group(F.col("key"), 40).alias("group"))
+    return simulators.latency_cdf(simulators.query_latency(T.cust_part(spark, d), kg, T.latency_sample(spark, d)), 0.25)
+
+
+@query("""WITH p AS (SELECT max(value) AS slow FROM events GROUP BY event_id // 2 HAVING count(*) = 2), g AS (SELECT i / 20.0 AS q FROM range(1, 20) t(i)), o AS (SELECT list_sort(list(value)) AS v, count(*) AS n FROM events), s AS (SELECT list_sort(list(slow)) AS v, count(*) AS n FROM p)
+SELECT q AS quantile, round((SELECT quantile_cont(x, 1) FROM (SELECT v[CAST(greatest(1, ceil(q * n)) AS BIGINT)] AS x FROM s)), 6) AS observed, round((SELECT v[CAST(greatest(1, ceil(sqrt(q) * n)) AS BIGINT)] FROM o), 6) AS expected FROM g""", "w8_two_call_distribution")
+def two_call_distribution(spark, d):
+    """Quantiles of the slower of two calls as observed, and as two independent draws give them."""
+    return measures.two_call_quantiles(T.latency_sample(spark, d), [i / 20 for i in range(1, 20)])
+
+
+@query(f"""WITH {FIVE}, {sql_ring('five')}, {_REQ}, t AS (SELECT request, usr, CASE WHEN event_type <> 'error' THEN tag END AS tag FROM sticky), k AS (SELECT DISTINCT user_id AS u FROM events WHERE user_id % 10 <> 9),
+r AS (SELECT t.*, arc.component, CASE WHEN tag IS NULL THEN 'random' ELSE 'tag' END AS served, CASE WHEN tag IS NULL THEN coalesce((SELECT CAST(u % 20 AS INTEGER) FROM k WHERE u = usr), CAST({H('13', 'usr')} % 20 AS INTEGER)) END AS issued FROM t JOIN arc ON {H('17', 'coalesce(tag, request)')} >= lo AND {H('17', 'coalesce(tag, request)')} < hi)
+SELECT 'table' AS state, component, served, count(*) AS requests, count(issued) AS issued, CAST(coalesce(sum(issued), 0) AS BIGINT) AS sum_issued FROM r GROUP BY ALL UNION ALL SELECT 'outage', component, served, count(*), 0, 0 FROM r GROUP BY component, served""")
+def tag_issue_and_outage(spark, d):
+    """Requests without a tag are served at random and get one; while the table is out, tags still route and none is issued."""
+    tagged = T.saved(routing.sticky_by_hour(requests(spark, d)).withColumn("tag", F.when(F.col("event_type") != "error", F.col("tag"))).select("request", "user", "tag"), "tagged")
+    users = T.load(spark, d, "events").select(F.col("user_id").alias("key")).distinct().where("key % 10 <> 9").withColumn("group", (F.col("key") % 20).cast("int"))
+    arcs = ring.build_ring(T.components(spark, 5))
+    out = None
+    for state, table in (("table", users), ("outage", None)):
+        one = routing.issue_tags(tagged, table, arcs, 20).groupBy("component", "served").agg(F.count(F.lit(1)).alias("requests"), F.count("issued").alias("issued"), F.coalesce(F.sum("issued"), F.lit(0)).cast("long").alias("sum_issued")).withColumn("state", F.lit(state))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+_VK = f"vk AS MATERIALIZED (SELECT event_id AS seq, ts, user_id AS usr, CAST(props->>'$.k' AS BIGINT) AS record, CASE WHEN ts < TIMESTAMP '2024-01-16' THEN CAST({H('7', 'user_id')} % 5 AS INTEGER) ELSE CAST({H('8', 'user_id')} % 5 AS INTEGER) END AS cluster FROM events)"
+
+
+@query(f"""WITH {_VK}, m AS (SELECT *, row_number() OVER (PARTITION BY cluster, record ORDER BY ts, seq) = 1 AS miss FROM vk), s AS (SELECT CAST(ts AS DATE) AS day, avg(CASE WHEN miss THEN 1.0 ELSE 0.0 END) AS rate FROM m WHERE ts >= TIMESTAMP '2024-01-11' AND ts < TIMESTAMP '2024-01-21' GROUP BY 1),
+r AS (SELECT day, round(rate, 6) AS rate FROM s), j AS (SELECT day, rate, abs(rate - lag(rate) OVER (ORDER BY day)) AS jump FROM r)
+SELECT round(avg(rate) FILTER (day < DATE '2024-01-16'), 6) AS before, round(avg(rate) FILTER (day >= DATE '2024-01-16'), 6) AS after, round(avg(rate) FILTER (day >= DATE '2024-01-16') - avg(rate) FILTER (day < DATE '2024-01-16'), 6) AS change,
+  round(max(jump) FILTER (day = DATE '2024-01-16'), 6) AS jump_at_update, round(max(jump) FILTER (day <> DATE '2024-01-16'), 6) AS largest_usual_jump FROM j""")
+def replay_with_update(spark, d):
+    """A trace routed by the version of the table that was valid at each request (as of its time), and how smooth the update is."""
+    trace = T.trace_k(spark, d)
+    versions = [spark.sql(f"select timestamp_ntz '{at}' as ts").crossJoin(trace.select("user").distinct()).withColumn("cluster", hash_group(F.col("user"), 5, salt)) for at, salt in (("2024-01-01 00:00:00", "7"), ("2024-01-16 00:00:00", "8"))]
+    routed = asof(trace, versions[0].unionByName(versions[1]), "ts", ["user"], ["cluster"])
+    by_day = simulators.miss_rates(simulators.miss_infinite(routed).where("ts >= timestamp_ntz '2024-01-11 00:00:00' and ts < timestamp_ntz '2024-01-21 00:00:00'").withColumn("day", F.to_date("ts")), "day")
+    return measures.step_change(by_day, "day", "miss_rate", dt.date(2024, 1, 16))
+
+
+@query()
+def rebalance_by_replica(spark, d):
+    """Three replicas of a placement by load, each rebalanced by itself."""
+    load = T.saved(_part_load(spark, d), "load")
+    total = int(load.agg(F.floor(F.sum("load") / 40)).first()[0])
+    gc = load.join(F.broadcast(spark.range(3).select(F.col("id").cast("int").alias("replica"))), F.lit(True)).select("replica", "group", ((F.col("group") + 7 * F.col("replica")) % 40).cast("int").alias("component"))
+    return dyn.rebalance(gc, load, T.components(spark, 40, [total] * 40), theta=0.01)

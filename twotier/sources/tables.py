@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import os
+import re
 import tempfile
 import uuid
 
@@ -17,13 +18,36 @@ def load(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
+def shared_dir(spark: SparkSession) -> str:
+    """The folder that the cluster names, or else one in its warehouse; the temporary folder of the machine only where executors are threads of this process."""
+    base = spark.conf.get("spark.checkpoint.dir", None)
+    if not base:
+        alone = re.fullmatch(r"local(\[[^,\]]*(,[^\]]*)?\])?", spark.sparkContext.master)
+        base = os.path.join(tempfile.gettempdir(), "twotier-shared") if alone else spark.conf.get("spark.sql.warehouse.dir")
+    return f"{base.rstrip('/')}/twotier-{spark.sparkContext.applicationId}"
+
+
 def saved(df: DataFrame, name: str = "step") -> DataFrame:
     """``df`` as a table in the cluster's shared folder: cuts lineage and survives lost executors."""
     spark = df.sparkSession
-    base = spark.conf.get("spark.checkpoint.dir", None) or os.path.join(tempfile.gettempdir(), "twotier-shared")
-    path = f"{base.rstrip('/')}/twotier-{spark.sparkContext.applicationId}/{name}-{uuid.uuid4().hex}"
+    path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    _paths[id(out)] = out, path
+    return out
+
+
+#: Saved tables that ``forget`` may remove.
+_paths: dict[int, tuple[DataFrame, str]] = {}
+
+
+def forget(*tables: DataFrame) -> None:
+    """Remove saved tables that nothing reads any more; others are left alone."""
+    for df in tables:
+        if (found := _paths.pop(id(df), None)) is not None:
+            spark = df.sparkSession
+            folder = spark._jvm.org.apache.hadoop.fs.Path(found[1])
+            folder.getFileSystem(spark._jsc.hadoopConfiguration()).delete(folder, True)
 
 
 # Query-record graphs

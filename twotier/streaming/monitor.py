@@ -35,8 +35,13 @@ def deduplicated(events: DataFrame, late: str = "1 hour") -> DataFrame:
     return events.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
 
 
-def sticky_tags(events: DataFrame, groups: DataFrame, ttl_seconds: int = 3600, idle: str = "30 days") -> DataFrame:
-    """``event_id, user_id, ts, tag, refresh``: each user's tag as state; it is fetched (from ``groups(user_id, group)``, joined in) when it is missing or has reached its lifetime."""
+def sticky_tags(events: DataFrame, groups: DataFrame, ttl_seconds: int = 3600, idle: str = "30 days", late: str = "1 day") -> DataFrame:
+    """``event_id, user_id, ts, tag, refresh``: each user's tag as state; it is fetched (from ``groups(user_id, group)``, joined in) when it is missing or has reached its lifetime.
+
+    State goes when the watermark is ``idle`` past a user's last event, in event time, so a run over the files at hand
+    ends with them. Events more than ``late`` behind the newest one are dropped, as by any watermark. A user without a
+    group takes the one of the missing-key rule if ``groups`` says so; a null user has no state and no row here.
+    """
     from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
     def follow(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
@@ -44,11 +49,13 @@ def sticky_tags(events: DataFrame, groups: DataFrame, ttl_seconds: int = 3600, i
             state.remove()
             return
         tag, at = state.get if state.exists else (None, None)
+        last = 0
         for batch in batches:
             batch = batch.sort_values(["ts", "event_id"])
             tags, fresh = [], []
             for ts, group in zip(batch["ts"], batch["group"], strict=True):
                 now = int(ts.timestamp())
+                last = max(last, now)
                 refresh = at is None or now - at >= ttl_seconds
                 if refresh:
                     tag, at = int(group), now
@@ -56,11 +63,11 @@ def sticky_tags(events: DataFrame, groups: DataFrame, ttl_seconds: int = 3600, i
                 fresh.append(refresh)
             yield batch[["event_id", "user_id", "ts"]].assign(tag=tags, refresh=fresh)
         state.update((tag, at))
-        state.setTimeoutDuration(idle_ms)
+        state.setTimeoutTimestamp(max(last * 1000, state.getCurrentWatermarkMs()) + idle_ms)
 
     idle_ms = {"days": 86_400_000, "hours": 3_600_000}[idle.split()[1]] * int(idle.split()[0])
-    rows = events.join(groups, "user_id").select("event_id", "user_id", "ts", "group")
-    return rows.groupBy("user_id").applyInPandasWithState(follow, "event_id long, user_id long, ts timestamp, tag int, refresh boolean", "tag int, at long", "update", GroupStateTimeout.ProcessingTimeTimeout)
+    rows = events.withWatermark("ts", late).join(groups, "user_id").select("event_id", "user_id", "ts", "group")
+    return rows.groupBy("user_id").applyInPandasWithState(follow, "event_id long, user_id long, ts timestamp, tag int, refresh boolean", "tag int, at long", "update", GroupStateTimeout.EventTimeTimeout)
 
 
 def rebalance_sink(path: str, step: Callable[[DataFrame], DataFrame]) -> Callable[[DataFrame, int], None]:
