@@ -33,6 +33,8 @@ from twotier.llm.common import Scratch, documents, durable, maybe_in
 
 WIDTH = 5  # words of a shingle
 VALUES, BITS, CHUNKS, DISTANCE = 64, 20, 16, 31
+#: Bytes of a text hashed at once, and of the longest word that is hashed with others.
+SLICE, LONG = 1 << 16, 255
 #: Which values of the signature each key holds.
 KEPT = [tuple(c * (VALUES // CHUNKS) + i for i in range(VALUES // CHUNKS) if i not in out) for c in range(CHUNKS) for out in combinations(range(VALUES // CHUNKS), DISTANCE // CHUNKS)]
 #: Bits of a bitmap for each element of the set (a power of two is taken), and the bounds of its length.
@@ -53,41 +55,45 @@ def _mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-class Shingler:
-    """Hashed shingle sets; word hashes are kept between texts."""
-
-    def __init__(self, kept: int = 500_000):
-        import xxhash
-
-        self.digest, self.known, self.kept = xxhash.xxh3_64_intdigest, {}, kept
-        self.powers = np.cumprod(np.full(WIDTH, 0x9E3779B97F4A7C15, np.uint64))
-
-    def shingles(self, text: str | None) -> np.ndarray:
-        """Distinct shingles in ascending order; with fewer words than a shingle has, the whole sequence; without words, none."""
-        words = (text or "").encode("utf-8", "replace").lower().split()
-        if not words:
-            return np.empty(0, np.uint64)
-        known = self.known
-        for w in set(words):
-            if w not in known:
-                if len(known) >= self.kept:
-                    known.clear()
-                    return self.shingles(text) if len(set(words)) < self.kept else self._all(words)
-                known[w] = self.digest(w)
-        return self._combine(np.fromiter(map(known.__getitem__, words), np.uint64, len(words)))
-
-    def _all(self, words: list[bytes]) -> np.ndarray:
-        return self._combine(np.fromiter(map(self.digest, words), np.uint64, len(words)))
-
-    def _combine(self, hashes: np.ndarray) -> np.ndarray:
-        n = len(hashes)
-        hashes = _mix(hashes)
-        if n < WIDTH:
-            return _mix((hashes * self.powers[:n]).sum(keepdims=True) + np.uint64(n))
-        out = np.zeros(n - WIDTH + 1, np.uint64)
-        for i in range(WIDTH):
-            out += hashes[i : n - WIDTH + 1 + i] * self.powers[i]
-        return np.unique(_mix(out))
+_BASE = 0x9E3779B97F4A7C15
+_UP, _DOWN = (np.cumprod(np.append(np.uint64(1), np.full(SLICE + LONG, base % (1 << 64), np.uint64)), dtype=np.uint64) for base in (_BASE, pow(_BASE, -1, 1 << 64)))
+_POWERS = _UP[1 : WIDTH + 1]
+_SPACE = np.isin(np.arange(256), list(b" \t\n\x0b\x0c\r"))
+
+
+def word_hashes(raw: bytes) -> np.ndarray:
+    """A hash of each word, all at once by sums over prefixes; long words are hashed one by one."""
+    import xxhash
+
+    data = np.frombuffer(raw, np.uint8)
+    edges = np.flatnonzero(np.diff(np.concatenate(([True], _SPACE[data], [True]))))
+    starts, stops = edges[::2], edges[1::2]
+    sizes = stops - starts
+    out = np.empty(len(starts), np.uint64)
+    for at in range(0, len(data), SLICE):
+        lo, hi = np.searchsorted(starts, (at, at + SLICE))
+        mine = np.arange(lo, hi)[sizes[lo:hi] <= LONG]
+        if len(mine):
+            piece = data[at : stops[mine[-1]]]
+            sums = np.zeros(len(piece) + 1, np.uint64)
+            np.cumsum((piece.astype(np.uint64) + np.uint64(1)) * _DOWN[: len(piece)], out=sums[1:], dtype=np.uint64)
+            out[mine] = (sums[stops[mine] - at] - sums[starts[mine] - at]) * _UP[starts[mine] - at]
+    out = _mix(out + sizes.astype(np.uint64) * _M1)
+    for i in np.flatnonzero(sizes > LONG).tolist():
+        out[i] = xxhash.xxh3_64_intdigest(raw[starts[i] : stops[i]])
+    return out
+
+
+def shingles(text: str | None) -> np.ndarray:
+    """Distinct hashed shingles in ascending order; with fewer words than a shingle has, the whole sequence; without words, none."""
+    hashes = _mix(word_hashes((text or "").encode("utf-8", "replace").lower()))
+    n = len(hashes)
+    if n < WIDTH:
+        return _mix((hashes * _POWERS[:n]).sum(keepdims=True) + np.uint64(n)) if n else hashes
+    out = np.zeros(n - WIDTH + 1, np.uint64)
+    for i in range(WIDTH):
+        out += hashes[i : n - WIDTH + 1 + i] * _POWERS[i]
+    return np.unique(_mix(out))
 
 
 def node_of(s: np.ndarray) -> int:
@@ -129,11 +135,10 @@ def sketches(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     """``doc_id, one, two, n_shingles, node, signature, bitmap`` of every row (the last three null for an empty set)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shingler = Shingler()
         for batch in batches:  # ids stay in Arrow: pandas makes a column with a null a float one
             sizes, nodes, signatures, bitmaps = [], [], [], []
             for text in batch.column("text"):
-                s = shingler.shingles(text.as_py())
+                s = shingles(text.as_py())
                 sizes.append(len(s))
                 nodes.append(node_of(s) if len(s) else None)
                 signatures.append(signature(s) if len(s) else None)
@@ -179,9 +184,8 @@ def shingle_sets(docs: DataFrame, wanted: DataFrame, id_col: str = "doc_id", tex
     """
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        shingler = Shingler()
         for batch in batches:
-            sets = [shingler.shingles(t) for t in batch["text"]]
+            sets = [shingles(t) for t in batch["text"]]
             yield pd.DataFrame({"row": batch["row"].to_numpy(), "found": [node_of(s) if len(s) else 0 for s in sets], "items": [s.view(np.int64) for s in sets]})
 
     doc, text = F.col(id_col).cast("long"), F.col(text_col).cast("string")
