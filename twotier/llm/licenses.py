@@ -35,7 +35,7 @@ FAMILIES = [
     ("mpl", "mozilla", "mozilla public"), ("mpl", "mpl", "mpl"), ("mpl-1.1", "mpl", "mpl (?:version |v)?1 1"), ("mpl-2.0", "mpl", "mpl (?:version |v)?2(?: 0)?"), ("epl", "eclipse", "eclipse public"), ("epl", "epl", "epl"), ("cddl", "cddl", "cddl"), ("cddl", "distribution", "common development and distribution"),
     ("cpl", "cpl", "cpl"), ("cpl", "common", "common public"), ("artistic", "artistic", "artistic"), ("artistic-2.0", "artistic", "artistic (?:license )?(?:version |v)?2(?: 0)?"), ("zlib", "zlib", "zlib(?: libpng)?"), ("boost", "boost", "boost(?: software)?"), ("python", "psf", "psf"), ("python", "foundation", "python software foundation"), ("php", "php", "php"), ("ruby", "ruby", "ruby"),
     ("unlicense", "unlicense", "unlicense"), ("wtfpl", "wtfpl", "wtfpl"), ("eupl", "eupl", "eupl"), ("eupl", "european", "european union public"), ("cecill", "cecill", "cecill"), ("ofl", "ofl", "(?:sil )?ofl"), ("ofl", "sil", "sil open font"), ("w3c", "w3c", "w3c(?: software)?"), ("postgresql", "postgresql", "postgresql"), ("openssl", "openssl", "openssl"), ("ncsa", "ncsa", "(?:university of illinois )?ncsa"),
-    ("ms-pl", "microsoft", "microsoft public"), ("ms-rl", "reciprocal", "microsoft reciprocal"), ("ssl", "sspl", "sspl"), ("ssl", "server", "server side public"), ("elastic", "elastic", "elastic"), ("busl", "busl", "busl"), ("busl", "business", "business source"), ("odbl", "odbl", "odbl"), ("odbl", "database", "open database"), ("odc-by", "odc", "odc by"), ("pddl", "pddl", "pddl"), ("ogl", "ogl", "(?:uk )?ogl"), ("ogl", "government", "open government"),
+    ("ms-pl", "microsoft", "microsoft public"), ("ms-rl", "reciprocal", "microsoft reciprocal"), ("sspl", "sspl", "sspl"), ("sspl", "server", "server side public"), ("elastic", "elastic", "elastic"), ("busl", "busl", "busl"), ("busl", "business", "business source"), ("odbl", "odbl", "odbl"), ("odbl", "database", "open database"), ("odc-by", "odc", "odc by"), ("pddl", "pddl", "pddl"), ("ogl", "ogl", "(?:uk )?ogl"), ("ogl", "government", "open government"),
     ("cc0", "cc0", "cc0"), ("cc0", "zero", "creative commons zero"), ("cc-by", "attribution", "creative commons attribution"), ("cc-by-sa", "sharealike", "creative commons attribution sharealike"), ("cc-by-nc", "noncommercial", "creative commons attribution noncommercial"), ("cc-by-nd", "noderivatives", "creative commons attribution noderivatives"), ("cc-by-nd", "noderivs", "creative commons attribution noderivs"),
     ("cc-by-sa", "cc", "cc by sa"), ("cc-by-nc", "cc", "cc by nc"), ("cc-by-nd", "cc", "cc by nd"), ("cc-by-nc-sa", "cc", "cc by nc sa"), ("cc-by-nc-nd", "cc", "cc by nc nd"), ("cc-by-4.0", "cc", "cc by 4 0"), ("cc-by-3.0", "cc", "cc by 3 0"), ("cc-by-sa-4.0", "cc", "cc by sa 4 0"), ("cc-by-sa-3.0", "cc", "cc by sa 3 0"),
 ]

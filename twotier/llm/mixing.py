@@ -12,7 +12,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from twotier.llm.common import HASH_BITS, WORD, documents, durable, stable_hash
+from twotier.llm.common import HASH_BITS, Scratch, WORD, documents, durable, stable_hash
 
 BUCKET_BITS = 12
 
@@ -76,14 +76,19 @@ def mix(rows: DataFrame, plan: DataFrame) -> DataFrame:
 
 
 def measured(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
-    """``doc_id, source, size, h`` of every row; a null text has size 0, a null source is a source of its own, equal rows have equal hashes."""
+    """``doc_id, source, size, h`` of every row; a null text has size 0, a null source is a source of its own.
+
+    Rows equal in id and text have equal hashes, so they are taken together: a source's sum is as near its target as
+    such a group's size allows.
+    """
     return docs.select(F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), word_count(F.col(text_col)).alias("size"), stable_hash(F.col(id_col), F.col(text_col)).alias("h"))
 
 
 def mix_documents(docs: DataFrame) -> DataFrame:
     """Rows of ``docs`` as often as the mix takes them; rows that it leaves out are gone. Columns stay as they were."""
-    rows = durable(measured(docs), "mix-rows")
-    plan = durable(thresholds(rows, source_targets(rows)), "mix-plan")
+    with Scratch() as tmp:
+        rows = tmp.durable(measured(docs), "mix-rows")
+        plan = durable(thresholds(rows, source_targets(rows)), "mix-plan")
     whole = docs.select(F.col("source").alias("source"), F.lit(0).cast("long").alias("size"), stable_hash(F.col("doc_id"), F.col("text")).alias("h"), F.struct(*docs.columns).alias("row"))
     taken = mix(whole, plan).where("copies > 0")
     return taken.withColumn("copy", F.explode(F.expr("sequence(1L, copies)"))).select("row.*")

@@ -19,7 +19,7 @@ from collections.abc import Iterator
 from functools import cached_property
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -95,21 +95,24 @@ def pieces(docs: DataFrame, tokenizer: str, capacity: int = 1024, end_id: int =
     """Pieces of every document: its ids and ``end_id``, cut every ``capacity`` ids; a null text counts as empty. ``with_ids`` adds the ids themselves."""
     end = np.asarray([end_id], "<u4").tobytes()
 
-    def cut(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = Encoder.of(tokenizer, added_tokens)
-        for batch in batches:
-            out: list[tuple] = []
-            for doc, text in zip(batch["doc_id"].array, batch["text"], strict=True):
-                ids = encoder.encode(text or "") + end
+        kinds = [pa.int64(), pa.int64(), pa.int64(), pa.int64(), *([pa.binary()] if with_ids else [])]
+        for batch in batches:  # ids of documents stay in Arrow: pandas makes a column with a null a float one
+            rows: list[int] = []
+            out: list[list] = [[] for _ in kinds]
+            for row, text in enumerate(batch.column("text")):
+                ids = encoder.encode(text.as_py() or "") + end
                 n = len(ids) // 4
                 for start in range(0, n, capacity):
                     part = ids[4 * start : 4 * (start + capacity)]
-                    out.append((None if pd.isna(doc) else int(doc), start, len(part) // 4, zlib.crc32(part), n, *([part] if with_ids else [])))
-            frame = pd.DataFrame(out, columns=["doc_id", "start", "length", "ids_crc32", "doc_tokens", *(["ids"] if with_ids else [])])
-            frame["doc_id"] = frame["doc_id"].astype("Int64")
-            yield frame
+                    rows.append(row)
+                    for column, value in zip(out, (start, len(part) // 4, zlib.crc32(part), n, part), strict=False):
+                        column.append(value)
+            columns = [batch.column("doc_id").take(pa.array(rows, pa.int64())), *(pa.array(c, t) for c, t in zip(out, kinds, strict=True))]
+            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "start", "length", "ids_crc32", "doc_tokens", *(["ids"] if with_ids else [])])
 
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInPandas(cut, PIECES + ", ids binary" * with_ids)
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(cut, PIECES + ", ids binary" * with_ids)
 
 
 def price(values: np.ndarray, lengths: np.ndarray, capacity: int) -> tuple[float, np.ndarray]:

@@ -4,10 +4,10 @@ Each text gets signals of badness between 0 and 1. On one half of the labelled d
 cutoff of every rule is chosen for each stratum (the language); on the other half the union of the rules is certified:
 its cutoffs start far on the lenient side and move together towards the chosen ones as long as an exact binomial test
 shows, at a level corrected for the number of strata, that at most ``risk`` of the good documents are rejected. The
-tests of a stratum form a fixed sequence that ends at its first failure, so they need no further correction. A stratum
-that cannot be certified takes the pooled cutoffs, if those can be; otherwise only the fixed base rules apply.
+tests of a stratum form a fixed sequence that ends at its first failure, so they need no further correction. To a
+stratum that cannot be certified only the fixed base rules apply.
 
-All labelled rows take part. What reaches the driver are histograms (strata x rules x ``BINS``), whatever the input.
+All labelled documents take part. What reaches the driver are histograms of at most ``MOST_STRATA`` strata x rules x ``BINS``.
 """
 
 from __future__ import annotations
@@ -20,14 +20,15 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from twotier.llm.common import documents, durable, stable_hash
+from twotier.llm.common import Scratch, documents, durable, stable_hash
 
 BINS = 64
 #: Rules by the signal they read; a document is rejected from a cutoff upwards.
 SIGNALS = ("symbols", "capitals", "repeated_lines", "repeated_words", "monotony", "short_words", "long_words")
 #: What rejecting a good document costs against rejecting a bad one, where cutoffs are chosen.
 PENALTY = 20
-POOLED = "*"
+#: Strata with enough labels for a test, at most.
+MOST_STRATA = 10_000
 MEASURES = "n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, " + ", ".join(f"{s} int" for s in SIGNALS)
 
 _SPACES = b" \t\n\x0b\x0c\r"
@@ -105,23 +106,33 @@ def choose(bad: list[int], good: list[int]) -> int:
 
 
 def calibrate(features: DataFrame, labels: DataFrame, risk: float = 0.03, delta: float = 0.05) -> DataFrame:
-    """Certified cutoffs: a row for each stratum seen and one, ``*``, for the others: ``stratum, cuts array<int>``.
+    """Certified cutoffs: a row for each certified stratum, ``stratum, cuts array<int>``.
 
-    ``labels`` has ``doc_id, quality`` (1 good, 0 bad; other values and nulls take no part). Documents that the base
-    rules reject take no part either. With probability ``1 - delta`` no certified stratum rejects more than ``risk`` of
-    its good documents. No labels: no cutoffs.
+    ``labels`` has ``doc_id, quality`` (1 good, 0 bad; other values and nulls take no part, nor do documents with both).
+    A document counts once, however often it or its label is repeated, and not at all if the base rules reject it. With
+    probability ``1 - delta`` no stratum rejects more than ``risk`` of its good documents. A stratum that fails its test,
+    or has too few held-out documents for any, has no row: only the base rules apply to it. No labels: no cutoffs.
     """
-    spark = features.sparkSession
-    known = labels.where("quality in (0, 1)").select(F.col("doc_id").alias("labelled"), (F.col("quality") == 1).alias("good"))
-    rows = features.where(~base_failed()).join(known, features["doc_id"] == known["labelled"])
-    rows = durable(rows.select("stratum", "good", (stable_hash(F.col("doc_id")) % 2 == 0).alias("training"), *SIGNALS), "quality-labelled")
+    known = labels.where("quality in (0, 1)").groupBy(F.col("doc_id").alias("labelled")).agg(F.min("quality").alias("least"), F.max("quality").alias("most")).where("least = most")
+    rows = features.where(~base_failed()).join(known, F.col("doc_id") == F.col("labelled"))
+    rows = rows.select("doc_id", "stratum", (F.col("least") == 1).alias("good"), (stable_hash(F.col("doc_id")) % 2 == 0).alias("training"), *SIGNALS).dropDuplicates(["doc_id", "stratum", *SIGNALS])
+    with Scratch() as tmp:
+        return _calibrated(tmp.durable(rows, "quality-labelled"), risk, delta)
+
+
+def _calibrated(rows: DataFrame, risk: float, delta: float) -> DataFrame:
+    spark = rows.sparkSession
+    least = math.ceil(math.log(delta) / math.log1p(-risk))  # fewer cannot pass even without an error
+    enough = rows.where("good and not training").groupBy("stratum").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= least).select("stratum").limit(MOST_STRATA + 1)
+    strata = sorted(r["stratum"] for r in enough.collect())
+    if len(strata) > MOST_STRATA:
+        raise ValueError(f"more than {MOST_STRATA} strata with labels; name a coarser column")
+    rows = rows.join(F.broadcast(spark.createDataFrame([(s,) for s in strata], "stratum string")), "stratum")
 
     bins = F.explode(F.array(*[F.struct(F.lit(i).alias("rule"), F.col(s).alias("bin")) for i, s in enumerate(SIGNALS)]))
     counts: dict[tuple, list[int]] = {}
     for r in rows.where("training").select("stratum", "good", bins.alias("b")).groupBy("stratum", "good", "b.rule", "b.bin").count().collect():
-        for stratum in {r["stratum"], POOLED}:
-            counts.setdefault((stratum, r["rule"], r["good"]), [0] * (BINS + 1))[r["bin"]] += r["count"]
-    strata = sorted({k[0] for k in counts} | {POOLED})
+        counts.setdefault((r["stratum"], r["rule"], r["good"]), [0] * (BINS + 1))[r["bin"]] += r["count"]
     none = [0] * (BINS + 1)
     chosen = {s: [choose(counts.get((s, i, False), none), counts.get((s, i, True), none)) for i in range(len(SIGNALS))] for s in strata}
 
@@ -129,36 +140,36 @@ def calibrate(features: DataFrame, labels: DataFrame, risk: float = 0.03, delta:
         return F.greatest(*[F.when(cuts[i] <= BINS, F.col(s) - cuts[i]).otherwise(-BINS) for i, s in enumerate(SIGNALS)])
 
     table = spark.createDataFrame([(s, chosen[s]) for s in strata], "s string, cuts array<int>")
-    held = rows.where("good and not training")
-    own = held.join(F.broadcast(table), F.col("stratum") == F.col("s")).select("s", margin(F.col("cuts")).alias("margin"))
-    pooled = held.select(F.lit(POOLED).alias("s"), margin(F.array(*[F.lit(c) for c in chosen[POOLED]])).alias("margin"))
+    held = rows.where("good and not training").join(F.broadcast(table), F.col("stratum") == F.col("s")).select("s", margin(F.col("cuts")).alias("margin"))
     seen: dict[str, Counter] = {}
-    for r in own.unionByName(pooled).groupBy("s", "margin").count().collect():
+    for r in held.groupBy("s", "margin").count().collect():
         seen.setdefault(r["s"], Counter())[r["margin"]] += r["count"]
 
     certified: dict[str, list[int]] = {}
     for s in strata:
-        n, shift = sum(seen.get(s, {}).values()), None
-        for k in range(BINS, -1, -1):
-            errors = sum(c for m, c in seen.get(s, {}).items() if m >= k)
-            if n == 0 or at_most(errors, n, risk) > delta / len(strata):
-                break
-            shift = k
+        shift = certify(seen.get(s, Counter()), risk, delta / len(strata))
         if shift is not None:
             certified[s] = [c + shift if c <= BINS else c for c in chosen[s]]
-    off = [BINS + 1] * len(SIGNALS)
-    fallback = certified.get(POOLED, off)
-    return spark.createDataFrame([(s, certified.get(s, fallback)) for s in strata], "stratum string, cuts array<int>")
+    return spark.createDataFrame(sorted(certified.items()), "stratum string, cuts array<int>")
+
+
+def certify(margins: Counter, risk: float, delta: float) -> int | None:
+    """How much more lenient than chosen the cutoffs of a stratum must be: good held-out documents by their margin, tested from the most lenient shift on until a test fails."""
+    n, shift = margins.total(), None
+    for k in range(BINS, -1, -1):
+        errors = sum(c for m, c in margins.items() if m >= k)
+        if n == 0 or at_most(errors, n, risk) > delta:
+            break
+        shift = k
+    return shift
 
 
 def judge(features: DataFrame, cutoffs: DataFrame) -> DataFrame:
     """``features`` with ``base_failed`` and ``kept``."""
-    known = F.broadcast(cutoffs.where(F.col("stratum") != POOLED).select(F.col("stratum").alias("s"), "cuts"))  # a row for each stratum
-    other = F.broadcast(cutoffs.where(F.col("stratum") == POOLED).select(F.col("cuts").alias("other")))
-    rows = features.join(known, F.col("stratum") == F.col("s"), "left").join(other, F.lit(True), "left")
-    cuts = F.coalesce("cuts", "other")
-    rejected = F.exists(F.arrays_zip(F.array(*[F.col(s) for s in SIGNALS]).alias("bin"), cuts.alias("cut")), lambda x: x["bin"] >= x["cut"])
-    return rows.withColumn("base_failed", base_failed()).withColumn("kept", ~F.col("base_failed") & ~F.coalesce(rejected, F.lit(False))).drop("s", "cuts", "other")
+    known = F.broadcast(cutoffs.select(F.col("stratum").alias("s"), "cuts"))  # a row for each of at most MOST_STRATA strata
+    rows = features.join(known, F.col("stratum") == F.col("s"), "left")
+    rejected = F.exists(F.arrays_zip(F.array(*[F.col(s) for s in SIGNALS]).alias("bin"), F.col("cuts").alias("cut")), lambda x: x["bin"] >= x["cut"])
+    return rows.withColumn("base_failed", base_failed()).withColumn("kept", ~F.col("base_failed") & ~F.coalesce(rejected, F.lit(False))).drop("s", "cuts")
 
 
 def quality(docs: DataFrame, labels: DataFrame) -> DataFrame:
@@ -169,7 +180,8 @@ def quality(docs: DataFrame, labels: DataFrame) -> DataFrame:
 
 def keep_good(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """The rows of ``docs`` that are kept, their columns as they were; the text is measured in place, so it is not shuffled."""
-    cutoffs = calibrate(durable(measured(docs), "quality-features"), labels)
+    with Scratch() as tmp:
+        cutoffs = calibrate(tmp.durable(measured(docs), "quality-features"), labels)
     row = docs.select(F.struct(*docs.columns).alias("row"), F.coalesce(F.col("lang").cast("string"), F.lit("")).alias("stratum"), measures(F.col("text")).alias("m"))
     return judge(row.select("row", "stratum", "m.*"), cutoffs).where("kept").select("row.*")
 

@@ -31,7 +31,7 @@ def integer_vectors(vectors: DataFrame, id_col: str = "vec_id", vector_col: str
 
 def distinct_vectors(rows: DataFrame, most: int) -> DataFrame:
     """``cls, x, ids``: each distinct vector with the ``most`` smallest distinct ids that have it, each with its rows ``n``."""
-    order = Window.partitionBy("x").orderBy("vec_id")
+    order = Window.partitionBy("x").orderBy(F.asc_nulls_last("vec_id"))
     few = rows.groupBy("x", "vec_id").agg(F.count(F.lit(1)).alias("n")).withColumn("place", F.row_number().over(order)).where(F.col("place") <= most)
     return few.groupBy("x").agg(F.array_sort(F.collect_list(F.struct("vec_id", "n"))).alias("ids")).select(F.xxhash64("x").alias("cls"), "x", "ids")
 
@@ -50,7 +50,7 @@ def approximations(classes: DataFrame) -> tuple[DataFrame, list[tuple[int, int]]
 
 
 def candidates(file: DataFrame, grid: list[tuple[int, int]], queries: list[tuple[int, list[int]]], k: int) -> DataFrame:
-    """``query, cls, low, high``: bounds of the vectors that can be among the k best of a query, judged in each batch of the scan by itself."""
+    """``query, cls, low, high``: bounds of the vectors that can be among the k best of a query, judged against the k best lower bounds that the task has seen."""
     dims = len(grid)
     low, width = np.array([g[0] for g in grid], np.int64), np.array([g[1] for g in grid], np.int64)
     ids = np.array([q for q, _ in queries], np.int64)
@@ -61,6 +61,7 @@ def candidates(file: DataFrame, grid: list[tuple[int, int]], queries: list[tuple
 
     def scan(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         ids, points = sent.value
+        best = np.full((len(ids), k), np.iinfo(np.int64).min)  # of each query the k largest lower bounds so far
         for batch in batches:
             for at in range(0, len(batch), 2048):
                 part = batch.iloc[at : at + 2048]
@@ -76,11 +77,8 @@ def candidates(file: DataFrame, grid: list[tuple[int, int]], queries: list[tuple
                     base = np.einsum("md,qd->qm", start, p)
                     slack_up, slack_down = np.maximum(p, 0) @ (width - 1), np.minimum(p, 0) @ (width - 1)
                     least, most = base + slack_down[:, None], base + slack_up[:, None]
-                    if len(part) > k:
-                        kth = np.partition(least, len(part) - k, axis=1)[:, len(part) - k]
-                        i, j = np.nonzero(most >= kth[:, None])
-                    else:
-                        i, j = np.nonzero(np.ones_like(base, bool))
+                    best[q : q + 256] = np.partition(np.concatenate([best[q : q + 256], least], axis=1), -k, axis=1)[:, -k:]
+                    i, j = np.nonzero(most >= best[q : q + 256].min(axis=1)[:, None])
                     yield pd.DataFrame({"query": ids[q + i], "cls": cls[j], "low": least[i, j], "high": most[i, j]})
 
     return file.mapInPandas(scan, "query long, cls long, low long, high long")
@@ -96,7 +94,7 @@ def exact(pairs: DataFrame, classes: DataFrame) -> DataFrame:
 def top_k(vectors: DataFrame, is_query: F.Column, k: int = 10, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
     """``query_id, rank, vec_id, score``: the k largest inner products of every query, ties to the smaller id.
 
-    A row does not answer itself, nor does another row with its id. Fewer rows than k give all. Repeated rows answer,
+    A row does not answer itself, nor does another row with its id; rows without an id answer and come last among ties. Fewer rows than k give all. Repeated rows answer,
     and ask, once each, as in the SQL: the rows of a query's id are ranked together. Shorter vectors count as if zeros
     followed. Other columns are ignored.
     """
@@ -131,9 +129,9 @@ def top_k(vectors: DataFrame, is_query: F.Column, k: int = 10, id_col: str = "ve
     scores = first.unionByName(more)
 
     answers = scores.join(classes.select("cls", "ids"), "cls").select("query", "score", F.explode("ids").alias("id")).select("query", "score", "id.vec_id", "id.n")
-    answers = answers.withColumn("r", F.row_number().over(Window.partitionBy("query").orderBy(F.desc("score"), "vec_id"))).where(F.col("r") <= most).drop("r")
-    out = asking.join(answers, "query").where("vec_id <> query_id").withColumn("_", F.explode(F.expr(f"sequence(1, cast(least(n * asked, {k}) as int))")))
-    out = out.withColumn("rank", F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))).where(F.col("rank") <= k)
+    answers = answers.withColumn("r", F.row_number().over(Window.partitionBy("query").orderBy(F.desc("score"), F.asc_nulls_last("vec_id")))).where(F.col("r") <= most).drop("r")
+    out = asking.join(answers, "query").where(~F.col("vec_id").eqNullSafe(F.col("query_id"))).withColumn("_", F.explode(F.expr(f"sequence(1, cast(least(n * asked, {k}) as int))")))
+    out = out.withColumn("rank", F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), F.asc_nulls_last("vec_id")))).where(F.col("rank") <= k)
     return out.select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
 
 
@@ -145,7 +143,7 @@ ORACLE_OP5 = """
 WITH v AS (SELECT vec_id, list_transform(embedding, lambda x: CAST(floor(1024 * CAST(x AS DOUBLE)) AS BIGINT)) AS e FROM embeddings
            WHERE embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR isnan(x) OR isinf(x))) = 0),
 p AS (SELECT q.vec_id AS query_id, c.vec_id, CAST(list_sum(list_transform(range(1, least(len(q.e), len(c.e)) + 1), lambda i: q.e[i] * c.e[i])) AS BIGINT) AS score
-      FROM v q JOIN v c ON q.vec_id % 100 = 0 AND q.vec_id <> c.vec_id)
+      FROM v q JOIN v c ON q.vec_id % 100 = 0 AND q.vec_id IS DISTINCT FROM c.vec_id)
 SELECT query_id, CAST(r AS INTEGER) AS rank, vec_id, score
 FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS r FROM p) WHERE r <= 10
 """
