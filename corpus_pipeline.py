@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from twotier.llm import mixing, near_dups, packing, quality, suffix_dedup
-from twotier.llm.common import documents, durable
+from twotier.llm.common import Scratch, documents, durable
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -45,12 +45,17 @@ STAGES = [
     ("packing", packed_sequences),
 ]
 
-#: Certified thresholds, signatures, suffix order and the linear program have no form in SQL; tests compare each stage with a plain version.
+#: Certified thresholds, signatures, suffix order and the linear program have no form in SQL; tests/llm/test_stages.py holds every stage against a plain version.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The stages one after another; each result is a table, and goes when the next one is written."""
     docs = documents(spark, sf_dir)
-    for name, stage in STAGES:
-        docs = durable(stage(spark, docs, sf_dir), "stage-" + name.replace(" ", "-"))
-    return docs
+    with Scratch() as tmp:
+        for name, stage in STAGES[:-1]:
+            before, docs = docs, tmp.durable(stage(spark, docs, sf_dir), "stage-" + name.replace(" ", "-"))
+            if name != STAGES[0][0]:
+                tmp.drop(before)
+        name, stage = STAGES[-1]
+        return durable(stage(spark, docs, sf_dir), "stage-" + name)
