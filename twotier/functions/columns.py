@@ -34,6 +34,16 @@ def global_rank(df: DataFrame, hashed: str, *ties: str, out: str = "rank", bucke
     return ranked.withColumn(out, F.col("_k") + F.col("_offset")).drop("_bucket", "_k", "_offset")
 
 
+def rank_within(df: DataFrame, by: str, hashed: str, *ties: str, out: str = "rank", bucket_bits: int = 10) -> DataFrame:
+    """``df`` with its rank from 0 by (``hashed``, ties) among the rows of the same ``by``; a popular one is dealt into buckets, as in ``global_rank``."""
+    rows = df.withColumn("_bucket", F.shiftrightunsigned(hashed, BITS - bucket_bits).cast("int"))
+    counts = rows.groupBy(by, "_bucket").agg(F.count(F.lit(1)).alias("_n"))
+    before = Window.partitionBy(by).orderBy("_bucket").rowsBetween(Window.unboundedPreceding, -1)
+    offsets = counts.select(by, "_bucket", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_offset"))
+    ranked = rows.withColumn("_k", F.row_number().over(Window.partitionBy(by, "_bucket").orderBy(hashed, *ties)) - 1)
+    return ranked.join(offsets, [by, "_bucket"]).withColumn(out, F.col("_k") + F.col("_offset")).drop("_bucket", "_k", "_offset")
+
+
 def running_sum(df: DataFrame, hashed: str, weight: str, *ties: str, out: str = "before", bucket_bits: int = 10) -> DataFrame:
     """``df`` with the sum of ``weight`` over all rows before it by (``hashed``, ties), in the same way."""
     rows = df.withColumn("_bucket", F.shiftrightunsigned(hashed, BITS - bucket_bits).cast("int"))

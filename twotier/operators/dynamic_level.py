@@ -224,7 +224,8 @@ def replay(loads: DataFrame, start: DataFrame, components: DataFrame, theta: flo
             out.append((key[0], step, moved, max(ratios) / mean - 1 if mean else 0.0))
         return pd.DataFrame(out, columns=["replica", "step", "moved_groups", "imbalance"])
 
-    replicas = bounded(start.select("replica").distinct(), 1000, "replicas")
+    names = [(r["replica"],) for r in bounded(start.select("replica").distinct(), 1000, "replicas").collect()]
+    replicas = loads.sparkSession.createDataFrame(names, "replica int")
     each = loads.select("window", "group", F.col("load").cast("double").alias("load")).join(F.broadcast(replicas), F.lit(True))
     return start.select("replica", "group", "component").groupBy("replica").cogroup(each.groupBy("replica")).applyInPandas(run, "replica int, step int, moved_groups long, imbalance double")
 

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from twotier.functions.columns import global_rank, range_join, running_sum
+from twotier.functions.columns import global_rank, range_join, rank_within, running_sum
 from twotier.functions.hashing import INITIAL, stable_hash
 
 
@@ -15,6 +15,12 @@ def random_balanced(keys: DataFrame, n_groups: int, salt: str = INITIAL) -> Data
     return ranked.select("key", (F.col("rank") % n_groups).cast("int").alias("group"))
 
 
+def split_groups(assign: DataFrame, parts: int, salt: str = INITIAL) -> DataFrame:
+    """Every group in ``parts`` equal ones: a group's keys in hash order, dealt in turn; group g becomes g * parts and on."""
+    ranked = rank_within(assign.select("key", "group", stable_hash(F.col("key"), salt).alias("h")), "group", "h", "key")
+    return ranked.select("key", (F.col("group") * parts + F.col("rank") % parts).cast("int").alias("group"))
+
+
 def weight_balanced(keys: DataFrame, n_groups: int, weight: str = "weight", salt: str = INITIAL) -> DataFrame:
     """``key, group``: equal cuts of the running weight in hash order."""
     rows = running_sum(keys.withColumn("h", stable_hash(F.col("key"), salt)), "h", weight, "key")

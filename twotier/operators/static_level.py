@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import time
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -85,6 +85,23 @@ class StaticLevel:
                 break
         return best if c.keep_best else assign
 
+    def fit_levels(self, graph: DataFrame, keys: DataFrame, factors: tuple[int, ...]) -> list[DataFrame]:
+        """Coarse to fine: a run with few groups, each of which is then split, and so on; the table of every level.
+
+        With few groups almost every proposal finds one to be exchanged with, so communities settle early; a start with
+        all groups at once leaves most proposals without a counterpart. The product of the factors is the number of
+        groups; ``config.n_groups`` is not read.
+        """
+        out, n, start, history = [], 1, None, []
+        for factor in factors:
+            n *= factor
+            level = StaticLevel(self.objective, replace(self.config, n_groups=n))
+            start = level.fit(graph, keys, start if start is None else initial.split_groups(start, factor))
+            history += [{"groups": n} | step for step in level.history]
+            out.append(start)
+        self.history = history
+        return out
+
     def update(self, previous: DataFrame, graph: DataFrame, keys: DataFrame) -> DataFrame:
         """The periodic run: from the previous assignment, with new objects placed and vanished ones gone."""
         return self.fit(graph, keys, initial.warm_start(previous, keys, self.config.n_groups))

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import datetime as dt
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -11,12 +13,14 @@ from twotier.operators import graph, initial, measures, ring, simulators
 from twotier.operators.lookup import lookup
 from twotier.operators.objectives import EdgeCut, Fanout
 from twotier.operators.static_level import StaticConfig, StaticLevel
+from twotier.operators.two_level import TwoLevel
 from twotier.plans import queries as Q
 from twotier.plans.queries import query
 from twotier.sources import tables as T
 
 CUT = "2000-01-01"
-ROUNDS = 6
+#: Rounds of each level of a run from coarse to fine, or of a plain run.
+ROUNDS = 4
 
 
 def rows(spark: SparkSession, values: list[tuple], schema: str) -> DataFrame:
@@ -27,75 +31,128 @@ def optimise(edges: DataFrame, keys: DataFrame, groups: int, objective, rounds:
     return StaticLevel(objective, StaticConfig(groups, max_iter=rounds, participation=participation, **more)).fit(edges, keys)
 
 
+def levels(edges: DataFrame, keys: DataFrame, factors: tuple[int, ...], objective, rounds: int = ROUNDS, **more) -> list[DataFrame]:
+    """Coarse to fine; the table of every level."""
+    return StaticLevel(objective, StaticConfig(1, max_iter=rounds, participation=0.8, **more)).fit_levels(edges, keys, factors)
+
+
 def groups_to_components(spark, groups: int, n: int) -> DataFrame:
     return spark.range(groups).select(F.col("id").cast("int").alias("group"), (F.col("id") % n).cast("int").alias("component"))
 
 
 @query()
 def w2_locality_sweep(spark, d):
-    """Edge locality and balance against the number of groups, random and optimised."""
+    """Edge locality and balance against the number of groups, random and optimised, for documents and for customers."""
     out = []
-    edges, keys = T.saved(T.doc_friend(spark, d), "edges"), Q.docs(spark, d)
-    for n in (4, 16, 64):
-        start = T.saved(initial.random_balanced(keys, n), "assign")
-        kg = optimise(edges, keys, n, EdgeCut(), 5)
-        out.append((n, measures.edge_locality(edges, start).first()["locality"], measures.edge_locality(edges, kg).first()["locality"], measures.group_imbalance(kg).first()["imbalance"]))
-    return rows(spark, out, "groups int, random_locality double, locality double, imbalance double")
+    for name, edges, keys in (("documents", T.doc_friend(spark, d), Q.docs(spark, d)), ("customers", T.cust_friend(spark, d), Q.customers(spark, d))):
+        edges = T.saved(edges, "edges")
+        for kg, n in zip(levels(edges, keys, (4, 2, 2, 2, 2, 2), EdgeCut(), 3), (4, 8, 16, 32, 64, 128), strict=True):
+            start = T.saved(initial.random_balanced(keys, n), "assign")
+            out.append((name, n, measures.edge_locality(edges, start).first()["locality"], measures.edge_locality(edges, kg).first()["locality"], measures.group_imbalance(kg).first()["imbalance"]))
+            T.forget(start)
+    return rows(spark, out, "graph string, groups int, random_locality double, locality double, imbalance double")
 
 
 def weekly(spark, d, weeks: int = 4) -> list[DataFrame]:
     """Friendship graphs of customers as they stand at the cut and at the end of each week after it."""
-    return [T.saved(T.cust_friend(spark, d, 3, until=f"2000-{1 + 2 * w:02d}-01"), "week") for w in range(weeks + 1)]
+    first = dt.date.fromisoformat(CUT)
+    return [T.saved(T.cust_friend(spark, d, 3, until=str(first + dt.timedelta(weeks=w))), "week") for w in range(weeks + 1)]
 
 
 @query()
 def w4_locality_decay(spark, d):
-    """Locality of one frozen table on later graphs; new objects take the missing-key rule."""
+    """Locality of one frozen table on the graphs of the next four weeks; new objects take the missing-key rule."""
     graphs = weekly(spark, d)
-    kg = optimise(graphs[0], graph.keys_of(graphs[0]), 16, EdgeCut())
+    kg = levels(graphs[0], graph.keys_of(graphs[0]), (2, 2, 2, 2), EdgeCut())[-1]
     gc = groups_to_components(spark, 16, 16)
     out = []
     for w, g in enumerate(graphs):
         full = lookup(graph.keys_of(g), kg, gc, 16)
         out.append((w, measures.edge_locality(g, full).first()["locality"], full.where("not known").count()))
-    series = rows(spark, out, "period int, locality double, new_keys long")
-    return series.join(measures.slope(series, "period", "locality"), F.lit(True))
+    series = rows(spark, out, "week int, locality double, new_keys long")
+    return series.join(measures.slope(series, "week", "locality"), F.lit(True))
 
 
 @query()
 def w5_weekly_update(spark, d):
-    """Warm updates against cold runs: locality, balance and churn."""
-    graphs = weekly(spark, d, 2)
-    kg = optimise(graphs[0], graph.keys_of(graphs[0]), 16, EdgeCut(), 4)
+    """Four weekly warm updates against cold runs: locality, balance and churn."""
+    graphs = weekly(spark, d)
+    kg = levels(graphs[0], graph.keys_of(graphs[0]), (2, 2, 2, 2), EdgeCut())[-1]
     out = []
     for w, g in enumerate(graphs[1:], 1):
         keys = graph.keys_of(g)
-        warm = StaticLevel(EdgeCut(), StaticConfig(16, max_iter=2, participation=0.5, max_moved_fraction=0.05)).update(kg, g, keys)
-        cold = optimise(g, keys, 16, EdgeCut(), 4)
+        warm = StaticLevel(EdgeCut(), StaticConfig(16, max_iter=1, participation=0.5, max_moved_fraction=0.02)).update(kg, g, keys)
+        cold = optimise(g, keys, 16, EdgeCut(), 3)
         for name, new in (("warm", warm), ("cold", cold)):
             out.append((w, name, measures.edge_locality(g, new).first()["locality"], measures.group_imbalance(new).first()["imbalance"], measures.churn(kg, new).first()["churn"]))
+        T.forget(cold)
         kg = warm
-    return rows(spark, out, "period int, run string, locality double, imbalance double, churn double")
+    return rows(spark, out, "week int, run string, locality double, imbalance double, churn double")
+
+
+@query()
+def w18_run_cost(spark, d):
+    """Cost of a full run against an incremental one after a week: rounds, objects moved, seconds and locality."""
+    old, new = weekly(spark, d, 1)
+    first = StaticLevel(EdgeCut(), StaticConfig(16, max_iter=ROUNDS, participation=0.8))
+    kg = first.fit_levels(old, graph.keys_of(old), (2, 2, 2, 2))[-1]
+    full = StaticLevel(EdgeCut(), StaticConfig(16, max_iter=ROUNDS, participation=0.8))
+    warm = StaticLevel(EdgeCut(), StaticConfig(16, max_iter=2, participation=0.8))
+    found = [("full", full, full.fit_levels(new, graph.keys_of(new), (2, 2, 2, 2))[-1]), ("incremental", warm, warm.update(kg, new, graph.keys_of(new)))]
+    out = [(name, sum(h["iter"] > 0 for h in run.history), sum(h["moved"] for h in run.history), float(sum(h["seconds"] for h in run.history)), measures.edge_locality(new, table).first()["locality"], measures.churn(kg, table).first()["churn"]) for name, run, table in found]
+    return rows(spark, out, "run string, rounds int, moves long, seconds double, locality double, churn double")
+
+
+@query()
+def longer_run(spark, d):
+    """An exploratory run of few rounds against a longer one: score by round."""
+    edges = T.saved(T.doc_friend(spark, d), "edges")
+    out = []
+    for name, most in (("exploratory", 2), ("longer", 10)):
+        run = StaticLevel(EdgeCut(), StaticConfig(Q.G, max_iter=most, participation=0.8, tolerance=None))
+        run.fit(edges, Q.docs(spark, d))
+        out += [(name, h["iter"], h["moved"], h["score"]) for h in run.history]
+    return rows(spark, out, "run string, round int, moved long, locality double")
+
+
+def drawn(groups: int, test: int, salt: str = "47") -> list[int]:
+    """The groups under test, drawn by a hash that no other step uses."""
+    import hashlib
+
+    return sorted(sorted(range(groups), key=lambda g: hashlib.md5(f"{salt}:{g}".encode()).hexdigest())[:test])
 
 
 def arms(spark, d):
-    """The structured trace with two clusters: users of sampled groups at one, as many others at the other."""
+    """The structured trace with two clusters: users of groups drawn at random at one, as many others at the other. Halfway the table is updated, and both follow the new one."""
     edges, keys = T.saved(T.doc_friend(spark, d), "edges"), Q.docs(spark, d)
-    kg = optimise(edges, keys, 16, EdgeCut(), 5)
-    split = T.saved(Q.control_split(kg, [2, 7]), "arms")
+    old = levels(edges, keys, (2, 2, 2, 2), EdgeCut(), 3)[-1]
+    new = StaticLevel(EdgeCut(), StaticConfig(16, max_iter=1, participation=0.5, max_moved_fraction=0.02)).update(old, edges, keys)
     trace = T.trace_docs(spark, d).where("ts >= timestamp_ntz '2024-01-11 00:00:00' and ts < timestamp_ntz '2024-01-21 00:00:00'")
-    return trace.join(split, "user").withColumnRenamed("arm", "cluster")
+    out = None
+    for kg, when in ((old, "ts < timestamp_ntz '2024-01-16 00:00:00'"), (new, "ts >= timestamp_ntz '2024-01-16 00:00:00'")):
+        split = T.saved(Q.control_split(kg, drawn(16, 2)), "arms")
+        part = trace.where(when).join(split, "user").withColumnRenamed("arm", "cluster")
+        out = part if out is None else out.unionByName(part)
+    return out
 
 
 @query()
 def w6_test_control_miss(spark, d):
-    """Miss rate and modelled idle rate at a cluster with whole groups against one with other users, by day."""
+    """Miss rate and modelled idle rate at a cluster with whole groups against one with other users, by day; the table is updated on the sixth day."""
     trace = T.saved(arms(spark, d), "trace")
     by_day = simulators.miss_rates(simulators.miss_infinite(trace).withColumn("day", F.to_date("ts")), "cluster", "day")
     wide = simulators.modelled_idle(by_day).groupBy("day").pivot("cluster", ["test", "control"]).agg(F.first("miss_rate").alias("miss"), F.first("idle").alias("idle"))
     return wide.select("day", "test_miss", "control_miss", measures.r6(F.col("test_miss") / F.col("control_miss") - 1).alias("miss_change"), measures.r6(F.col("test_idle") - F.col("control_idle")).alias("idle_change"))
 
 
+@query()
+def w6_update_smoothness(spark, d):
+    """How the update in the middle of the test shows in the miss rates of either cluster."""
+    by_day = T.saved(simulators.miss_rates(simulators.miss_infinite(T.saved(arms(spark, d), "trace")).withColumn("day", F.to_date("ts")), "cluster", "day"), "series")
+    each = [measures.step_change(by_day.where(F.col("cluster") == c), "day", "miss_rate", dt.date(2024, 1, 16)).withColumn("cluster", F.lit(c)) for c in ("test", "control")]
+    return each[0].unionByName(each[1])
+
+
 @query()
 def w7_working_set(spark, d):
     sets = simulators.working_set(arms(spark, d)).groupBy("day").pivot("cluster", ["test", "control"]).agg(F.first("bytes"))
@@ -109,27 +166,28 @@ def friend_fetch(spark, d):
 
 @query()
 def w9_fanout_40(spark, d):
-    """40 servers: fanout and modelled latency of hash placement, of optimised groups, and of these with serial servers."""
-    edges, bip = friend_fetch(spark, d)
-    keys = graph.keys_of(edges)
-    hashed = keys.select("key", hash_group(F.col("key"), 40).alias("group"))
-    best = optimise(bip, keys, 40, Fanout(p=0.5), 8, min_gain=1e-6)
+    """40 servers: fanout and modelled latency of hash placement, of optimised groups, and of these with serial servers; of three logs."""
+    edges, friends = friend_fetch(spark, d)
     sample = T.latency_sample(spark, d)
     out = []
-    for name, kg, parallel in (("hash", hashed, True), ("optimised", best, True), ("optimised, serial servers", best, False), ("hash, serial servers", hashed, False)):
-        s = simulators.latency_summary(simulators.query_latency(bip, kg, sample, parallel=parallel)).first()
-        out.append((name, s["fanout"], s["mean_latency"], s["median"], s["p75"], s["p99"], measures.max_subrequest(bip, kg).first()["mean_max_subrequest"]))
-    return rows(spark, out, "placement string, fanout double, mean_latency double, median double, p75 double, p99 double, mean_max_subrequest double")
+    for log, bip, keys in (("friends of documents", friends, graph.keys_of(edges)), ("orders of parts", T.saved(T.order_part(spark, d), "edges"), Q.parts(spark, d)), ("customers of parts", T.saved(T.cust_part(spark, d), "edges"), Q.parts(spark, d))):
+        hashed = keys.select("key", hash_group(F.col("key"), 40).alias("group"))
+        best = levels(bip, keys, (2, 2, 2, 5), Fanout(p=0.5), 3, min_gain=1e-6)[-1]
+        for name, kg, parallel in (("hash", hashed, True), ("optimised", best, True), ("optimised, serial servers", best, False), ("hash, serial servers", hashed, False)):
+            s = simulators.latency_summary(simulators.query_latency(bip, kg, sample, parallel=parallel)).first()
+            out.append((log, name, s["fanout"], s["mean_latency"], s["median"], s["p75"], s["p99"], measures.max_subrequest(bip, kg).first()["mean_max_subrequest"]))
+    return rows(spark, out, "log string, placement string, fanout double, mean_latency double, median double, p75 double, p99 double, mean_max_subrequest double")
 
 
 @query()
 def w10_fanout_sweep(spark, d):
-    """Fanout against the number of groups for hash placement and for both objectives."""
+    """Fanout against the number of groups for hash placement and for both objectives, from 4 to 320 groups."""
     edges, bip = friend_fetch(spark, d)
     keys = graph.keys_of(edges)
-    out = []
-    for n in (4, 16, 64):
-        for name, kg in (("hash", keys.select("key", hash_group(F.col("key"), n).alias("group"))), ("edge cut", optimise(edges, keys, n, EdgeCut())), ("fanout", optimise(bip, keys, n, Fanout(p=0.5), min_gain=1e-6))):
+    counts, out = (4, 8, 40, 80, 160, 320), []
+    tables = {"edge cut": levels(edges, keys, (4, 2, 5, 2, 2, 2), EdgeCut(), 3), "fanout": levels(bip, keys, (4, 2, 5, 2, 2, 2), Fanout(p=0.5), 3, min_gain=1e-6)}
+    for i, n in enumerate(counts):
+        for name, kg in (("hash", keys.select("key", hash_group(F.col("key"), n).alias("group"))), *((k, t[i]) for k, t in tables.items())):
             out.append((n, name, round(measures.fanout(bip, kg).first()["fanout"], 6)))
     return rows(spark, out, "groups int, placement string, fanout double")
 
@@ -166,7 +224,7 @@ def w14_store_model(spark, d):
     """Modelled latency and CPU of a store before and after."""
     _, bip = friend_fetch(spark, d)
     keys = bip.select(F.col("record").alias("key")).distinct()
-    best = optimise(bip, keys, 40, Fanout(p=0.5), 6, min_gain=1e-6)
+    best = levels(bip, keys, (2, 2, 2, 5), Fanout(p=0.5), min_gain=1e-6)[-1]
     out = []
     for name, kg in (("hash", keys.select("key", hash_group(F.col("key"), 40).alias("group"))), ("optimised", best)):
         s, c = simulators.latency_summary(simulators.query_latency(bip, kg, T.latency_sample(spark, d))).first(), simulators.modelled_cpu(bip, kg).first()
@@ -181,40 +239,69 @@ def w15_delay_prob(spark, d):
 
 @query()
 def w16_weekly_rebalance(spark, d):
-    """Weeks of loads, three replicas decided each by itself; moves and balance of threshold-triggered shifts with memory."""
+    """All weeks of loads, three replicas decided each by itself; moves and balance of threshold-triggered shifts with memory."""
     loads = T.saved(dyn.group_load(T.weekly_part_load(spark, d), initial.random_balanced(Q.parts(spark, d), 320), by=("week",)), "loads")
-    weeks = [r["week"] for r in loads.select("week").distinct().orderBy("week").collect()]
-    out = []
+    first = loads.agg(F.min("week")).first()[0]
+    total = float(loads.where(F.col("week") == first).agg(F.sum("load")).first()[0])
+    groups = spark.range(320).select(F.col("id").cast("int").alias("group"))
+    start = None
     for replica in range(3):
-        first = loads.where(F.col("week") == weeks[0]).select("group", "load")
-        groups = spark.range(320).select(F.col("id").cast("int").alias("group"))
-        gc = T.saved(ring.rendezvous(groups, T.components(spark, 40), "group", f"17:{replica}"), "placed")
-        total = float(first.agg(F.sum("load")).first()[0])
-        memory = gc.select("group", "component", F.lit(0).alias("last_seen"))
-        for w, week in enumerate(weeks):
-            now = loads.where(F.col("week") == week).select("group", "load")
-            comps = T.components(spark, 40, [max(1, round(total / 40))] * 40)
-            new = T.saved(dyn.rebalance(gc, now, comps, theta=0.2, move_cost=0.02, memory=memory), "placed")
-            held = new.join(now, "group").groupBy("component").agg(F.sum("load").alias("load"))
-            moved = new.where("component <> previous").count()
-            out.append((replica, w, moved, measures.component_imbalance(held, comps).first()["imbalance"]))
-            memory = T.saved(memory.unionByName(new.where("component <> previous").select("group", F.col("previous").alias("component"), F.lit(w + 1).alias("last_seen"))), "memory")
-            gc = new.select("group", "component")
-    return rows(spark, out, "replica int, week int, moved_groups long, imbalance double")
+        one = ring.rendezvous(groups, T.components(spark, 40), "group", f"17:{replica}").withColumn("replica", F.lit(replica))
+        start = one if start is None else start.unionByName(one)
+    comps = T.components(spark, 40, [max(1, round(total / 40))] * 40)
+    out = dyn.replay(loads.withColumnRenamed("week", "window"), T.saved(start, "placed"), comps, theta=0.2, move_cost=0.02)
+    return out.select("replica", F.col("step").alias("week"), "moved_groups", measures.r6(F.col("imbalance")).alias("imbalance"))
 
 
-@query()
+def _sql_moved(how: str, old: str, new: str, of: str) -> str:
+    return f"SELECT '{how}' AS change, '{of}' AS method, round(avg(CASE WHEN x.component <> y.component THEN 1.0 ELSE 0.0 END), 6) AS moved_share FROM {old} x JOIN {new} y USING (id)"
+
+
+def _sql_owner(arc: str) -> str:
+    return f"(SELECT c_custkey AS id, component FROM customer JOIN {arc} ON {Q.H('17', 'c_custkey')} >= lo AND {Q.H('17', 'c_custkey')} < hi)"
+
+
+def _sql_winner(comps: str) -> str:
+    score = f"weight / -ln(({Q.H('17', "i || '@' || component")} + 1) / CAST(1152921504606846977 AS DOUBLE))"
+    return f"(SELECT id, component FROM (SELECT i AS id, component, row_number() OVER (PARTITION BY i ORDER BY {score} DESC, component) AS r FROM range(1000) t(i), {comps} WHERE weight > 0) WHERE r = 1)"
+
+
+@query(f"""WITH {Q.SUP}, lost AS (SELECT component, CASE WHEN component = 3 THEN 0 ELSE weight END AS weight FROM sup), half AS (SELECT component, CASE WHEN component = 5 THEN greatest(1, weight // 2) ELSE weight END AS weight FROM sup),
+{Q.sql_ring('sup', 'r0')}, {Q.sql_ring('lost', 'r1')}, {Q.sql_ring('half', 'r2')}
+{' UNION ALL '.join(_sql_moved(name, _sql_owner('r0'), _sql_owner(r), 'ring, users') + ' UNION ALL ' + _sql_moved(name, _sql_winner('sup'), _sql_winner(c), 'rendezvous, groups') for name, r, c in (('failure', 'r1', 'lost'), ('half weight', 'r2', 'half')))}""")
 def w17_ring_change(spark, d):
-    """Users and groups re-routed when a component fails or another's weight halves; by the ring and by rendezvous."""
-    comps = T.supplier_components(spark, d).where("component < 10")
+    """Users on the ring and groups by rendezvous, re-routed when a component fails or another's weight halves; all suppliers."""
+    comps = T.supplier_components(spark, d)
     lost = comps.withColumn("online", F.col("component") != 3)
     half = comps.withColumn("weight", F.when(F.col("component") == 5, F.greatest(F.lit(1), F.expr("weight div 2"))).otherwise(F.col("weight")))
-    users = Q.customers(spark, d)
-    out = []
+    users, groups = Q.customers(spark, d), spark.range(1000).select(F.col("id").cast("int").alias("group"))
+    out = None
     for name, changed in (("failure", lost), ("half weight", half)):
-        for how in (lambda c: ring.ring_lookup(users, ring.build_ring(c)).select(F.col("key").alias("group"), "component"), lambda c: ring.rendezvous(users.select(F.col("key").alias("group")), c, "group")):
-            out.append((name, measures.placement_churn(how(comps), how(changed)).first()["moved_share"]))
-    return rows(spark, [(n, ("ring", "rendezvous")[i % 2], s) for i, (n, s) in enumerate(out)], "change string, method string, moved_share double")
+        for method, how in (("ring, users", lambda c: ring.ring_lookup(users, ring.build_ring(c)).select(F.col("key").alias("group"), "component")), ("rendezvous, groups", lambda c: ring.rendezvous(groups, c, "group"))):
+            one = measures.placement_churn(how(comps), how(changed)).select(F.lit(name).alias("change"), F.lit(method).alias("method"), "moved_share")
+            out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query()
+def two_level_ratios(spark, d):
+    """Both levels composed, with 1, 4 and 8 groups for each of 40 components: balance of load and fanout of groups and of components, and again after loads have changed."""
+    bip = T.saved(T.order_part(spark, d), "edges")
+    log = T.load(spark, d, "lineitem").select(F.col("l_partkey").alias("key"), T.money(F.col("l_quantity")).alias("load"))
+    later = T.load(spark, d, "lineitem").select(F.col("l_partkey").alias("key"), T.money(F.col("l_extendedprice") / 1000).alias("load"))
+    out = []
+    for ratio, factors in ((1, (2, 2, 2, 5)), (4, (2, 2, 2, 5, 4)), (8, (2, 2, 2, 5, 8))):
+        both = TwoLevel(Fanout(p=0.5), T.components(spark, 40), ratio, {"max_iter": 2, "participation": 0.8, "min_gain": 1e-6}).fit(bip, Q.parts(spark, d), log, factors)
+        new = T.saved(dyn.group_load(later, both.key_group), "load")
+        for state in ("old loads", "new loads", "new loads, shifted"):
+            load = dyn.group_load(log, both.key_group) if state == "old loads" else new
+            moved = 0
+            if state.endswith("shifted"):
+                total = float(new.agg(F.sum("load")).first()[0])
+                moved = both.shift(new, T.components(spark, 40, [max(1, round(total / 40))] * 40), theta=0.02).count()
+            held = both.group_component.join(load, "group").groupBy("component").agg(F.sum("load").alias("load"))
+            out.append((ratio, state, measures.component_imbalance(held, T.components(spark, 40)).first()["imbalance"], moved, round(measures.fanout(bip, both.key_group).first()["fanout"], 6), round(measures.fanout(bip, both.key_group, both.group_component).first()["fanout"], 6)))
+    return rows(spark, out, "ratio int, state string, imbalance double, moved_groups int, group_fanout double, component_fanout double")
 
 
 @query()
