@@ -435,3 +435,15 @@ def drop_near_duplicates(docs: DataFrame) -> DataFrame:
 
 def op9_hamming_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(documents(spark, sf_dir))
+
+
+#: Sets joined on their shingles, and everything reachable from every document.
+ORACLE_OP9 = r"""
+WITH RECURSIVE d AS MATERIALIZED (SELECT row_number() OVER () AS rid, doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents),
+s AS MATERIALIZED (SELECT DISTINCT rid, md5(x) AS x FROM (SELECT rid, unnest(CASE WHEN len(w) < 5 THEN [array_to_string(w, ' ')] ELSE list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' ')) END) AS x FROM d WHERE len(w) > 0)),
+n AS MATERIALIZED (SELECT rid, count(*) AS n FROM s GROUP BY rid),
+e AS MATERIALIZED (SELECT a, b FROM (SELECT a.rid AS a, b.rid AS b, count(*) AS shared FROM s a JOIN s b ON a.x = b.x AND a.rid <> b.rid GROUP BY ALL) p JOIN n x ON x.rid = a JOIN n y ON y.rid = b WHERE 100 * shared >= 75 * (x.n + y.n - shared)),
+r AS (SELECT rid AS a, rid AS b FROM d UNION SELECT r.a, e.b FROM r JOIN e ON e.a = r.b),
+c AS (SELECT r.a AS rid, min(d.doc_id) AS component_id FROM r JOIN d ON d.rid = r.b GROUP BY r.a)
+SELECT doc_id, CAST(coalesce(n, 0) AS BIGINT) AS n_shingles, component_id, coalesce(doc_id = component_id, false) AS kept FROM d JOIN c USING (rid) LEFT JOIN n USING (rid)
+"""

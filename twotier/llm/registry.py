@@ -21,4 +21,10 @@ def queries():
 
 
 def oracle_sql():
-    return {"op5_approximation_file": vector_scan.ORACLE_OP5, "op10_mix_sources": mixing.ORACLE_OP10}
+    return {
+        "op1_shard_prefix_sums": sharding.ORACLE_OP1,
+        "op5_approximation_file": vector_scan.ORACLE_OP5,
+        "op7_repeated_spans": suffix_dedup.ORACLE_OP7,
+        "op9_hamming_join": near_dups.ORACLE_OP9,
+        "op10_mix_sources": mixing.ORACLE_OP10,
+    }

@@ -79,3 +79,25 @@ def op1_shard_prefix_sums(spark, sf_dir):
 
     out = assign_shards(documents(spark, sf_dir), 24)
     return out.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
+
+
+def _crc_table() -> list[int]:
+    """The byte table of the usual 32-bit cyclic redundancy check, from its polynomial."""
+    out = []
+    for c in range(256):
+        for _ in range(8):
+            c = c >> 1 ^ (0xEDB88320 if c & 1 else 0)
+        out.append(c)
+    return out
+
+
+#: All rows in the order of their hash, cut where the middle of a row passes an equal share of the bytes.
+ORACLE_OP1 = f"""
+WITH t AS (SELECT {_crc_table()}::BIGINT[] AS tab),
+d AS (SELECT doc_id, octet_length(encode(coalesce(text, ''))) + 8 AS size, list_prepend(4294967295::BIGINT, list_transform(regexp_extract_all(hex(encode(coalesce(text, ''))), '..'), lambda x: CAST('0x' || x AS BIGINT))) AS bytes FROM documents),
+c AS MATERIALIZED (SELECT doc_id, CAST(size AS BIGINT) AS size, xor(list_reduce(bytes, lambda c, x: xor(c >> 8, tab[(xor(c, x) & 255) + 1])), 4294967295::BIGINT) AS text_crc32 FROM d, t),
+h AS (SELECT *, ('0x' || substr(md5(coalesce(CAST(doc_id AS VARCHAR), '') || ':' || size || ':' || text_crc32), 1, 15))::BIGINT AS h FROM c),
+o AS (SELECT *, row_number() OVER w - 1 AS r, coalesce(sum(size) OVER (w ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS start, sum(size) OVER () AS total FROM h WINDOW w AS (ORDER BY h, doc_id NULLS FIRST, size, text_crc32)),
+s AS (SELECT *, CAST(least(23, ((2 * start + size) * 24) // (2 * total)) AS INTEGER) AS shard FROM o)
+SELECT doc_id, size, text_crc32, 'bytes' AS law, shard, CAST(r - min(r) OVER (PARTITION BY shard) AS BIGINT) AS slot, CAST(NULL AS INTEGER) AS grown_shard FROM s
+"""

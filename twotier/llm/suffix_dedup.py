@@ -409,3 +409,19 @@ def cut_repeats(docs: DataFrame, least: int = 1) -> DataFrame:
 
 def op7_repeated_spans(spark, sf_dir):
     return digest(documents(spark, sf_dir))
+
+
+#: Every window by itself, counted by its md5; texts are cut into pieces of 1,000 windows, as substrings far into a long text are slow.
+ORACLE_OP7 = """
+WITH d AS MATERIALIZED (SELECT row_number() OVER () AS rid, doc_id, hex(encode(coalesce(text, ''))) AS x, CAST(octet_length(encode(coalesce(text, ''))) AS BIGINT) AS n FROM documents),
+p AS MATERIALIZED (SELECT rid, n, c, substr(x, 2000 * c + 1, 2398) AS y FROM (SELECT rid, n, x, unnest(range((n + 800) // 1000)) AS c FROM d WHERE n >= 200)),
+w AS MATERIALIZED (SELECT rid, 1000 * c + i AS pos, md5(substr(y, 2 * i + 1, 400)) AS m FROM (SELECT rid, c, y, unnest(range(least(1000, n - 199 - 1000 * c))) AS i FROM p)),
+g AS (SELECT rid, pos FROM w WHERE m IN (SELECT m FROM w GROUP BY m HAVING count(*) > 1)),
+i AS (SELECT rid, pos, sum(fresh) OVER (PARTITION BY rid ORDER BY pos) AS island FROM (SELECT rid, pos, CASE WHEN pos <= lag(pos) OVER (PARTITION BY rid ORDER BY pos) + 200 THEN 0 ELSE 1 END AS fresh FROM g)),
+s AS MATERIALIZED (SELECT rid, min(pos) AS a, max(pos) + 200 AS b FROM i GROUP BY rid, island),
+k AS (SELECT rid, a, coalesce(lag(b) OVER (PARTITION BY rid ORDER BY a), 0) AS since FROM s),
+j AS (SELECT k.rid, string_agg(substr(x, 2 * since + 1, 2 * (a - since)), '' ORDER BY a) AS lead FROM k JOIN d USING (rid) GROUP BY k.rid),
+t AS (SELECT rid, sum(b - a) AS removed, count(*) AS spans, max(b) AS last FROM s GROUP BY rid)
+SELECT doc_id, n AS n_bytes, CAST(coalesce(removed, 0) AS BIGINT) AS n_removed, CAST(coalesce(spans, 0) AS BIGINT) AS n_spans, sha256(unhex(coalesce(lead, '') || substr(x, 2 * coalesce(last, 0) + 1))) AS kept_sha256
+FROM d LEFT JOIN t USING (rid) LEFT JOIN j USING (rid)
+"""
