@@ -138,3 +138,18 @@ def test_two_levels_shift_groups_not_objects(spark):
     moves = both.shift(spark.createDataFrame([(g, 8.0 if g < 7 else 30.0) for g in range(8)], "group int, load double"), T.components(spark, 2, [50, 50]), theta=0.05)
     after = {r["key"]: r for r in both.lookup(keys).collect()}
     assert moves.count() >= 1 and all(after[r["key"]]["group"] == r["group"] for r in before)
+
+
+def test_large_groups_are_paired_in_parts(spark, monkeypatch):
+    from twotier.operators import graph
+
+    rows = spark.createDataFrame([(0, m) for m in range(30)] + [(1, m) for m in range(5)], "query long, record long")
+    want = sorted((a, b, 2 if b < 5 else 1) for a in range(30) for b in range(a + 1, 30))
+    monkeypatch.setattr(graph, "PAIR_BLOCK", 7)
+    assert sorted(map(tuple, graph.co_access_graph(rows).collect())) == want
+
+
+def test_sketched_percentiles_are_near(spark):
+    rows = spark.range(1000).select(F.col("id").cast("double").alias("latency"), F.lit(1).alias("fanout"))
+    exact, near = simulators.latency_summary(rows).first(), simulators.latency_summary(rows, exact=False).first()
+    assert all(abs(exact[k] - near[k]) < 2 for k in ("median", "p75", "p99"))

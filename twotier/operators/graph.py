@@ -34,13 +34,29 @@ def neighbour_queries(edges: DataFrame) -> DataFrame:
     return symmetric(edges).select(F.col("src").alias("query"), F.col("dst").alias("record"))
 
 
+#: Members of one group that a task pairs at once.
+PAIR_BLOCK = 2048
+
+
+def pairs_within(rows: DataFrame, group: str, member: str) -> DataFrame:
+    """``src < dst`` of every two distinct members of a group (``rows`` has each once), a row for each group that holds both.
+
+    The pairs grow with the square of a group, and all of them are asked for; a large group is dealt into parts, and two
+    parts at a time meet in a task, so none has to pair more than ``2 * PAIR_BLOCK`` members.
+    """
+    large = rows.groupBy(group).agg(F.count(F.lit(1)).alias("_n")).where(F.col("_n") > PAIR_BLOCK).select(group, F.expr(f"cast((_n + {PAIR_BLOCK - 1}) div {PAIR_BLOCK} as int)").alias("_parts"))
+    dealt = rows.select(group, member).join(large, group, "left").withColumn("_parts", F.coalesce("_parts", F.lit(1)))
+    dealt = dealt.withColumn("_part", F.pmod(F.xxhash64(member), F.col("_parts")).cast("int")).withColumn("_other", F.explode(F.expr("sequence(0, _parts - 1)")))
+    one = dealt.select(group, F.least("_part", "_other").alias("_lo"), F.greatest("_part", "_other").alias("_hi"), F.col("_part").alias("_p"), F.col(member).alias("src"))
+    two = one.select(group, "_lo", "_hi", F.col("_p").alias("_q"), F.col("src").alias("dst"))
+    return one.join(two, [group, "_lo", "_hi"]).where("src < dst and (_lo = _hi or _p <> _q)").select("src", "dst")
+
+
 def co_access_graph(bip: DataFrame, min_shared: int = 1, max_degree: int | None = None) -> DataFrame:
-    """Records joined by the number of queries that read both. ``max_degree`` leaves out queries of more records, whose pairs grow with its square."""
+    """Records joined by the number of queries that read both. ``max_degree`` leaves out queries of more records, whose pairs grow with its square; without it all take part."""
     if max_degree:
         bip = bip.join(bip.groupBy("query").count().where(F.col("count") <= max_degree).select("query"), "query", "left_semi")
-    other = bip.select("query", F.col("record").alias("dst"))
-    pairs = bip.select("query", F.col("record").alias("src")).join(other, "query").where("src < dst")
-    return pairs.groupBy("src", "dst").agg(F.count(F.lit(1)).alias("w")).where(F.col("w") >= min_shared)
+    return pairs_within(bip, "query", "record").groupBy("src", "dst").agg(F.count(F.lit(1)).alias("w")).where(F.col("w") >= min_shared)
 
 
 def collapse_queries(bip: DataFrame) -> DataFrame:

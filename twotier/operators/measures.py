@@ -6,7 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from twotier.functions.hashing import missing_group
-from twotier.operators.graph import symmetric
+from twotier.operators.graph import pairs_within, symmetric
 
 
 def r6(x: Column) -> Column:
@@ -152,7 +152,7 @@ def two_call_quantiles(samples: DataFrame, quantiles: list[float]) -> DataFrame:
 def friend_given_coaccess(trace: DataFrame, edges: DataFrame, n_users: int) -> DataFrame:
     """Chance that two users who read the same record are friends, and how many times that of a random pair."""
     reads = trace.select("user", "record").distinct()
-    pairs = reads.select("record", F.col("user").alias("src")).join(reads.select("record", F.col("user").alias("dst")), "record").where("src < dst").groupBy("src", "dst").agg(F.count(F.lit(1)).alias("n"))
+    pairs = pairs_within(reads, "record", "user").groupBy("src", "dst").agg(F.count(F.lit(1)).alias("n"))
     friends = edges.select("src", "dst", F.lit(1).alias("f"))
     hit = pairs.join(friends, ["src", "dst"], "left").agg(F.sum("n").alias("coaccess_pairs"), F.sum(F.when(F.col("f").isNotNull(), F.col("n")).otherwise(0)).alias("friend_pairs"))
     density = edges.agg((F.count(F.lit(1)) / F.lit(n_users * (n_users - 1) / 2)).alias("density"))

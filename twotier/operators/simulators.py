@@ -127,8 +127,13 @@ def query_latency(bip: DataFrame, key_group: DataFrame, sample: DataFrame, paral
     return rows.groupBy("query").agg(F.count(F.lit(1)).alias("fanout"), F.max("call").alias("latency"))
 
 
-def latency_summary(latencies: DataFrame) -> DataFrame:
-    return latencies.agg(r6(F.avg("latency")).alias("mean_latency"), r6(F.percentile("latency", F.lit(0.5))).alias("median"), r6(F.percentile("latency", F.lit(0.75))).alias("p75"), r6(F.percentile("latency", F.lit(0.99))).alias("p99"), r6(F.avg("fanout")).alias("fanout"))
+def latency_summary(latencies: DataFrame, exact: bool = True) -> DataFrame:
+    """Exact percentiles keep every distinct value in one buffer; without ``exact`` they come from sketches of fixed size."""
+
+    def at(share: float):
+        return r6(F.percentile("latency", F.lit(share)) if exact else F.percentile_approx("latency", F.lit(share), F.lit(10_000)))
+
+    return latencies.agg(r6(F.avg("latency")).alias("mean_latency"), at(0.5).alias("median"), at(0.75).alias("p75"), at(0.99).alias("p99"), r6(F.avg("fanout")).alias("fanout"))
 
 
 def latency_cdf(latencies: DataFrame, step: float) -> DataFrame:
