@@ -32,7 +32,7 @@ from twotier.llm.common import Scratch, documents, durable, maybe_in
 #: Bytes of a window, and of the strings by which windows are dealt: each next size splits the values that have too many runs.
 LENGTH, GRAMS = 200, (50, 150, 190, 200)
 #: Bytes of a text hashed at once, distinct runs of a value that one task puts in suffix order.
-SLICE, ORDERED = 1 << 22, 2000
+SLICE, ORDERED = 1 << 22, 250
 
 _B1, _B2 = 0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F
 _M1, _M2 = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
@@ -183,14 +183,18 @@ _RUN = "doc long, tag int, value long, content long, proof long, start int, wind
 
 
 def content_runs(docs: DataFrame) -> DataFrame:
+    def of(docs_: np.ndarray, tags: np.ndarray, raws: list[bytes]) -> pd.DataFrame:
+        found = [runs_of(np.frombuffer(r, np.uint8)) for r in raws]
+        times = [len(x[0]) for x in found]
+        proof = np.concatenate([np.array(proofs(r, f[2], f[3]), np.uint64) for r, f in zip(raws, found, strict=True)])
+        mini, content, start, n = (np.concatenate(x) for x in zip(*found, strict=True))
+        return pd.DataFrame({"doc": np.repeat(docs_, times), "tag": np.repeat(tags, times), "value": mini.view(np.int64), "content": content.view(np.int64), "proof": proof.view(np.int64), "start": start.astype(np.int32), "windows": n.astype(np.int32), "n": np.ones(len(start), np.int64)})
+
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
-            raws = [(t or "").encode("utf-8", "replace") for t in batch["text"]]
-            found = [runs_of(np.frombuffer(r, np.uint8)) for r in raws]
-            times = [len(x[0]) for x in found]
-            proof = np.array([x for r, f in zip(raws, found, strict=True) for x in proofs(r, f[2], f[3])], np.uint64)
-            mini, content, start, n = (np.concatenate(x) for x in zip(*found, strict=True)) if found else (np.empty(0, np.uint64),) * 4
-            yield pd.DataFrame({"doc": np.repeat(batch["doc"].to_numpy(), times), "tag": np.repeat(batch["tag"].to_numpy(), times), "value": mini.view(np.int64), "content": content.view(np.int64), "proof": proof.view(np.int64), "start": start.astype(np.int32), "windows": n.astype(np.int32), "n": np.ones(len(start), np.int64)})
+            for at in range(0, len(batch), 256):  # runs take several times the memory of their texts
+                part = batch.iloc[at : at + 256]
+                yield of(part["doc"].to_numpy(), part["tag"].to_numpy(), [(t or "").encode("utf-8", "replace") for t in part["text"]])
 
     return docs.select("doc", "tag", "text").mapInPandas(run, _RUN)
 
