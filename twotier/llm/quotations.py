@@ -26,79 +26,85 @@ _ATTRIBUTION = r"^(?:on .{1,200} wrote|am .{1,200} schrieb.{0,80}|le .{1,200} a
 
 
 def passages(messages: DataFrame) -> DataFrame:
-    """``conv_id, turn, part, level, body, hash, sure, run, sure_run`` of every line.
+    """``conv_id, turn, message, part, level, body, hash, sure, run, sure_run`` of every line.
 
-    Its quote level, what it says, the hash of that, normalised (null where nothing is left), whether that is long
+    A hash of the whole text, which tells messages of one turn apart, the line's quote level, what it says, the hash of that, normalised (null where nothing is left), whether that is long
     enough to identify its source anywhere, and the same for the run of lines that it is in. White space is not
     hashed, as lines may be broken with or without it.
     """
-    lines = messages.select("conv_id", "turn", F.split(F.coalesce("text", F.lit("")), r"\r?\n").alias("lines"))
+    lines = messages.select("conv_id", "turn", F.xxhash64("text").alias("message"), F.split(F.coalesce("text", F.lit("")), r"\r?\n").alias("lines"))
     body = F.transform("lines", lambda x: F.regexp_replace(x, _QUOTE, ""))
     level = F.transform("lines", lambda x: F.length(F.regexp_replace(F.regexp_extract(x, _QUOTE, 0), "[^>]", "")))
-    rows = lines.select("conv_id", "turn", body.alias("body"), level.alias("level"))
+    rows = lines.select("conv_id", "turn", "message", body.alias("body"), level.alias("level"))
     norm = F.transform("body", lambda x: F.trim(F.regexp_replace(F.lower(x), r"[^\p{L}\p{N}]+", " ")))
     rows = rows.select("*", norm.alias("norm"), F.transform("body", lambda x: F.lower(F.trim(x)).rlike(_ATTRIBUTION)).alias("named"))
-    rows = rows.select("conv_id", "turn", F.arrays_zip("level", "body", "norm", "named").alias("s"))
+    rows = rows.select("conv_id", "turn", "message", F.arrays_zip("level", "body", "norm", "named").alias("s"))
     alone = "(s[{0}].norm = '' or s[{0}].named)"
     starts = f"filter(sequence(1, size(s)), i -> i = 1 or s[i - 2].level <> s[i - 1].level or {alone.format('i - 1')} or {alone.format('i - 2')})"
     rows = rows.withColumn("starts", F.expr(starts))
     runs = "zip_with(starts, concat(slice(starts, 2, size(starts)), array(size(s) + 1)), (a, b) -> named_struct('at', a, 'lines', slice(s, a, b - a)))"
-    rows = rows.select("conv_id", "turn", F.explode(F.expr(runs)).alias("r"))
-    rows = rows.select("conv_id", "turn", "r", F.array_join(F.transform("r.lines", lambda x: x["norm"]), " ").alias("all"))
-    rows = rows.select("conv_id", "turn", F.col("r.at").alias("at"), "all", F.posexplode("r.lines").alias("k", "x"))
+    rows = rows.select("conv_id", "turn", "message", F.explode(F.expr(runs)).alias("r"))
+    rows = rows.select("conv_id", "turn", "message", "r", F.array_join(F.transform("r.lines", lambda x: x["norm"]), " ").alias("all"))
+    rows = rows.select("conv_id", "turn", "message", F.col("r.at").alias("at"), "all", F.posexplode("r.lines").alias("k", "x"))
 
     def told(norm: Column) -> Column:
         return F.when(norm != "", F.xxhash64(F.replace(norm, F.lit(" "), F.lit(""))))
 
     return rows.select(
-        "conv_id", "turn", (F.col("at") - 1 + F.col("k")).alias("part"), "x.level", "x.body", told(F.col("x.norm")).alias("hash"),
+        "conv_id", "turn", "message", (F.col("at") - 1 + F.col("k")).alias("part"), "x.level", "x.body", told(F.col("x.norm")).alias("hash"),
         (F.length("x.norm") >= LEAST).alias("sure"), told(F.col("all")).alias("run"), (F.length("all") >= LEAST).alias("sure_run"),
     )
 
 
 def links(parts: DataFrame) -> DataFrame:
-    """``conv_id, turn, parent_conv, parent_turn, quotes, found``: for each message with quotes, the source most of its outermost quotes lead to (long ones count first; ties: the latest; null: none found)."""
+    """``conv_id, turn, message, parent_conv, parent_turn, quotes, found``: for each message with quotes, the source most of its outermost quotes lead to (long ones count first; ties: the latest; null: none found)."""
     parts = parts.where("hash is not null")
     own, quotes = parts.where("level = 0"), parts.where("level > 0")
-    line, run = ["conv_id", "turn", "hash", "sure"], ["conv_id", "turn", F.col("run").alias("hash"), F.col("sure_run").alias("sure")]
-    held = own.select(*line).unionByName(own.where("run <> hash").select(*run)).groupBy("conv_id", "turn", "hash").agg(F.max("sure").alias("sure"))
-    asked = quotes.select(*line).unionByName(quotes.where("run <> hash").select(*run)).groupBy("conv_id", "turn", "hash").agg(F.max("sure").alias("sure"))
+    who = ["conv_id", "turn", "message"]
+    line, run = ["hash", "sure"], [F.col("run").alias("hash"), F.col("sure_run").alias("sure")]
+    held = own.select("conv_id", "turn", *line).unionByName(own.where("run <> hash").select("conv_id", "turn", *run)).groupBy("conv_id", "turn", "hash").agg(F.max("sure").alias("sure"))
+    asked = quotes.select(*who, *line).unionByName(quotes.where("run <> hash").select(*who, *run)).groupBy(*who, "hash").agg(F.max("sure").alias("sure"))
     kind = dict(parts.dtypes)["turn"]
-    both = held.withColumns({"source": F.col("turn"), "asks": F.lit(False)}).unionByName(asked.withColumns({"source": F.lit(None).cast(kind), "asks": F.lit(True)}))
-    earlier = Window.partitionBy("conv_id", "hash").orderBy("turn").rangeBetween(Window.unboundedPreceding, -1)
-    near = both.withColumn("near", F.max("source").over(earlier)).where("asks").select("conv_id", "turn", "hash", "sure", "near")
+    both = held.withColumns({"message": F.lit(None).cast("long"), "source": F.col("turn"), "asks": F.lit(False)}).unionByName(asked.withColumns({"source": F.lit(None).cast(kind), "asks": F.lit(True)}))
+    both = durable(both.withColumn("block", F.expr(f"turn div {BLOCK}")), "quote-passages")
+    # The latest source before a turn: in its block of turns, or else the last one of the blocks before, so that a passage of a long conversation is in no one task.
+    last = both.where("not asks").groupBy("conv_id", "hash", "block").agg(F.max("source").alias("top"))
+    blocks = both.where("asks").select("conv_id", "hash", "block").distinct().join(last, ["conv_id", "hash", "block"], "full_outer")
+    blocks = blocks.withColumn("before", F.max("top").over(Window.partitionBy("conv_id", "hash").orderBy("block").rowsBetween(Window.unboundedPreceding, -1))).drop("top")
+    earlier = Window.partitionBy("conv_id", "hash", "block").orderBy("turn").rangeBetween(Window.unboundedPreceding, -1)
+    near = both.withColumn("inside", F.max("source").over(earlier)).where("asks").join(blocks, ["conv_id", "hash", "block"]).select(*who, "hash", "sure", F.coalesce("inside", "before").alias("near"))
     # The first source in each of the first two conversations: one of them is another one.
     place = F.row_number().over(Window.partitionBy("hash").orderBy("conv_id"))
     firsts = held.where("sure").groupBy("hash", "conv_id").agg(F.min("turn").alias("turn")).withColumn("place", place).where("place <= 2")
     firsts = firsts.groupBy("hash").agg(F.min(F.struct("conv_id", "turn")).alias("one"), F.max(F.struct("conv_id", "turn")).alias("two"))
     other = F.when(F.col("one.conv_id") != F.col("conv_id"), F.col("one")).when(F.col("two.conv_id") != F.col("conv_id"), F.col("two"))
-    far = near.where("near is null and sure").join(firsts, "hash").select("conv_id", "turn", "hash", other.alias("far"))
-    led = near.where("near is not null").select("conv_id", "turn", "hash", "near", F.lit(None).cast(dict(far.dtypes)["far"]).alias("far")).unionByName(far.where("far is not null").withColumn("near", F.lit(None).cast(kind)), allowMissingColumns=True)
+    far = near.where("near is null and sure").join(firsts, "hash").select(*who, "hash", other.alias("far"))
+    led = near.where("near is not null").select(*who, "hash", "near", F.lit(None).cast(dict(far.dtypes)["far"]).alias("far")).unionByName(far.where("far is not null").withColumn("near", F.lit(None).cast(kind)), allowMissingColumns=True)
     led = durable(led, "quote-sources")
     # A line is led by itself or by a run that it is in; of several runs, as near in the conversation.
-    lines = quotes.groupBy("conv_id", "turn", "hash", "run").agg(F.min("level").alias("level"), F.max("sure").alias("sure"), F.max("sure_run").alias("sure_run"))
-    lines = lines.join(led, ["conv_id", "turn", "hash"], "left").join(led.select("conv_id", "turn", F.col("hash").alias("run"), F.col("near").alias("run_near"), F.col("far").alias("run_far")), ["conv_id", "turn", "run"], "left")
-    lines = lines.groupBy("conv_id", "turn", "hash").agg(F.min("level").alias("level"), F.max("sure").alias("sure"), F.max("near").alias("near"), F.max(F.when(F.col("sure_run"), F.col("run_near"))).alias("run_near"), F.min("far").alias("far"), F.min("run_far").alias("run_far"))
+    lines = quotes.groupBy(*who, "hash", "run").agg(F.min("level").alias("level"), F.max("sure").alias("sure"), F.max("sure_run").alias("sure_run"))
+    lines = lines.join(led, [*who, "hash"], "left").join(led.select(*who, F.col("hash").alias("run"), F.col("near").alias("run_near"), F.col("far").alias("run_far")), [*who, "run"], "left")
+    lines = lines.groupBy(*who, "hash").agg(F.min("level").alias("level"), F.max("sure").alias("sure"), F.max("near").alias("near"), F.max(F.when(F.col("sure_run"), F.col("run_near"))).alias("run_near"), F.min("far").alias("far"), F.min("run_far").alias("run_far"))
     # What a long run leads to comes before what a short line does.
     near = F.when(F.col("sure"), F.coalesce("near", "run_near")).otherwise(F.coalesce("run_near", "near"))
     long = F.col("sure") | F.col("run_near").isNotNull() | F.col("run_far").isNotNull()
-    lines = lines.select("conv_id", "turn", "level", long.alias("sure"), near.alias("near"), F.coalesce("far", "run_far").alias("far"))
+    lines = lines.select(*who, "level", long.alias("sure"), near.alias("near"), F.coalesce("far", "run_far").alias("far"))
     inside = F.col("near").isNotNull()
-    named = lines.select("conv_id", "turn", "level", "sure", F.when(inside, F.col("conv_id")).otherwise(F.col("far.conv_id")).alias("pc"), F.when(inside, F.col("near")).otherwise(F.col("far.turn")).alias("pt"))
-    votes = named.groupBy("conv_id", "turn", "pc", "pt").agg(F.count(F.lit(1)).alias("n"), F.count_if("sure").alias("long"), F.min("level").alias("level"))
+    named = lines.select(*who, "level", "sure", F.when(inside, F.col("conv_id")).otherwise(F.col("far.conv_id")).alias("pc"), F.when(inside, F.col("near")).otherwise(F.col("far.turn")).alias("pt"))
+    votes = named.groupBy(*who, "pc", "pt").agg(F.count(F.lit(1)).alias("n"), F.count_if("sure").alias("long"), F.min("level").alias("level"))
     best = F.max(F.struct((-F.when(F.col("pt").isNull(), 1 << 20).otherwise(F.col("level"))).alias("near"), "long", "n", "pt", "pc"))
-    out = votes.groupBy("conv_id", "turn").agg(best.alias("b"), F.sum("n").alias("quotes"), F.sum(F.when(F.col("pt").isNotNull(), F.col("n")).otherwise(0)).alias("found"))
-    return out.select("conv_id", "turn", F.col("b.pc").alias("parent_conv"), F.col("b.pt").alias("parent_turn"), "quotes", "found")
+    out = votes.groupBy(*who).agg(best.alias("b"), F.sum("n").alias("quotes"), F.sum(F.when(F.col("pt").isNotNull(), F.col("n")).otherwise(0)).alias("found"))
+    return out.select(*who, F.col("b.pc").alias("parent_conv"), F.col("b.pt").alias("parent_turn"), "quotes", "found")
 
 
 def threads(messages: DataFrame, found: DataFrame) -> DataFrame:
-    """``conv_id, turn, root`` for every message with a parent in its conversation, by pointer doubling: after k rounds a pointer spans 2 ** k replies."""
-    now = found.where("parent_conv = conv_id").select("conv_id", "turn", F.col("parent_turn").alias("root"))
+    """``conv_id, turn, message, root`` for every message with a parent in its conversation, by pointer doubling: after k rounds a pointer spans 2 ** k replies. Of several messages of one turn the earliest root leads on."""
+    now = found.where("parent_conv = conv_id").select("conv_id", "turn", "message", F.col("parent_turn").alias("root"))
     now = durable(now, "reply-roots")
     while True:
-        up = now.select(F.col("conv_id").alias("c"), F.col("turn").alias("t"), F.col("root").alias("next"))
+        up = now.groupBy(F.col("conv_id").alias("c"), F.col("turn").alias("t")).agg(F.min("root").alias("next"))
         step = now.join(up, (F.col("conv_id") == F.col("c")) & (F.col("root") == F.col("t")), "left")
-        after = durable(step.select("conv_id", "turn", F.coalesce("next", "root").alias("root"), F.col("next").isNotNull().alias("moved")), "reply-roots")
+        after = durable(step.select("conv_id", "turn", "message", F.coalesce("next", "root").alias("root"), F.col("next").isNotNull().alias("moved")), "reply-roots")
         now = after.drop("moved")
         if after.where("moved").isEmpty():
             return now
@@ -110,7 +116,7 @@ def format_conversations(messages: DataFrame) -> DataFrame:
     ``text`` has no quoted lines and no attribution before one; lines are kept as they were, outer white space goes. A
     null text is empty. A message without (resolved) quotes starts its own thread, so a conversation without quotes
     keeps its turns' order. Messages with a null conversation or turn cannot be linked and come in the order of their
-    turns, nulls first. Repeated rows stand next to each other.
+    turns, nulls first. Repeated rows stand next to each other; different messages of one turn have quotes of their own.
     """
     parts = durable(passages(messages), "quote-parts")
     found = durable(links(parts.where("conv_id is not null and turn is not null")), "quote-links")
@@ -119,11 +125,11 @@ def format_conversations(messages: DataFrame) -> DataFrame:
     # Own text: quoted lines go, and an attribution that a quoted line follows.
     lines = F.split(F.coalesce("text", F.lit("")), r"\r?\n")
     is_quote = F.transform(lines, lambda x: x.rlike(_QUOTE))
-    rows = messages.select("conv_id", "turn", "role", lines.alias("lines"), is_quote.alias("q"))
+    rows = messages.select("conv_id", "turn", "role", F.xxhash64("text").alias("message"), lines.alias("lines"), is_quote.alias("q"))
     kept = F.filter(F.zip_with(F.zip_with("lines", "q", lambda x, y: F.struct(x.alias("l"), y.alias("q"))), F.concat(F.slice("q", 2, F.greatest(F.size("q"), F.lit(1))), F.array(F.lit(False))), lambda x, n: F.struct(x["l"].alias("l"), x["q"].alias("q"), n.alias("n"))), lambda x: ~x["q"] & ~(F.coalesce(x["n"], F.lit(False)) & F.lower(F.trim(x["l"])).rlike(_ATTRIBUTION)))
     text = F.regexp_replace(F.array_join(F.transform(kept, lambda x: x["l"]), "\n"), r"^\s+|\s+$", "")
-    rows = rows.select("conv_id", "turn", "role", text.alias("text"))
-    rows = rows.join(found, ["conv_id", "turn"], "left").join(roots, ["conv_id", "turn"], "left").withColumn("thread", F.coalesce("root", "turn"))
+    rows = rows.select("conv_id", "turn", "role", "message", text.alias("text"))
+    rows = rows.join(found, ["conv_id", "turn", "message"], "left").join(roots, ["conv_id", "turn", "message"], "left").withColumn("thread", F.coalesce("root", "turn"))
     rows = durable(rows.drop("root"), "reply-rows")
 
     # Places: messages are counted by blocks of turns, so that numbering never sorts a whole conversation in one task.
