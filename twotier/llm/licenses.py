@@ -66,6 +66,56 @@ NOTICES = [
     ("non-commercial", "commercial", "(?:non commercial use only|not for commercial use)", 2, 0.7),
     ("reserved", "reserved", "all rights reserved(?: worldwide)?", 1, 0.6),
     ("licensed", "license", "(?:see|read) (?:the )?(?:file )?license (?:file|txt|for details)", 0, 0.3),
+    ("apache-2.0", "compliance", "you may not use this (?:file|software|work) except in compliance with the license", 3, 1.0),
+    ("apache-2.0", "applicable", "unless required by applicable law or agreed to in writing", 2, 0.8),
+    ("mit", "notice", "the above copyright notice and this permission notice shall be included in all copies(?: or substantial portions)?", 3, 1.0),
+    ("mit", "sublicense", "to use copy modify merge publish distribute sublicense and or sell copies", 3, 0.9),
+    ("bsd", "redistributions", "redistributions of source code must retain the above copyright notice", 3, 1.0),
+    ("bsd", "redistributions", "redistributions in binary form must reproduce the above copyright notice", 3, 1.0),
+    ("bsd-3-clause", "endorse", "neither the names? of .{0,80}?may be used to endorse or promote products", 3, 1.0),
+    ("bsd-4-clause", "advertising", "all advertising materials mentioning features or use of this software must display", 3, 1.0),
+    ("lgpl", "lesser", "under the terms of the gnu lesser general public license", 3, 1.0),
+    ("lgpl", "library", "under the terms of the gnu library general public license", 3, 1.0),
+    ("agpl", "affero", "under the terms of the gnu affero general public license", 3, 1.0),
+    ("gpl", "foundation", "(?:gnu )?general public license as published by the free software foundation", 3, 1.0),
+    ("gpl", "received", "you should have received a copy of the gnu (?:lesser |affero )?general public license", 3, 0.9),
+    ("gpl", "copyleft", "(?:strong|weak|this is a) copyleft", 1, 0.5),
+    ("gfdl", "invariant", "with no invariant sections no front cover texts and no back cover texts", 3, 1.0),
+    ("mpl-2.0", "mozilla", "this source code form is subject to the terms of the mozilla public license(?: v 2 0)?", 3, 1.0),
+    ("mpl-1.1", "mozilla", "the contents of this file are subject to the mozilla public license", 3, 1.0),
+    ("epl", "eclipse", "accompanying materials are made available under the terms of the eclipse public license", 3, 1.0),
+    ("cddl", "distribution", "subject to the terms of the common development and distribution license", 3, 1.0),
+    ("zlib", "misrepresented", "the origin of this software must not be misrepresented", 3, 1.0),
+    ("zlib", "altered", "altered source versions must be plainly marked as such", 3, 0.9),
+    ("boost", "organization", "free of charge to any person or organization obtaining a copy", 3, 1.0),
+    ("unlicense", "unencumbered", "this is free and unencumbered software(?: released into the public domain)?", 3, 1.0),
+    ("cc0", "extent", "to the extent possible under law .{0,120}?waived all copyright", 3, 1.0),
+    ("cc-by", "creative", "this (?:work|article|document|page|file|image) is (?:licensed|made available|distributed) under a creative commons attribution", 3, 1.0),
+    ("cc-by", "creative", r"creative commons attribution \d 0(?: international| unported| generic)?", 2, 0.9),
+    ("cc-by-nc", "attribution", r"attribution non commercial \d 0", 2, 0.9),
+    ("cc-by-sa", "attribution", r"attribution share alike \d 0", 2, 0.9),
+    ("ofl", "reserved", "with reserved font name", 3, 0.9),
+    ("openssl", "toolkit", "developed by the openssl project for use in the openssl toolkit", 3, 1.0),
+    ("postgresql", "agreement", "without a written agreement is hereby granted", 2, 0.8),
+    ("isc", "disclaims", "the author disclaims all warranties with regard to this software", 2, 0.8),
+    ("no-warranty", "fitness", "fitness for a particular purpose", 1, 0.4),
+    ("no-warranty", "liable", "in no event (?:shall|will) .{0,80}?be (?:held )?liable", 1, 0.5),
+    ("no-warranty", "risk", "use (?:it )?at your own risk", 1, 0.4),
+    ("public-domain", "known", "no known copyrights?(?: restrictions)?", 2, 0.7),
+    ("public-domain", "domain", "this (?:work|file|book|image) is in the public domain", 3, 0.9),
+    ("proprietary", "unauthorized", "unauthorized (?:copying|reproduction|use|distribution)", 2, 0.7),
+    ("proprietary", "prohibited", "(?:reproduction|copying|redistribution) (?:in whole or in part )?(?:is )?(?:strictly )?prohibited", 2, 0.7),
+    ("proprietary", "secrets", "(?:contains|constitutes?) trade secrets", 2, 0.6),
+    ("proprietary", "secret", "(?:is|constitutes) a trade secret", 2, 0.6),
+    ("proprietary", "evaluation", "for evaluation (?:purposes|use) only", 2, 0.6),
+    ("proprietary", "agreement", "end user licen[cs]e agreement", 2, 0.7),
+    ("non-commercial", "personal", "for personal (?:and )?non commercial use(?: only)?", 2, 0.7),
+    ("non-commercial", "educational", "for (?:research and )?educational (?:purposes|use) only", 2, 0.6),
+    ("no-derivatives", "derivative", "no derivative works?", 2, 0.6),
+    ("permission", "courtesy", "used by courtesy of", 1, 0.3),
+    ("permission", "kind", "(?:used|reprinted) (?:by|with) (?:the )?kind permission", 1, 0.4),
+    ("trademark", "trademark", "is a (?:registered )?trademark of", 1, 0.3),
+    ("trademark", "trademarks", "(?:are|all) (?:registered )?trademarks", 1, 0.3),
 ]
 TIERS = 4
 
