@@ -6,6 +6,7 @@ import os
 import re
 import tempfile
 import uuid
+from collections.abc import Iterable, Iterator
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -76,6 +77,27 @@ def remove(spark: SparkSession, path: str) -> None:
     folder.getFileSystem(spark._jsc.hadoopConfiguration()).delete(folder, True)
 
 
+def lean(batches: Iterable, rows: int = 2048) -> Iterator:
+    """The batches of a Python worker in slices; freed memory goes back to the system after each.
+
+    Idle workers stay for later tasks, and what they keep is missing to the others of their executor.
+    """
+    import ctypes
+
+    import pyarrow as pa
+
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    for batch in batches:
+        arrow = isinstance(batch, pa.RecordBatch)
+        n = batch.num_rows if arrow else len(batch)
+        for at in range(0, max(1, n), rows):
+            yield batch.slice(at, rows) if arrow else batch.iloc[at : at + rows]
+        batch = None
+        pa.default_memory_pool().release_unused()
+        if trim:
+            trim(0)
+
+
 def stable_hash(*parts: Column) -> Column:
     """60 bits of the md5 of the parts joined by ``:`` (null: empty); the same in any SQL engine."""
     joined = F.concat_ws(":", *[F.coalesce(p.cast("string"), F.lit("")) for p in parts])

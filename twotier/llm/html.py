@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from twotier.llm.common import Scratch, documents, durable
+from twotier.llm.common import Scratch, documents, durable, lean
 
 #: Occurrences that a node needs to be judged; weight of content at a node without children; what each further
 #: presentation of a node leaves to its children; share of its best sibling's importance below which a branch goes.
@@ -265,7 +265,7 @@ def node_counts(pages: DataFrame) -> DataFrame:
     """``host, path, parent, depth, content, style, may_go, n``: what the nodes of each host's tree show."""
 
     def nodes(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for batch in batches:
+        for batch in lean(batches):
             out: dict[tuple, int] = {}
             for host, html in zip(batch["host"], batch["html"], strict=True):
                 for node in Page(html or "", learn=True).nodes:
@@ -330,7 +330,7 @@ def extract(pages: DataFrame, verdicts: DataFrame | None = None) -> DataFrame:
 
     def texts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known: dict[tuple, dict[int, bool]] = {}
-        for batch in batches:  # ids stay in Arrow: pandas makes a column with a null a float one
+        for batch in lean(batches):  # ids stay in Arrow: pandas makes a column with a null a float one
             out = []
             for html, gone, kept in zip(batch.column("html"), batch.column("furniture"), batch.column("kept"), strict=True):
                 key = (tuple(gone.as_py() or ()), tuple(kept.as_py() or ()))

@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from twotier.llm.common import Scratch, documents, durable, maybe_in
+from twotier.llm.common import Scratch, documents, durable, lean, maybe_in
 
 WIDTH = 5  # words of a shingle
 VALUES, BITS, CHUNKS, DISTANCE = 64, 20, 16, 31
@@ -135,7 +135,7 @@ def sketches(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     """``doc_id, one, two, n_shingles, node, signature, bitmap`` of every row (the last three null for an empty set)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:  # ids stay in Arrow: pandas makes a column with a null a float one
+        for batch in lean(batches):  # ids stay in Arrow: pandas makes a column with a null a float one
             sizes, nodes, signatures, bitmaps = [], [], [], []
             for text in batch.column("text"):
                 s = shingles(text.as_py())
@@ -162,7 +162,7 @@ def not_apart(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
     """Pairs ``a, b`` of which the bitmaps allow a similarity of 3/4."""
 
     def near(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for x in batches:
+        for x in lean(batches):
             hit = []
             for one, two, most in zip(x["x"], x["y"], x["most"], strict=True):
                 one, two = sorted((one, two), key=len)
@@ -184,7 +184,7 @@ def shingle_sets(docs: DataFrame, wanted: DataFrame, id_col: str = "doc_id", tex
     """
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for batch in batches:
+        for batch in lean(batches):
             sets = [shingles(t) for t in batch["text"]]
             yield pd.DataFrame({"row": batch["row"].to_numpy(), "found": [node_of(s) if len(s) else 0 for s in sets], "items": [s.view(np.int64) for s in sets]})
 
@@ -349,7 +349,7 @@ def pairs_between(index: DataFrame, comps: DataFrame, nodes: DataFrame, closest:
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         rest = None
         columns = ["key", "slot", "one", "two"]
-        for batch in batches:
+        for batch in lean(batches, 8192):
             batch = batch if rest is None or not len(rest) else pd.concat([rest, batch], ignore_index=True)
             about = batch[columns].to_numpy()
             starts = np.append(0, np.flatnonzero((about[1:] != about[:-1]).any(axis=1)) + 1) if len(batch) else np.zeros(1, np.int64)

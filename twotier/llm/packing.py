@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from twotier.llm.common import HASH_BITS, documents, durable, stable_hash
+from twotier.llm.common import HASH_BITS, documents, durable, lean, stable_hash
 
 #: Length of a run of white space that the faster library surely takes.
 SPACES = 100_000
@@ -98,7 +98,7 @@ def pieces(docs: DataFrame, tokenizer: str, capacity: int = 1024, end_id: int =
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = Encoder.of(tokenizer, added_tokens)
         kinds = [pa.int64(), pa.int64(), pa.int64(), pa.int64(), *([pa.binary()] if with_ids else [])]
-        for batch in batches:  # ids of documents stay in Arrow: pandas makes a column with a null a float one
+        for batch in lean(batches):  # ids of documents stay in Arrow: pandas makes a column with a null a float one
             rows: list[int] = []
             out: list[list] = [[] for _ in kinds]
             for row, text in enumerate(batch.column("text")):

@@ -20,7 +20,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from twotier.llm.common import Scratch, documents, durable, stable_hash
+from twotier.llm.common import Scratch, documents, durable, lean, stable_hash
 
 BINS = 64
 #: Rules by the signal they read; a document is rejected from a cutoff upwards.
@@ -66,7 +66,7 @@ def measures(texts: F.Column) -> F.Column:
 
     @F.pandas_udf(MEASURES)
     def counted(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
-        for batch in batches:
+        for batch in lean(batches):
             yield pd.DataFrame([measure(t) for t in batch], columns=names)
 
     return counted(texts)

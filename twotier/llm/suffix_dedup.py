@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from twotier.llm.common import Scratch, documents, durable, maybe_in
+from twotier.llm.common import Scratch, documents, durable, lean, maybe_in
 
 #: Bytes of a window, and of the strings by which windows are dealt: each next size splits the values that have too many runs.
 LENGTH, GRAMS = 200, (50, 150, 190, 200)
@@ -191,9 +191,8 @@ def content_runs(docs: DataFrame) -> DataFrame:
         return pd.DataFrame({"doc": np.repeat(docs_, times), "tag": np.repeat(tags, times), "value": mini.view(np.int64), "content": content.view(np.int64), "proof": proof.view(np.int64), "start": start.astype(np.int32), "windows": n.astype(np.int32), "n": np.ones(len(start), np.int64)})
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for batch in batches:
-            for at in range(0, len(batch), 256):  # runs take several times the memory of their texts
-                part = batch.iloc[at : at + 256]
+        for part in lean(batches, 256):  # runs take several times the memory of their texts
+            if len(part):
                 yield of(part["doc"].to_numpy(), part["tag"].to_numpy(), [(t or "").encode("utf-8", "replace") for t in part["text"]])
 
     return docs.select("doc", "tag", "text").mapInPandas(run, _RUN)
@@ -203,7 +202,7 @@ def split_runs(pieces: DataFrame, gram: int) -> DataFrame:
     """Runs by strings of ``gram`` bytes inside of ``pieces``, with their bytes and how often the piece occurs."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for batch in batches:
+        for batch in lean(batches):
             out = []
             for doc, tag, begin, n, raw in zip(*(batch[c] for c in ("doc", "tag", "start", "n", "raw")), strict=True):
                 value, content, start, windows = runs_of(np.frombuffer(raw, np.uint8), gram)
@@ -238,7 +237,7 @@ def in_suffix_order(runs: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         rest, most = None, 1_000_000
-        for batch in batches:
+        for batch in lean(batches):
             rest = batch if rest is None else pd.concat([rest, batch], ignore_index=True)
             while len(rest):
                 sizes = rest["raw"].str.len().cumsum().to_numpy()
@@ -270,7 +269,7 @@ def keyed(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Da
 
 def marked_spans(pieces: DataFrame, marks: str) -> DataFrame:
     def spans(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for batch in batches:
+        for batch in lean(batches):
             out = []
             for row in batch.itertuples(index=False):
                 flags = np.frombuffer(b"\0" + row.marks + b"\0", np.uint8).astype(np.int8)
@@ -374,7 +373,7 @@ def digest(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> D
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:  # ids stay in Arrow: pandas makes a column with a null a float one
+        for batch in lean(batches):  # ids stay in Arrow: pandas makes a column with a null a float one
             out = []
             for text, starts, stops in zip(batch.column("text"), batch.column("starts"), batch.column("stops"), strict=True):
                 raw, starts = text.as_py().encode("utf-8", "replace"), starts.as_py()
