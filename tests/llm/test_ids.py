@@ -3,7 +3,7 @@
 import pytest
 from pyspark.sql import functions as F
 
-from twotier.llm import html, near_dups, packing, suffix_dedup
+from twotier.llm import html, mixing, near_dups, packing, suffix_dedup, vector_scan
 
 BIG = 2**60 + 1
 
@@ -34,3 +34,17 @@ def test_packing(docs):
 def test_pages(docs):
     pages = docs.select(F.col("doc_id").alias("page_id"), F.lit("http://h/").alias("url"), F.concat(F.lit("<p>"), "text").alias("html"))
     assert ids(html.extract(pages).select("page_id")) == [7, BIG, None]
+
+
+def test_vectors_without_id_answer(spark):
+    rows = [(0, [1.0, 0.0]), (None, [1.0, 0.0]), (5, [1.0, 0.0]), (6, [0.5, 0.0])]
+    found = vector_scan.top_k(spark.createDataFrame(rows, "vec_id long, embedding array<float>"), F.col("vec_id") % 100 == 0)
+    assert sorted((r["rank"], r["vec_id"], r["score"]) for r in found.collect()) == [(1, 5, 1 << 20), (2, None, 1 << 20), (3, 6, 1 << 19)]
+
+
+def test_equal_rows_are_mixed_together(spark):
+    rows = [(1, "same words here", "a")] * 6 + [(i, f"other {i} words", "a") for i in range(10, 30)] + [(i, "b words", "b") for i in range(40, 50)]
+    table = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    plan = mixing.measured(table)
+    found = mixing.mix(plan, mixing.thresholds(plan, mixing.source_targets(plan))).collect()
+    assert len({r["copies"] for r in found if r["doc_id"] == 1}) == 1 and all(r["copies"] <= 3 for r in found)

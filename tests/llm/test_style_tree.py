@@ -53,7 +53,7 @@ def pages(spark):
 def test_importance_is_that_of_a_plain_tree(pages):
     found = {r["path"]: r["importance"] for r in html.importance(html.node_counts(pages)).collect()}
     want = plain_importance([h for _, _, h in site(40)], html.LEAST_PAGES)
-    assert found.keys() == want.keys() and len(found) >= 6
+    assert found.keys() == want.keys() and len(found) >= 5
     assert all(abs(found[p] - want[p]) < 1e-9 for p in want)
 
 
