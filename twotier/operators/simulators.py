@@ -6,7 +6,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from twotier.functions.hashing import unit_hash
+from twotier.functions.hashing import hash_group, unit_hash
 from twotier.operators.measures import r6, running_counts, touched
 
 
@@ -69,7 +69,7 @@ def miss_lru(trace: DataFrame, capacity: int, shards: int = 1) -> DataFrame:
             last[record] = i
         return rows[["cluster", "record", "ts", "seq"]].assign(miss=miss)
 
-    rows = trace.withColumn("shard", F.pmod(F.hash("record"), F.lit(shards)))
+    rows = trace.withColumn("shard", hash_group(F.col("record"), shards, "53"))
     kinds = dict(trace.dtypes)
     return rows.groupBy("cluster", "shard").applyInPandas(replay, f"cluster {kinds['cluster']}, record {kinds['record']}, ts {kinds['ts']}, seq long, miss boolean")
 

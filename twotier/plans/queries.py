@@ -603,11 +603,11 @@ def miss_rate_ttl(spark, d):
     return simulators.miss_rates(simulators.miss_ttl(clustered(spark, d), 86400), "cluster")
 
 
-@query(f"""WITH {_TK}, t AS MATERIALIZED (SELECT *, row_number() OVER (PARTITION BY cluster ORDER BY ts, seq) AS i FROM tk), p AS MATERIALIZED (SELECT *, lag(i) OVER (PARTITION BY cluster, record ORDER BY i) AS prev FROM t),
-m AS (SELECT p.cluster, p.i, p.prev IS NULL OR (SELECT count(DISTINCT b.record) FROM t b WHERE b.cluster = p.cluster AND b.i > p.prev AND b.i < p.i) >= 40 AS miss FROM p)
+@query(f"""WITH {_TK}, t AS MATERIALIZED (SELECT *, {H('53', 'record')} % 4 AS shard, row_number() OVER (PARTITION BY cluster, {H('53', 'record')} % 4 ORDER BY ts, seq) AS i FROM tk), p AS MATERIALIZED (SELECT *, lag(i) OVER (PARTITION BY cluster, record ORDER BY i) AS prev FROM t),
+m AS (SELECT p.cluster, p.i, p.prev IS NULL OR (SELECT count(DISTINCT b.record) FROM t b WHERE b.cluster = p.cluster AND b.shard = p.shard AND b.i > p.prev AND b.i < p.i) >= 10 AS miss FROM p)
 SELECT cluster, count(*) AS accesses, count(*) FILTER (miss) AS misses, round(avg(CASE WHEN miss THEN 1.0 ELSE 0.0 END), 6) AS miss_rate FROM m GROUP BY cluster""")
 def miss_rate_lru(spark, d):
-    return simulators.miss_rates(simulators.miss_lru(clustered(spark, d), 40), "cluster")
+    return simulators.miss_rates(simulators.miss_lru(clustered(spark, d), 10, shards=4), "cluster")
 
 
 @query(f"WITH {_TK}, m AS (SELECT *, CAST(ts AS DATE) AS day, row_number() OVER (PARTITION BY cluster, record ORDER BY ts, seq) = 1 AS miss FROM tk) SELECT cluster, day, count(*) AS accesses, count(*) FILTER (miss) AS misses FROM m GROUP BY ROLLUP (cluster, day)")
