@@ -27,7 +27,9 @@ def test_tables_by_component_by_bucket_and_by_version(spark, tmp_path):
     T.write_sharded(rows.select("key", F.lit("x").alias("value")), rows, str(tmp_path / "s"))
     assert spark.read.parquet(str(tmp_path / "s")).where("component = 1").count() == 4
     T.publish_bucketed(rows, "placed_by_key", "key", 4)
-    assert "SelectedBucketsCount: 1 out of 4" in spark.table("placed_by_key").where("key = 5")._jdf.queryExecution().toString()
+    table = spark.table("placed_by_key")
+    both = table.join(table.withColumnRenamed("component", "again").hint("merge"), "key")
+    assert "SortMergeJoin" in both._jdf.queryExecution().toString() and "hashpartitioning" not in both._jdf.queryExecution().executedPlan().toString()
     (tmp_path / "c.csv").write_text("component,weight,online\n1,5,true\n2,7,false\n")
     (tmp_path / "c.json").write_text('{"component": 1, "weight": 5, "online": true}\n{"component": 2, "weight": 7, "online": false}\n')
     assert sorted(T.component_file(spark, str(tmp_path / "c.csv")).collect()) == sorted(T.component_file(spark, str(tmp_path / "c.json"), "json").collect())
