@@ -376,10 +376,11 @@ def linked(docs: DataFrame, tmp: Scratch, id_col: str = "doc_id", text_col: str
     nodes = tmp.durable(rows.where("node is not null").groupBy("node").agg(first, about).select("node", "first", "about.*", F.col("first.one").alias("rep")), "near-nodes")
     reps = nodes.select("node", "rep")
 
-    keys = index_keys(nodes)
+    keys = index_keys(nodes).repartition("key")  # one exchange for both sides
     leaders = keys.groupBy("key").agg(F.min("node").alias("leader"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
-    index = tmp.durable(keys.join(leaders, "key"), "near-index")
-    tested = tmp.durable(not_apart(index.where("node <> leader").select(F.col("leader").alias("a"), F.col("node").alias("b")).distinct(), nodes), "near-pairs")
+    # Every pair with a key's leader is tested here, so what is compared later needs no leader, and a key of two nodes is done.
+    index = tmp.durable(keys.join(leaders, "key").where("node <> leader"), "near-index")
+    tested = tmp.durable(not_apart(index.select(F.col("leader").alias("a"), F.col("node").alias("b")).distinct(), nodes), "near-pairs")
     edges = confirmed(docs, tested, reps, tmp.durable, **columns)
     comps = components(edges, tmp.durable)
     for k in range(ROUNDS + 1):
